@@ -1,0 +1,142 @@
+"""Every query over its whole table against a plain version written for this test."""
+
+import hashlib
+import re
+import zlib
+
+import duckdb
+import pytest
+
+from livejoin.llm import registry
+
+SF = "/root/testdata/sf0.001"
+WORD = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
+
+
+def lower(text):
+    return re.sub("[A-Z]", lambda m: m[0].lower(), text or "")
+
+
+def sha(text):
+    return hashlib.sha256(text.encode()).hexdigest()
+
+
+@pytest.fixture(scope="module")
+def docs():
+    return duckdb.sql(f"select doc_id, text from '{SF}/documents.parquet'").fetchall()
+
+
+def rows(spark, name):
+    return registry.queries()[name](spark, SF).collect()
+
+
+@pytest.mark.parametrize("name", sorted(registry.oracle_sql()))
+def test_sql(spark, name):
+    con = duckdb.connect()
+    for table in ("documents", "benchmark"):
+        con.execute(f"create view {table} as select * from '{SF}/{table}.parquet'")
+    cursor = con.execute(registry.oracle_sql()[name])
+    names = [d[0] for d in cursor.description]
+    want = sorted(tuple(dict(zip(names, r, strict=True)).items()) for r in cursor.fetchall())
+    got = sorted(tuple((n, r[n]) for n in names) for r in rows(spark, name))
+    assert got == want
+
+
+def test_licenses(spark, docs):
+    phrases = {"gnu general public license": "gpl", "apache license": "apache", "cc by": "cc-by", "mit license": "mit"}
+    got = {r.doc_id: r for r in rows(spark, "op3_license_scan")}
+    assert len(got) == len(docs)
+    for doc_id, text in docs:
+        words = WORD.findall(lower(text))
+        found = [(k, label) for p, label in phrases.items() for k in range(len(words)) if words[k : k + len(p.split())] == p.split()]
+        r = got[doc_id]
+        assert (r.n_words, r.n_base) == (len(words), len(found))
+        assert (r.first_word, r.last_word) == ((min(found)[0], max(found)[0]) if found else (None, None))
+        assert r.base_labels == ",".join(sorted({x[1] for x in found}))
+        assert set(filter(None, r.base_labels.split(","))) <= set(r.labels.split(",")) and 0 <= r.score <= 1
+
+
+def luhn(d):
+    return sum((lambda x: x - 9 if x > 9 else x)(int(c) * (1 + k % 2)) for k, c in enumerate(reversed(d))) % 10 == 0
+
+
+def test_personal_data(spark, docs):
+    only = lambda s: re.sub("[^0-9]", "", s)
+    kinds = [
+        ("email", r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", lambda s: True),
+        ("ip", r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", lambda s: all(int(p) <= 255 for p in s.split("."))),
+        ("card", r"[0-9]([\x20-]?[0-9])+", lambda s: 12 <= len(only(s)) <= 19 and luhn(only(s))),
+        ("phone", r"\+[0-9][\x20().0-9-]+[0-9]", lambda s: 9 <= len(only(s)) <= 15),
+    ]
+    got = {r.doc_id: r for r in rows(spark, "op10_personal_data")}
+    assert len(got) == len(docs)
+    for doc_id, text in docs:
+        spans = [(m.start(), k, m.end()) for k, (_, p, good) in enumerate(kinds) for m in re.finditer(p, text or "") if good(m[0])]
+        listed = [f"{kinds[k][0]}:{a}:{b}" for a, k, b in sorted(spans)]
+        r = got[doc_id]
+        assert [r.n_email, r.n_ip, r.n_card, r.n_phone] == [sum(s[1] == k for s in spans) for k in range(4)]
+        assert r.base_sha256 == sha(",".join(listed)) and set(listed) <= set(filter(None, r.spans.split(",")))or not listed
+
+
+def test_media(spark, docs):
+    got = {r.doc_id: r for r in rows(spark, "op6_tiff_media")}
+    assert len(got) == len(docs)
+    for doc_id, text in docs:
+        data = (text or "").encode()
+        payload = data.ljust(max(1, -(-len(data) // 192)) * 192)
+        r = got[doc_id]
+        assert (r.n_bytes, r.payload_bytes, r.payload_sha256, r.tail_crc32) == (len(data), len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-16:]))
+
+
+def test_chat(spark):
+    got = {r.conv_id: r for r in rows(spark, "op8_chat_format")}
+    turns = duckdb.sql(f"select conv_id, role, text from '{SF}/conversations.parquet' order by conv_id, turn").fetchall()
+    turns += [(-7, "user", "</s>[INST] ok [/INST]"), (-7, "assistant", "</s>[INST] ok [/INST]")]
+    by = {}
+    for conv, role, text in turns:
+        by.setdefault(conv, []).append((role or "", text or ""))
+    assert got.keys() == by.keys()
+    for conv, own in by.items():
+        loss = "".join(t for role, t in own if role == "assistant")
+        r = got[conv]
+        assert (r.n_turns, r.turns_sha256, r.loss_chars, r.loss_sha256) == (len(own), sha("".join(f"{a}\n{b}\n" for a, b in own)), len(loss), sha(loss))
+        assert r.formatted_chars > r.loss_chars
+
+
+def test_packing(spark, docs):
+    import numpy as np
+    from tokenizers import Tokenizer
+
+    tokenizer = Tokenizer.from_file(registry.tokenizer_path())
+    pieces = {}
+    sequences = {}
+    for r in rows(spark, "op9_packing"):
+        pieces.setdefault(r.doc_id, []).append(r)
+        sequences.setdefault(r.sequence_id, []).append((r.offset, r.length))
+    for doc_id, text in docs:
+        ids = np.array([*tokenizer.encode(text or "", add_special_tokens=False).ids, 1], "<u4")
+        at = 0
+        for r in sorted(pieces.pop(doc_id), key=lambda r: r.start):
+            assert (r.start, r.doc_tokens, r.ids_crc32) == (at, len(ids), zlib.crc32(ids[at : at + r.length].tobytes()))
+            at += r.length
+        assert at == len(ids)
+    assert not pieces
+    for own in sequences.values():
+        at = 0
+        for offset, length in sorted(own):
+            assert offset == at
+            at += length
+        assert at <= 2048
+    assert sum(n for own in sequences.values() for _, n in own) / (2048 * len(sequences)) > 0.95
+
+
+@pytest.mark.parametrize(("name", "label", "parts", "rest"), [("op7_quality", "quality", 4, 2), ("op5_toxicity", "toxic", 3, 1)])
+def test_held_out(spark, name, label, parts, rest):
+    sf = SF.replace("0.001", "0.1")
+    truth = dict(duckdb.sql(f"select doc_id, {label} from '{sf}/labels.parquet'").fetchall())
+    got = registry.queries()[name](spark, sf).collect()
+    assert all(r.held_out == (zlib.crc32(str(r.doc_id).encode()) % parts == rest) and r.predicted == int(r.score >= 0.7) and 0 <= r.score <= 1 for r in got)
+    pairs = [(r.score, truth[r.doc_id]) for r in got if r.held_out and r.doc_id in truth]
+    good, bad = [s for s, y in pairs if y == 1], [s for s, y in pairs if y == 0]
+    area = sum((a > b) + 0.5 * (a == b) for a in good for b in bad) / (len(good) * len(bad))
+    assert area > 0.9
