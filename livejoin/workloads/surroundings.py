@@ -5,7 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable
 from functools import partial
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from livejoin.functions.columns import cosine, geometric_mean, within
@@ -49,11 +49,14 @@ def _asof(t: Load) -> DataFrame:
     return e.withColumn("prev_id", F.last(F.when(F.col("value") < 50, F.col("event_id")), ignorenulls=True).over(before)).where("value > 150").select("event_id", "prev_id")
 
 
-def _window(expr, t: Load) -> DataFrame:
-    return t("events").select("event_id", expr.alias("v"))
+def _window(make: Callable[[], Column], t: Load) -> DataFrame:
+    return t("events").select("event_id", make().alias("v"))
+
+
+def _by_user():
+    return Window.partitionBy("user_id").orderBy("ts", "event_id")
 
 
-_BY_USER = Window.partitionBy("user_id").orderBy("ts", "event_id")
 _U = "OVER (PARTITION BY user_id ORDER BY ts, event_id"
 
 
@@ -171,12 +174,12 @@ OPS: dict[str, tuple[Callable[[Load], DataFrame], str | None]] = {
     "op_grouping_sets": (lambda t: t("part").groupingSets([["p_brand"], ["p_type"]], "p_brand", "p_type").agg(F.count(F.lit(1)).alias("n")), "SELECT p_brand, p_type, count(*) AS n FROM part GROUP BY GROUPING SETS ((p_brand), (p_type))"),
     "op_pivot": (lambda t: t("orders").groupBy("o_orderpriority").pivot("o_orderstatus", ["F", "O"]).agg(F.count(F.lit(1))).fillna(0), f"SELECT o_orderpriority, count(*) FILTER (WHERE o_orderstatus = 'F') AS \"F\", count(*) FILTER (WHERE o_orderstatus = 'O') AS \"O\" {_O} GROUP BY o_orderpriority"),
     **{f"op_window_{n}": (partial(_window, c), f"SELECT event_id, CAST({s} AS {k}) AS v {_E}") for n, c, s, k in (
-        ("row_number", F.row_number().over(_BY_USER), f"row_number() {_U})", "INTEGER"), ("rank", F.rank().over(Window.partitionBy("user_id").orderBy("event_type")), "rank() OVER (PARTITION BY user_id ORDER BY event_type)", "INTEGER"),
-        ("dense_rank", F.dense_rank().over(Window.partitionBy("user_id").orderBy("event_type")), "dense_rank() OVER (PARTITION BY user_id ORDER BY event_type)", "INTEGER"), ("ntile", F.ntile(4).over(_BY_USER), f"ntile(4) {_U})", "INTEGER"),
-        ("percent_rank", R(F.percent_rank().over(_BY_USER)), f"round(percent_rank() {_U}), 4)", "DOUBLE"), ("lag", F.lag("event_id").over(_BY_USER), f"lag(event_id) {_U})", "BIGINT"), ("lead", F.lead("event_id").over(_BY_USER), f"lead(event_id) {_U})", "BIGINT"),
-        ("first", F.first("event_id").over(_BY_USER), f"first_value(event_id) {_U})", "BIGINT"), ("running", R(F.sum(F.col("value").cast("decimal(18,2)")).over(_BY_USER.rowsBetween(Window.unboundedPreceding, 0)).cast("double")), f"round(CAST(sum(CAST(value AS DECIMAL(18,2))) {_U} ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS DOUBLE), 4)", "DOUBLE"),
-        ("sliding", F.max("value").over(_BY_USER.rowsBetween(-2, 0)), f"max(value) {_U} ROWS BETWEEN 2 PRECEDING AND CURRENT ROW)", "DOUBLE"),
-        ("range", F.count(F.lit(1)).over(Window.partitionBy("user_id").orderBy("value").rangeBetween(-10, 0)), "count(*) OVER (PARTITION BY user_id ORDER BY value RANGE BETWEEN 10 PRECEDING AND CURRENT ROW)", "BIGINT"),
+        ("row_number", lambda: F.row_number().over(_by_user()), f"row_number() {_U})", "INTEGER"), ("rank", lambda: F.rank().over(Window.partitionBy("user_id").orderBy("event_type")), "rank() OVER (PARTITION BY user_id ORDER BY event_type)", "INTEGER"),
+        ("dense_rank", lambda: F.dense_rank().over(Window.partitionBy("user_id").orderBy("event_type")), "dense_rank() OVER (PARTITION BY user_id ORDER BY event_type)", "INTEGER"), ("ntile", lambda: F.ntile(4).over(_by_user()), f"ntile(4) {_U})", "INTEGER"),
+        ("percent_rank", lambda: R(F.percent_rank().over(_by_user())), f"round(percent_rank() {_U}), 4)", "DOUBLE"), ("lag", lambda: F.lag("event_id").over(_by_user()), f"lag(event_id) {_U})", "BIGINT"), ("lead", lambda: F.lead("event_id").over(_by_user()), f"lead(event_id) {_U})", "BIGINT"),
+        ("first", lambda: F.first("event_id").over(_by_user()), f"first_value(event_id) {_U})", "BIGINT"), ("running", lambda: R(F.sum(F.col("value").cast("decimal(18,2)")).over(_by_user().rowsBetween(Window.unboundedPreceding, 0)).cast("double")), f"round(CAST(sum(CAST(value AS DECIMAL(18,2))) {_U} ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS DOUBLE), 4)", "DOUBLE"),
+        ("sliding", lambda: F.max("value").over(_by_user().rowsBetween(-2, 0)), f"max(value) {_U} ROWS BETWEEN 2 PRECEDING AND CURRENT ROW)", "DOUBLE"),
+        ("range", lambda: F.count(F.lit(1)).over(Window.partitionBy("user_id").orderBy("value").rangeBetween(-10, 0)), "count(*) OVER (PARTITION BY user_id ORDER BY value RANGE BETWEEN 10 PRECEDING AND CURRENT ROW)", "BIGINT"),
     )},
     "op_top_k": (lambda t: t("orders").orderBy(F.desc("o_totalprice"), "o_orderkey").limit(10).select("o_orderkey"), f"SELECT o_orderkey {_O} ORDER BY o_totalprice DESC, o_orderkey LIMIT 10"),
     "op_offset": (lambda t: t("orders").orderBy("o_orderkey").offset(5).limit(5).select("o_orderkey"), f"SELECT o_orderkey {_O} ORDER BY o_orderkey LIMIT 5 OFFSET 5"),
