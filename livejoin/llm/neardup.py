@@ -9,9 +9,12 @@ probability 0.345 ** chunks (3e-6 for 12), and far less above it.  Candidates ar
 shingle sets.
 
 Copies (equal shingle sets) are folded into their smallest doc_id first.  Within a bucket pairs are not
-expanded: members are tested against the bucket's smallest id, components are formed, and only pairs that
-still lie in different components are tested afterwards.  Skipping a pair inside one component loses
-nothing, since the answer is the components.
+expanded: each member is tested against that smallest id of its buckets with which it shares the most keys,
+components are formed, and only pairs that still lie in different components are listed afterwards, each in
+one bucket, if their sizes, the shingles that no
+other open text has, and their signatures allow the similarity (the first two are exact bounds; by the last a
+pair of it is turned away less than once in a million).  Skipping a pair inside
+one component loses nothing, since the answer is the components.
 """
 
 from __future__ import annotations
@@ -55,7 +58,7 @@ def _sketcher(size: int, chunks: int, rows: int):
     scale = (random.integers(0, 2**31, slots).astype(np.uint32) << np.uint32(1)) | np.uint32(1)
     shift = random.integers(0, 2**32, slots, dtype=np.uint64).astype(np.uint32)
     salt = random.integers(0, 2**63, slots).astype(np.uint64)
-    names = ["doc_id", "n_shingles", "h1", "h2", "keys"]
+    names = ["doc_id", "n_shingles", "h1", "h2", "keys", "sig"]
 
     def sketch(batches):
         hasher = WordHasher(space_table())
@@ -66,7 +69,7 @@ def _sketcher(size: int, chunks: int, rows: int):
                 n = np.diff(bounds)
                 some = np.flatnonzero(n)
                 h1 = np.zeros(j - i, np.uint64)
-                h2, keys = h1.copy(), np.zeros((0, slots), np.uint64)
+                h2, keys, sig = h1.copy(), np.zeros((0, slots), np.uint64), np.zeros((0, slots), np.uint64)
                 if len(some):
                     at = bounds[some]
                     full = mix(values + np.uint64(0x5851F42D4C957F2D))
@@ -80,7 +83,7 @@ def _sketcher(size: int, chunks: int, rows: int):
                     keys = mix(part.sum(axis=2, keepdims=True) - part + mix(salt).reshape(chunks, rows)).reshape(len(some), slots)
                 sizes = np.concatenate([[0], np.cumsum(np.where(n > 0, slots, 0))]).astype(np.int32)
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(i, j - i), pa.array(n.astype(np.int64)), pa.array(h1.view(np.int64)), pa.array(h2.view(np.int64)), pa.ListArray.from_arrays(pa.array(sizes), pa.array(keys.reshape(-1).view(np.int64)))],
+                    [batch.column(0).slice(i, j - i), pa.array(n.astype(np.int64)), pa.array(h1.view(np.int64)), pa.array(h2.view(np.int64)), pa.ListArray.from_arrays(pa.array(sizes), pa.array(keys.reshape(-1).view(np.int64))), pa.ListArray.from_arrays(pa.array(sizes), pa.array(sig.reshape(-1).astype(np.uint32).view(np.int32)))],
                     names,
                 )
 
@@ -94,8 +97,8 @@ def _set_maker(size: int):
             offs, raw = string_bytes(batch.column(1))
             for i, j in row_slices(offs):
                 values, bounds = _shingle_sets(hasher, offs[i : j + 1], raw, size)
-                sets = [values[a:b].tobytes() for a, b in zip(bounds[:-1], bounds[1:], strict=True)]
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, j - i), pa.array(sets, pa.binary())], ["id", "items"])
+                sets = pa.ListArray.from_arrays(pa.array(bounds.astype(np.int32)), pa.array(values.view(np.int64)))
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, j - i), sets], ["id", "items"])
 
     return make
 
@@ -106,7 +109,7 @@ def _confirmer(percent: int):
             a, b, left, right = (batch.column(k) for k in range(4))
             keep = np.zeros(len(batch), bool)
             for k in range(len(batch)):
-                x, y = np.frombuffer(left[k].as_buffer(), np.uint64), np.frombuffer(right[k].as_buffer(), np.uint64)
+                x, y = left[k].values.to_numpy(), right[k].values.to_numpy()
                 if len(x) > len(y):
                     x, y = y, x
                 if 100 * len(x) >= percent * len(y):
@@ -135,52 +138,71 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     counts and neither link nor component.  Other columns of `docs` are ignored.
     """
     source = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    sketches = materialise(source.mapInArrow(_sketcher(size, chunks, rows), "doc_id long, n_shingles long, h1 long, h2 long, keys array<long>"))
+    sketches = materialise(source.mapInArrow(_sketcher(size, chunks, rows), "doc_id long, n_shingles long, h1 long, h2 long, keys array<long>, sig array<int>"))
     usable = sketches.where("n_shingles > 0 AND doc_id IS NOT NULL")
     groups = usable.groupBy("h1", "h2").agg(F.min("doc_id").alias("rep"), F.max("n_shingles").alias("size"))
     first = usable.select("doc_id", "keys").join(groups.select(F.col("rep").alias("doc_id"), "size"), "doc_id").dropDuplicates(["doc_id"])
     keyed = first.select(F.explode("keys").alias("key"), F.col("doc_id").alias("id"), "size")
     shared = keyed.groupBy("key").agg(F.min("id").alias("lead"), F.max("id").alias("most")).where("lead < most").select("key", "lead")
     found = materialise(keyed.join(shared, "key"))
-    labels = _classes(found, source, size, percent)
+    labels = _classes(found, source, usable.select(F.col("doc_id").alias("id"), "keys", "sig"), size, percent, chunks * rows)
     members = sketches.join(groups.select("h1", "h2", "rep"), ["h1", "h2"], "left").select("doc_id", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("rep")).alias("rep"))
     labelled = members.join(labels.select(F.col("id").alias("rep"), "label"), "rep", "left")
     component = F.when(F.col("doc_id").isNotNull(), F.coalesce("label", "rep", "doc_id"))
     return labelled.select("doc_id", "n_shingles", component.alias("component_id"), (F.col("doc_id") == component).alias("kept"))
 
 
-def _classes(found: DataFrame, source: DataFrame, size: int, percent: int) -> DataFrame:
+def _least_equal(slots: int, percent: int) -> int:
+    """The equal slots that a pair of the wanted similarity has, but for less than one in a million."""
+    p = percent / 100
+    chance, total, k = (1 - p) ** slots, 0.0, 0
+    while total + chance < 1e-6 and k < slots:
+        total += chance
+        chance *= (slots - k) / (k + 1) * p / (1 - p) if p < 1 else 0.0
+        k += 1
+    return k
+
+
+def _classes(found: DataFrame, source: DataFrame, sketches: DataFrame, size: int, percent: int, slots: int) -> DataFrame:
     """(id, label) of the representatives that some link touches, from found(key, id, size, lead)."""
     ids = materialise(found.select("id").distinct())
-    wanted = ids.withColumnRenamed("id", "doc_id")
-    if ids.count() <= BROADCAST_IDS:
-        wanted = F.broadcast(wanted)
-    sets = materialise(source.join(wanted, "doc_id").dropDuplicates(["doc_id"]).mapInArrow(_set_maker(size), "id long, items binary"))
-    star = found.where("id <> lead").groupBy("id").agg(F.min("lead").alias("b")).select(F.col("id").alias("a"), "b")
-    links = materialise(_confirm(star, sets, percent))
-    labels = components(links)
+    small = ids.count() <= BROADCAST_IDS
+    wanted = F.broadcast(ids) if small else ids
+    sets = materialise(source.join(wanted.withColumnRenamed("id", "doc_id"), "doc_id").dropDuplicates(["doc_id"]).mapInArrow(_set_maker(size), "id long, items array<long>"))
+    stars = found.where("id <> lead").groupBy("id", "lead").agg(F.count(F.lit(1)).alias("common"))
+    links, tried, labels = None, None, None
+
+    def test(pairs: DataFrame) -> None:
+        nonlocal links, tried, labels
+        pairs = materialise(pairs)
+        new = materialise(_confirm(pairs, sets, percent))
+        tried = pairs if tried is None else tried.unionByName(pairs)
+        if links is None or not new.isEmpty():
+            links = new if links is None else links.unionByName(new)
+            labels = components(links)
 
     def labelled(rows: DataFrame, column: str, name: str) -> DataFrame:
         known = labels.select(F.col("id").alias(column), F.col("label").alias("__label"))
         return rows.join(known, column, "left").withColumn(name, F.coalesce("__label", column)).drop("__label")
 
-    def relabel(pairs: DataFrame) -> bool:
-        nonlocal links, labels
-        new = materialise(_confirm(pairs, sets, percent))
-        if new.isEmpty():
-            return False
-        links = links.unionByName(new)
-        labels = components(links)
-        return True
-
-    bounded = f"100 * least(size, size_b) >= {percent} * greatest(size, size_b)"
-    leads = ids.join(found.select(F.col("lead").alias("id")).distinct(), "id").join(found.select("id", "size").distinct(), "id").select(F.col("id").alias("lead"), F.col("size").alias("size_b"))
-    other = labelled(labelled(found.where("id <> lead").select("id", "size", "lead").distinct(), "id", "la"), "lead", "lb").where("la <> lb")
-    relabel(other.join(leads, "lead").where(bounded).select(F.col("id").alias("a"), F.col("lead").alias("b")))
+    best = F.max_by("lead", F.struct("common", -F.col("lead"))).alias("b")
+    test(stars.groupBy("id").agg(best).select(F.col("id").alias("a"), "b"))
     marked = materialise(labelled(found, "id", "label"))
     mixed = marked.groupBy("key").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x < y").select("key")
-    open_rows = materialise(marked.join(mixed, "key").where("id <> lead").select("key", "id", "size", "label"))
-    right = open_rows.select("key", F.col("id").alias("b"), F.col("size").alias("size_b"), F.col("label").alias("label_b"))
-    rest = open_rows.join(right, "key").where("label < label_b").where(bounded).select(F.col("id").alias("a"), "b").distinct()
-    relabel(rest)
+    left = marked.join(mixed, "key").select("key", "id", "size", "label")
+    open_ids = materialise(left.select("id").distinct())
+    chosen = F.broadcast(open_ids) if small else open_ids
+    words = sets.join(chosen, "id").select("id", F.explode("items").alias("item"))
+    alone = words.groupBy("item").agg(F.count(F.lit(1)).alias("n"), F.min("id").alias("id")).where("n = 1").groupBy("id").agg(F.count(F.lit(1)).alias("own"))
+    shapes = sketches.join(chosen, "id").dropDuplicates(["id"]).join(alone, "id", "left")
+    left = left.join(shapes, "id").withColumn("shared", F.col("size") - F.coalesce("own", F.lit(0))).drop("own")
+    left = materialise(left.where(f"100 * shared >= {percent} * size"))
+    right = left.select("key", *[F.col(c).alias(f"{c}_b") for c in ("id", "size", "label", "keys", "sig", "shared")])
+    near_size = f"100 * least(size, size_b) >= {percent} * greatest(size, size_b)"
+    enough = f"100 * least(shared, shared_b) >= {percent} * (size + size_b - least(shared, shared_b))"
+    here = "key = array_min(array_intersect(keys, keys_b))"
+    alike = f"size(filter(zip_with(sig, sig_b, (x, y) -> x = y), x -> x)) >= {_least_equal(slots, percent)}"
+    rest = left.join(right, "key").where("label < label_b").where(near_size).where(enough).where(here).where(alike)
+    rest = rest.select(F.least("id", "id_b").alias("b"), F.greatest("id", "id_b").alias("a")).join(tried, ["a", "b"], "left_anti").select("a", "b")
+    test(rest)
     return labels
