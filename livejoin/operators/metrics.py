@@ -39,7 +39,8 @@ def capped(action: Callable[[], int], size: Callable[[], int], max_rows: int) ->
     rows = size()
     if rows > max_rows:
         return Run(time.perf_counter() - began, rows, "capped")
-    return Run(time.perf_counter() - began, action())
+    rows = action()
+    return Run(time.perf_counter() - began, rows)
 
 
 def throughput(run: Run, updates: int) -> float:
