@@ -9,12 +9,11 @@ probability 0.345 ** chunks (3e-6 for 12), and far less above it.  Candidates ar
 shingle sets.
 
 Copies (equal shingle sets) are folded into their smallest doc_id first.  Within a bucket pairs are not
-expanded: each member is tested against that smallest id of its buckets with which it shares the most keys,
-components are formed, and only pairs that still lie in different components are listed afterwards, each in
-one bucket, if their sizes, the shingles that no
-other open text has, and their signatures allow the similarity (the first two are exact bounds; by the last a
-pair of it is turned away less than once in a million).  Skipping a pair inside
-one component loses nothing, since the answer is the components.
+expanded: each member is tested against that smallest id of its buckets with which it shares the most keys, and
+components are formed.  What still shares a key with another component is written as its differences from a pivot,
+the component of the bucket's smallest id: members are tested against the group's centre, and a prefix join over
+the rarest differences, which leaves out no pair of the wanted similarity, lists what remains.  Skipping a pair
+inside one component loses nothing, since the answer is the components.
 """
 
 from __future__ import annotations
@@ -58,7 +57,7 @@ def _sketcher(size: int, chunks: int, rows: int):
     scale = (random.integers(0, 2**31, slots).astype(np.uint32) << np.uint32(1)) | np.uint32(1)
     shift = random.integers(0, 2**32, slots, dtype=np.uint64).astype(np.uint32)
     salt = random.integers(0, 2**63, slots).astype(np.uint64)
-    names = ["doc_id", "n_shingles", "h1", "h2", "keys", "sig"]
+    names = ["doc_id", "n_shingles", "h1", "h2", "keys"]
 
     def sketch(batches):
         hasher = WordHasher(space_table())
@@ -69,7 +68,7 @@ def _sketcher(size: int, chunks: int, rows: int):
                 n = np.diff(bounds)
                 some = np.flatnonzero(n)
                 h1 = np.zeros(j - i, np.uint64)
-                h2, keys, sig = h1.copy(), np.zeros((0, slots), np.uint64), np.zeros((0, slots), np.uint64)
+                h2, keys = h1.copy(), np.zeros((0, slots), np.uint64)
                 if len(some):
                     at = bounds[some]
                     full = mix(values + np.uint64(0x5851F42D4C957F2D))
@@ -83,7 +82,7 @@ def _sketcher(size: int, chunks: int, rows: int):
                     keys = mix(part.sum(axis=2, keepdims=True) - part + mix(salt).reshape(chunks, rows)).reshape(len(some), slots)
                 sizes = np.concatenate([[0], np.cumsum(np.where(n > 0, slots, 0))]).astype(np.int32)
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(i, j - i), pa.array(n.astype(np.int64)), pa.array(h1.view(np.int64)), pa.array(h2.view(np.int64)), pa.ListArray.from_arrays(pa.array(sizes), pa.array(keys.reshape(-1).view(np.int64))), pa.ListArray.from_arrays(pa.array(sizes), pa.array(sig.reshape(-1).astype(np.uint32).view(np.int32)))],
+                    [batch.column(0).slice(i, j - i), pa.array(n.astype(np.int64)), pa.array(h1.view(np.int64)), pa.array(h2.view(np.int64)), pa.ListArray.from_arrays(pa.array(sizes), pa.array(keys.reshape(-1).view(np.int64)))],
                     names,
                 )
 
@@ -138,32 +137,72 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     counts and neither link nor component.  Other columns of `docs` are ignored.
     """
     source = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    sketches = materialise(source.mapInArrow(_sketcher(size, chunks, rows), "doc_id long, n_shingles long, h1 long, h2 long, keys array<long>, sig array<int>"))
+    sketches = materialise(source.mapInArrow(_sketcher(size, chunks, rows), "doc_id long, n_shingles long, h1 long, h2 long, keys array<long>"))
     usable = sketches.where("n_shingles > 0 AND doc_id IS NOT NULL")
     groups = usable.groupBy("h1", "h2").agg(F.min("doc_id").alias("rep"), F.max("n_shingles").alias("size"))
     first = usable.select("doc_id", "keys").join(groups.select(F.col("rep").alias("doc_id"), "size"), "doc_id").dropDuplicates(["doc_id"])
     keyed = first.select(F.explode("keys").alias("key"), F.col("doc_id").alias("id"), "size")
     shared = keyed.groupBy("key").agg(F.min("id").alias("lead"), F.max("id").alias("most")).where("lead < most").select("key", "lead")
     found = materialise(keyed.join(shared, "key"))
-    labels = _classes(found, source, usable.select(F.col("doc_id").alias("id"), "keys", "sig"), size, percent, chunks * rows)
+    labels = _classes(found, source, size, percent)
     members = sketches.join(groups.select("h1", "h2", "rep"), ["h1", "h2"], "left").select("doc_id", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("rep")).alias("rep"))
     labelled = members.join(labels.select(F.col("id").alias("rep"), "label"), "rep", "left")
     component = F.when(F.col("doc_id").isNotNull(), F.coalesce("label", "rep", "doc_id"))
     return labelled.select("doc_id", "n_shingles", component.alias("component_id"), (F.col("doc_id") == component).alias("kept"))
 
 
-def _least_equal(slots: int, percent: int) -> int:
-    """The equal slots that a pair of the wanted similarity has, but for less than one in a million."""
-    p = percent / 100
-    chance, total, k = (1 - p) ** slots, 0.0, 0
-    while total + chance < 1e-6 and k < slots:
-        total += chance
-        chance *= (slots - k) / (k + 1) * p / (1 - p) if p < 1 else 0.0
-        k += 1
-    return k
+def _differences(group: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """(pivot, id, diff, weight): diff is the symmetric difference of a text's set and its pivot's.
 
-
-def _classes(found: DataFrame, source: DataFrame, sketches: DataFrame, size: int, percent: int, slots: int) -> DataFrame:
+    Two texts x, y of one pivot are similar enough exactly when
+    2 * (100 + percent) * |diff x & diff y| >= weight x + weight y, whatever the pivot is.
+    """
+    base = sets.select(F.col("id").alias("pivot"), F.col("items").alias("base"))
+    both = group.join(sets, "id").join(base, "pivot")
+    diff = F.concat(F.array_except("items", "base"), F.array_except("base", "items"))
+    made = both.select("pivot", "id", F.size("items").alias("size"), diff.alias("diff"))
+    weight = F.size("diff").cast("long") * (100 + percent) - F.col("size") * (100 - percent)
+    return made.select("pivot", "id", "diff", weight.alias("weight"))
+
+
+def _centres(apart: DataFrame) -> DataFrame:
+    """(pivot, centre, lightest, least): the member with the smallest sum of differences from all members, and
+    the member of the least weight."""
+    items = apart.select("pivot", "id", F.explode("diff").alias("item"))
+    common = items.groupBy("pivot", "item").agg(F.count(F.lit(1)).alias("n"))
+    overlaps = items.join(common, ["pivot", "item"]).groupBy("pivot", "id").agg(F.sum("n").alias("overlap"))
+    counts = apart.groupBy("pivot").agg(F.count(F.lit(1)).alias("members"), F.min(F.struct("weight", "id")).alias("low"))
+    known = apart.select("pivot", "id", F.size("diff").alias("n")).join(overlaps, ["pivot", "id"], "left").join(counts, "pivot")
+    total = F.col("members") * F.col("n") - 2 * F.coalesce("overlap", F.lit(0))
+    return known.groupBy("pivot").agg(F.min(F.struct(total.alias("total"), "id"))["id"].alias("centre"), F.first("low.id").alias("lightest"), F.first("low.weight").alias("least"))
+
+
+def _rest(apart: DataFrame, percent: int) -> DataFrame:
+    """Pairs (a, b) of different labels within a pivot that may be similar enough; none that is is left out.
+
+    A pair needs a number of common items, so one lies among the rarest items of both; there the items that are
+    left bound what they have in common.  A pair with several pivots is looked for under the smallest.
+    """
+    unit = 2 * (100 + percent)
+    least = apart.groupBy("pivot", "label").agg(F.min("weight").alias("weight"))
+    first = least.groupBy("pivot").agg(F.min(F.struct("weight", "label")).alias("first"))
+    second = least.join(first, "pivot").where("label <> first.label").groupBy("pivot").agg(F.first("first").alias("first"), F.min("weight").alias("second"))
+    other = F.when(F.col("label") == F.col("first.label"), F.col("second")).otherwise(F.col("first.weight"))
+    pivots = apart.groupBy("id").agg(F.collect_set("pivot").alias("pivots"))
+    known = apart.join(second, "pivot").withColumn("need", F.greatest(F.lit(1), F.ceil((F.col("weight") + other) / unit).cast("int"))).drop("first", "second")
+    items = known.where("size(diff) >= need").select("pivot", "id", "label", "weight", "need", F.explode("diff").alias("item"))
+    shared = items.groupBy("pivot", "item").agg(F.count(F.lit(1)).alias("n"), F.min("label").alias("x"), F.max("label").alias("y")).where("x < y").select("pivot", "item", "n")
+    ordered = items.join(shared, ["pivot", "item"]).groupBy("pivot", "id", "label", "weight", "need").agg(F.sort_array(F.collect_list(F.struct("n", "item"))).alias("items"))
+    held = ordered.where("size(items) >= need").join(pivots, "id")
+    cut = held.select("pivot", "id", "label", "weight", "pivots", F.size("items").alias("n"), F.posexplode(F.expr("slice(items, 1, size(items) - need + 1).item")).alias("at", "item"))
+    left = materialise(cut.select("pivot", "item", "id", "label", "weight", "pivots", (F.col("n") - F.col("at")).alias("room")))
+    right = left.select("pivot", "item", *[F.col(c).alias(f"{c}_b") for c in ("id", "label", "weight", "pivots", "room")])
+    pairs = left.join(right, ["pivot", "item"]).where("label < label_b").where(f"{unit} * least(room, room_b) >= weight + weight_b")
+    pairs = pairs.where("pivot = array_min(array_intersect(pivots, pivots_b))")
+    return pairs.select(F.greatest("id", "id_b").alias("a"), F.least("id", "id_b").alias("b")).distinct()
+
+
+def _classes(found: DataFrame, source: DataFrame, size: int, percent: int) -> DataFrame:
     """(id, label) of the representatives that some link touches, from found(key, id, size, lead)."""
     ids = materialise(found.select("id").distinct())
     small = ids.count() <= BROADCAST_IDS
@@ -185,24 +224,24 @@ def _classes(found: DataFrame, source: DataFrame, sketches: DataFrame, size: int
         known = labels.select(F.col("id").alias(column), F.col("label").alias("__label"))
         return rows.join(known, column, "left").withColumn(name, F.coalesce("__label", column)).drop("__label")
 
+    def mixed(rows: DataFrame) -> DataFrame:
+        several = rows.groupBy("key").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x < y").select("key")
+        return rows.join(several, "key")
+
     best = F.max_by("lead", F.struct("common", -F.col("lead"))).alias("b")
     test(stars.groupBy("id").agg(best).select(F.col("id").alias("a"), "b"))
-    marked = materialise(labelled(found, "id", "label"))
-    mixed = marked.groupBy("key").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x < y").select("key")
-    left = marked.join(mixed, "key").select("key", "id", "size", "label")
+    left = materialise(mixed(materialise(labelled(found, "id", "label"))))
     open_ids = materialise(left.select("id").distinct())
     chosen = F.broadcast(open_ids) if small else open_ids
     words = sets.join(chosen, "id").select("id", F.explode("items").alias("item"))
     alone = words.groupBy("item").agg(F.count(F.lit(1)).alias("n"), F.min("id").alias("id")).where("n = 1").groupBy("id").agg(F.count(F.lit(1)).alias("own"))
-    shapes = sketches.join(chosen, "id").dropDuplicates(["id"]).join(alone, "id", "left")
-    left = left.join(shapes, "id").withColumn("shared", F.col("size") - F.coalesce("own", F.lit(0))).drop("own")
-    left = materialise(left.where(f"100 * shared >= {percent} * size"))
-    right = left.select("key", *[F.col(c).alias(f"{c}_b") for c in ("id", "size", "label", "keys", "sig", "shared")])
-    near_size = f"100 * least(size, size_b) >= {percent} * greatest(size, size_b)"
-    enough = f"100 * least(shared, shared_b) >= {percent} * (size + size_b - least(shared, shared_b))"
-    here = "key = array_min(array_intersect(keys, keys_b))"
-    alike = f"size(filter(zip_with(sig, sig_b, (x, y) -> x = y), x -> x)) >= {_least_equal(slots, percent)}"
-    rest = left.join(right, "key").where("label < label_b").where(near_size).where(enough).where(here).where(alike)
-    rest = rest.select(F.least("id", "id_b").alias("b"), F.greatest("id", "id_b").alias("a")).join(tried, ["a", "b"], "left_anti").select("a", "b")
-    test(rest)
+    bound = materialise(left.join(alone, "id", "left").where(f"100 * (size - coalesce(own, 0)) >= {percent} * size").select("key", "id", "label", "lead"))
+    group = materialise(labelled(mixed(bound).select("id", "lead").distinct(), "lead", "pivot").select("pivot", "id").distinct())
+    apart = materialise(_differences(group, sets, percent))
+    central = labelled(apart.drop("diff"), "id", "label").join(_centres(apart), "pivot")
+    central = labelled(central, "centre", "centre_label")
+    sure = central.where("weight + least <= 0 AND id <> lightest").select("id", F.col("lightest").alias("other"))
+    near = central.where("label <> centre_label").select("id", F.col("centre").alias("other"))
+    test(sure.unionByName(near).select(F.greatest("id", "other").alias("a"), F.least("id", "other").alias("b")).distinct().join(tried, ["a", "b"], "left_anti"))
+    test(_rest(materialise(labelled(apart, "id", "label")), percent).join(tried, ["a", "b"], "left_anti"))
     return labels
