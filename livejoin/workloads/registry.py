@@ -57,6 +57,12 @@ def _counted(spec: QuerySpec, spark: SparkSession, sf_dir: str) -> DataFrame:
     return LiveRep.create(spark, spec, tables_of(spark, sf_dir, spec)).count()
 
 
+def _counted_after(spec: QuerySpec, spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The summed weight after an update, without listing."""
+    base, update = split_tables(spark, sf_dir, spec)
+    return LiveRep.create(spark, spec, base).update(update).count()
+
+
 def _built_by_update(spec: QuerySpec, spark: SparkSession, sf_dir: str) -> DataFrame:
     tables = tables_of(spark, sf_dir, spec)
     return present(LiveRep.empty(spark, spec, tables).update(tables).result(), spec.out)
@@ -71,6 +77,7 @@ def _stored(spec: QuerySpec, spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 ALL = specs.every()
+WHOLE = specs.whole()
 AVERAGES = {"w_h1": ("qty", "price", "disc"), "w_d7": ("qty", "price", "disc", "tax")}
 
 
@@ -286,8 +293,8 @@ def _theta_spec() -> QuerySpec:
 THETA = _theta_spec()
 
 
-def _measure(kind: str, name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
-    spec = ALL[name]
+def _measure(kind: str, name: str, spark: SparkSession, sf_dir: str, among: dict[str, QuerySpec] = ALL) -> DataFrame:
+    spec = among[name]
     if kind == "update_work":
         base, update = split_tables(spark, sf_dir, spec)
         return metrics.update_work(LiveRep.create(spark, spec, base).update(update))
@@ -337,6 +344,8 @@ FULL = [n for n in ALL if n not in TOPS]
 UPDATES = ["w_fq1", "w_fq2", "w_fq3", "w_fq4", "w_fqx", "w_h1", "w_h3", "w_h6", "w_h12", "w_d7", "w_d19", "w_mm", "w_d3", "w_i1", "w_i2", "w_i4", "w_i6", "w_i8", "w_i9", "w_i10", "w_fraud_step", "w_fraud_anchor", "w_cyc"]
 DELTAS = ["w_fq1", "w_fq3", "w_fq4", "w_h3", "w_mm", "w_i1", "w_i3", "w_i4", "w_i9", "w_fraud_step", "w_fraud_anchor"]
 COUNTS = ["w_fq1", "w_fqx", "w_i1", "w_i3", "w_i4", "w_i9", "w_fraud_step"]
+WHOLE_COUNTS = ["w_i1", "w_i3", "w_i4", "w_i9"]
+WHOLE_GROUPS = ["w_i1_by_supplier", "w_i4_by_key"]
 BASELINES = {
     "b_recompute_fq4": ("recompute", "w_fq4"), "b_delta1_fq3": ("delta1", "w_fq3"), "b_deltah_fq3": ("deltah_all", "w_fq3"), "b_deltah_left_fq1": ("deltah_left-deep", "w_fq1"), "b_deltah_i4": ("deltah_all", "w_i4"), "b_delta1_i3": ("delta1", "w_i3"),
     "b_array_fq4": ("array", "w_fq4"), "b_pipe_hash_fq1": ("shuffle_hash", "w_fq1"), "b_pipe_merge_fq1": ("merge", "w_fq1"), "b_two_pass_fq1": ("two_pass", "w_fq1"), "b_two_pass_fq5": ("two_pass", "w_fq5"), "b_event_i1": ("event", "w_i1"), "b_event_i4": ("event", "w_i4"),
@@ -369,9 +378,18 @@ def queries() -> dict[str, Query]:
     out |= {f"m_output_size_{n}": partial(_measure, "output_size", f"w_{n}") for n in ("fq3", "i6")}
     out |= {"m_database_size_fq3": partial(_measure, "database_size", "w_fq3"), "m_footprint_fqx": partial(_measure, "footprint", "w_fqx"), "m_update_work_fq3": partial(_measure, "update_work", "w_fq3"), "m_dead_probes_h3": _dead_probes}
     out |= {"push_fraud_sum": _pushed, "push_tuple_seq": _by_tuple}
+    for n in WHOLE_COUNTS:
+        out[f"{n}_whole_count"], out[f"{n}_whole_update_count"] = partial(_counted, WHOLE[n]), partial(_counted_after, WHOLE[n])
+    out |= {n: partial(_enumerated, WHOLE[n]) for n in WHOLE_GROUPS}
+    out["m_linear_size_i4_whole"] = partial(_measure, "linear_size", "w_i4", among=WHOLE)
     return out
 
 
+def _whole_count_sql(name: str, source: Callable[[str], str] = lambda t: t) -> str:
+    rows = {"w_i3": specs.chain_sql(source), "w_i4": specs.chain_sql(source, 14)}.get(name) or specs.sql_of(WHOLE[name], source, ())
+    return f"SELECT CAST(coalesce(sum(cnt), 0) AS BIGINT) AS total FROM ({rows}) q"
+
+
 def oracle_sql() -> dict[str, str]:
     plain = {n: specs.sql_of(s) for n, s in ALL.items()}
     out = {n: plain[n] for n in FULL}
@@ -404,6 +422,9 @@ def oracle_sql() -> dict[str, str]:
     out["push_fraud_sum"] = plain["w_fraud_step"]
     step = ALL["w_fraud_step"]
     out["push_tuple_seq"] = f"SELECT {', '.join(step.out)}, greatest(id1, id2, id3) AS seq, cnt FROM ({plain['w_fraud_step']}) q WHERE id1 % 2 = 1 OR id2 % 2 = 1 OR id3 % 2 = 1"
+    for n in WHOLE_COUNTS:
+        out[f"{n}_whole_count"], out[f"{n}_whole_update_count"] = _whole_count_sql(n), _whole_count_sql(n, final_sql)
+    out |= {"w_i1_by_supplier": specs.sql_of(WHOLE["w_i1_by_supplier"]), "w_i4_by_key": specs.chain_sql(domain=14)}
     return out
 
 

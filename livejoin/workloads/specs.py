@@ -95,6 +95,13 @@ def inequality(limit: int | None = 200, domain: int = 14) -> dict[str, QuerySpec
     return {x.name: x for x in specs}
 
 
+def whole() -> dict[str, QuerySpec]:
+    """The inequality benchmark over the whole slices, and its answers in groups, which stay small."""
+    specs = inequality(None)
+    by = lambda name, of, *out: QuerySpec(name, specs[of].atoms, out, specs[of].preds)
+    return specs | {x.name: x for x in (by("w_i1_by_supplier", "w_i1", "f"), by("w_i4_by_key", "w_i4", "k"))}
+
+
 def _purchase(n: int, small: float, large: float) -> Atom:
     return _atom("events", {"u": "user_id", f"id{n}": "event_id", f"ts{n}": "ts"}, f"value > {large}" if n == 3 else f"value < {small}", f"e{n}")
 
@@ -135,6 +142,19 @@ def sql_of(spec: QuerySpec, source: Callable[[str], str] = lambda name: name, ou
     return text.replace("TIMESTAMP_NTZ", "TIMESTAMP")
 
 
+def chain_sql(source: Callable[[str], str] = lambda name: name, domain: int | None = None) -> str:
+    """How many r < s < t by price there are over the whole slices, from running sums over the prices; with
+    `domain`, for each key that s and t share."""
+    key = f"l_suppkey % {domain}" if domain else "0"
+    counted = ", ".join(f"sum(CASE WHEN l_linenumber = {n} THEN 1 ELSE 0 END) AS {c}" for n, c in ((1, "nr"), (2, "ns"), (3, "nt")))
+    return (
+        f"WITH p AS (SELECT {PRICE} AS v, {key} AS k, {counted} FROM {source('lineitem')} x WHERE {PRICE} IS NOT NULL GROUP BY 1, 2), "
+        "lower AS (SELECT v, sum(sum(nr)) OVER (ORDER BY v) - sum(nr) AS lo FROM p GROUP BY v), "
+        "upper AS (SELECT v, k, ns, sum(nt) OVER (PARTITION BY k) - sum(nt) OVER (PARTITION BY k ORDER BY v) AS hi FROM p WHERE k IS NOT NULL) "
+        "SELECT k, CAST(sum(ns * lo * hi) AS BIGINT) AS cnt FROM upper JOIN lower USING (v) GROUP BY k HAVING sum(ns * lo * hi) > 0"
+    )
+
+
 def delta_sql(spec: QuerySpec, old: Callable[[str], str], new: Callable[[str], str]) -> str:
     """New answer minus old answer, weights only."""
     names = ", ".join(spec.out)
