@@ -130,11 +130,11 @@ def _span(spark: SparkSession, sf_dir: str) -> DataFrame:
     return step.where("ts3 < ts1 + INTERVAL 1 DAY")
 
 
-def _contains(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Membership of answers and of answers with one variable moved."""
+def _contains(name: str, spark: SparkSession, sf_dir: str, part: str = "ck % 7 = 0") -> DataFrame:
+    """Membership of the answers in `part` and of these with one variable moved."""
     spec = ALL[name]
     rep = LiveRep.create(spark, spec, tables_of(spark, sf_dir, spec))
-    rows = materialise(rep.result().select(*spec.out).where(F.pmod(F.col("ck"), F.lit(7)) == 0))
+    rows = materialise(rep.result().select(*spec.out).where(part))
     moved = rows.withColumn("ck", F.col("ck") + 1)
     probe = rows.unionByName(moved).distinct()
     return rep.contains(probe).select(*spec.out, "found", "weight")
@@ -381,6 +381,7 @@ def queries() -> dict[str, Query]:
     for n in WHOLE_COUNTS:
         out[f"{n}_whole_count"], out[f"{n}_whole_update_count"] = partial(_counted, WHOLE[n]), partial(_counted_after, WHOLE[n])
     out |= {n: partial(_enumerated, WHOLE[n]) for n in WHOLE_GROUPS}
+    out |= {f"{n}_contains_whole": partial(_contains, n, part="true") for n in ("w_fq4", "w_fq3")}
     out["m_linear_size_i4_whole"] = partial(_measure, "linear_size", "w_i4", among=WHOLE)
     return out
 
@@ -424,6 +425,11 @@ def oracle_sql() -> dict[str, str]:
     out["push_tuple_seq"] = f"SELECT {', '.join(step.out)}, greatest(id1, id2, id3) AS seq, cnt FROM ({plain['w_fraud_step']}) q WHERE id1 % 2 = 1 OR id2 % 2 = 1 OR id3 % 2 = 1"
     for n in WHOLE_COUNTS:
         out[f"{n}_whole_count"], out[f"{n}_whole_update_count"] = _whole_count_sql(n), _whole_count_sql(n, final_sql)
+    for n in ("w_fq4", "w_fq3"):
+        names = ", ".join(ALL[n].out)
+        moved = ", ".join("ck + 1 AS ck" if v == "ck" else v for v in ALL[n].out)
+        probe = f"SELECT {names} FROM a UNION SELECT {moved} FROM a"
+        out[f"{n}_contains_whole"] = f"WITH a AS ({plain[n]}), p AS ({probe}) SELECT {', '.join('p.' + v for v in ALL[n].out)}, a.cnt IS NOT NULL AS found, coalesce(a.cnt, 0) AS weight FROM p LEFT JOIN a USING ({names})"
     out |= {"w_i1_by_supplier": specs.sql_of(WHOLE["w_i1_by_supplier"]), "w_i4_by_key": specs.chain_sql(domain=14)}
     return out
 

@@ -9,7 +9,7 @@ from livejoin.operators.rep import live, present
 from livejoin.workloads import registry, specs
 from tests.test_queries import SF, con, same  # noqa: F401
 
-NAMES = sorted(n for n in registry.queries() if "_whole_" in n or n in registry.WHOLE_GROUPS)
+NAMES = sorted(n for n in registry.queries() if n.endswith("_count") and "_whole_" in n or n in registry.WHOLE_GROUPS)
 
 
 @pytest.fixture(scope="module")
@@ -51,3 +51,11 @@ def test_listing_without_the_bound(spark, lines, name):
 
 def test_linear_size_of_the_whole_slices(spark, lines):
     assert all(r.linear for r in registry.queries()["m_linear_size_i4_whole"](spark, lines[1]).collect())
+
+
+@pytest.mark.parametrize("name", ["w_fq4", "w_fq3"])
+def test_every_answer_is_looked_up(spark, con, name):  # noqa: F811
+    df = registry.queries()[f"{name}_contains_whole"](spark, SF).cache()
+    same(df, con, registry.oracle_sql()[f"{name}_contains_whole"])
+    answers = con.execute(f"select count(*) from ({specs.sql_of(registry.ALL[name])}) q").fetchone()[0]
+    assert df.where("found").count() == answers and df.where("found and ck % 7 <> 0").count() > 0
