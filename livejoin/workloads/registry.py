@@ -140,15 +140,24 @@ def _contains(name: str, spark: SparkSession, sf_dir: str, part: str = "ck % 7 =
     return rep.contains(probe).select(*spec.out, "found", "weight")
 
 
-def _limited(spec: QuerySpec, spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The first ten answers, as an iterator gives them."""
+def _first_answers(spec: QuerySpec, spark: SparkSession, sf_dir: str, n: int = 10) -> DataFrame:
+    """The first `n` answers with their weights, as an iterator gives them, which is then left."""
     rep = LiveRep.create(spark, spec, tables_of(spark, sf_dir, spec))
     rows = []
+    kinds = dict(rep.result().dtypes)
     for row in rep.iterate():
-        rows.append(tuple(row[v] for v in spec.out))
-        if len(rows) == 10:
+        rows.append((*[row[v] for v in spec.out], row[W]))
+        if len(rows) == n:
             break
-    return spark.createDataFrame([(k,) for k in range(len(rows))], "n int")
+    return spark.createDataFrame(rows, ", ".join(f"{v} {kinds[v]}" for v in spec.out) + ", cnt long")
+
+
+def _limited(spec: QuerySpec, spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Numbers of those of the first ten answers that differ and are answers of the plain join."""
+    first = _first_answers(spec, spark, sf_dir).distinct()
+    plain = present(baselines.recompute(spec, tables_of(spark, sf_dir, spec)), spec.out)
+    found = first.join(plain.select(*first.columns), first.columns, "left_semi").count()
+    return spark.createDataFrame([(k,) for k in range(found)], "n int")
 
 
 def _classes(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -366,6 +375,7 @@ def queries() -> dict[str, Query]:
     out |= {f"{n}_stored": partial(_stored, ALL[n]) for n in ("w_fq3", "w_i1", "w_h3")}
     out |= {f"{n}_contains": partial(_contains, n) for n in ("w_fq4", "w_fq3")}
     out["w_fq4_first_rows"] = partial(_limited, ALL["w_fq4"])
+    out["w_fq4_first_answers"] = partial(_first_answers, ALL["w_fq4"])
     out |= {k: partial(_baseline, kind, name) for k, (kind, name) in BASELINES.items()}
     out |= {"b_automaton_fraud": _automaton, "w_extremes": _extremes, "w_moments": _moments, "w_theta": _theta, "class_report": _class_query}
     out |= {f"alg_{k}": partial(_algebra, k) for k in _ALGEBRA_SQL}

@@ -59,3 +59,13 @@ def test_every_answer_is_looked_up(spark, con, name):  # noqa: F811
     same(df, con, registry.oracle_sql()[f"{name}_contains_whole"])
     answers = con.execute(f"select count(*) from ({specs.sql_of(registry.ALL[name])}) q").fetchone()[0]
     assert df.where("found").count() == answers and df.where("found and ck % 7 <> 0").count() > 0
+
+
+def test_first_answers(spark, con, monkeypatch):  # noqa: F811
+    rows = [tuple(r) for r in registry.queries()["w_fq4_first_answers"](spark, SF).collect()]
+    spec = registry.ALL["w_fq4"]
+    full = set(con.execute(f"select {', '.join(spec.out)}, cnt from ({specs.sql_of(spec)}) q").fetchall())
+    assert len(set(rows)) == len(rows) == 10 and set(rows) <= full
+    first = registry._first_answers
+    monkeypatch.setattr(registry, "_first_answers", lambda *a: first(*a).withColumn("ck", registry.F.col("ck") - 10**6))
+    assert registry.queries()["w_fq4_first_rows"](spark, SF).count() == 0  # wrong answers are no longer counted
