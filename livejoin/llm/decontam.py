@@ -26,7 +26,7 @@ def _roll(words: np.ndarray, size: int) -> np.ndarray:
     return mix(total)
 
 
-def _index(items: list[tuple[int, bytes]], width: int) -> dict:
+def _index(items: list[tuple[int | None, bytes]], width: int) -> dict:
     """Windows of the items by length: sorted hashes, and for each the window's text and item."""
     hasher, index = WordHasher(alnum_table()), {}
     for item, text in items:
@@ -73,7 +73,7 @@ def _scanner(shared):
                         text = b" ".join(clean[a:b] for a, b in zip(starts[p : p + size], ends[p : p + size], strict=True))
                         if found := windows[w].get(text):
                             covered.setdefault(int(d), []).append((int(p), int(p) + size))
-                            items.setdefault(int(d), set()).update(found)
+                            items.setdefault(int(d), set()).update(x for x in found if x is not None)
                 spans = []
                 for d in range(j - i):
                     merged: list[list[int]] = []
@@ -100,7 +100,7 @@ def _blocks(benchmark: DataFrame, block_bytes: int) -> list[DataFrame]:
     """The items in blocks whose text is small enough to broadcast."""
     total = benchmark.agg(F.sum(F.octet_length("text") + 64)).first()[0] or 0
     n = int(total) * 2 // block_bytes + 1
-    return [benchmark if n == 1 else benchmark.where(F.pmod(F.xxhash64("item_id"), F.lit(n)) == k) for k in range(n)]
+    return [benchmark if n == 1 else benchmark.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(n)) == k) for k in range(n)]
 
 
 def _merge(parts):
@@ -124,13 +124,13 @@ def contamination(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id",
     A window is `width` consecutive words of an item; an item of fewer words, but not none, is one window.
     spans are the merged places in the text that windows cover, in words and in bytes of UTF-8; items are
     the ids whose windows occur.  Null, empty and wordless texts or items hit nothing; repeated items all
-    report; an empty benchmark leaves every text clean; other columns are ignored.
+    report; items of null id cover text but are not in items; an empty benchmark leaves every text clean; other columns are ignored.
 
     The items' windows are broadcast in blocks of bounded size; with several blocks each reads the texts
     once and the spans of a text are merged afterwards.
     """
     source = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
-    wanted = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").alias("text")).where("item_id IS NOT NULL")
+    wanted = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").alias("text"))
     blocks, context = _blocks(wanted, block_bytes), docs.sparkSession.sparkContext
     found = None
     if len(blocks) > 1:
