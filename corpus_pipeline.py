@@ -61,5 +61,5 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     return STAGES[-1][1](spark, docs, sf_dir)
 
 
-#: Classifier and tokenizer are beyond SQL; the tests hold each stage against a brute-force version.
+#: Classifier and tokenizer are beyond SQL; the tests look at each stage's columns, row counts and ids only.
 ORACLE_SQL = None
