@@ -1,13 +1,14 @@
 """Every query over its whole table against a plain version written for this test."""
 
 import hashlib
+import random
 import re
 import zlib
 
 import duckdb
 import pytest
 
-from livejoin.llm import registry
+from livejoin.llm import license, registry
 
 SF = "/root/testdata/sf0.001"
 WORD = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
@@ -53,7 +54,77 @@ def test_licenses(spark, docs):
         assert (r.n_words, r.n_base) == (len(words), len(found))
         assert (r.first_word, r.last_word) == ((min(found)[0], max(found)[0]) if found else (None, None))
         assert r.base_labels == ",".join(sorted({x[1] for x in found}))
-        assert set(filter(None, r.base_labels.split(","))) <= set(r.labels.split(",")) and 0 <= r.score <= 1
+        _, base, spans, score = plain_licenses(text)
+        assert r.labels == ",".join(sorted({x[1] for x in base} | {x[2] for x in spans})) and abs(r.score - score) < 1e-12
+
+
+def plain_licenses(text):
+    """(n_words, base, spans, score) by the rules of the operator's docstrings, without joins."""
+    words, base, spans, best = WORD.findall(lower(text)), [], [], 0.0
+    for _, label, phrase, own in license.templates():
+        size = license.PAIR if phrase else license.GRAM
+        places = {}
+        for p in range(len(own) - size + 1):
+            places.setdefault(tuple(own[p : p + size]), []).append(p)
+        hits = [(k - p, k, p) for k in range(len(words) - size + 1) for p in places.get(tuple(words[k : k + size]), ())]
+        bands = []
+        for d, k, p in sorted(hits):
+            if not bands or d - bands[-1][-1][0] > (0 if phrase else license.NEIGHBOURS):
+                bands.append([])
+            bands[-1].append((d, k, p))
+        for band in bands:
+            if phrase:
+                share = len({p for _, _, p in band}) / (len(own) - 1)
+                if share == 1:
+                    base.append((band[0][0], label))
+                best = max(best, 1.0 if share == 1 else share / 2)
+                continue
+            at = place = -9
+            first, covered = None, 0
+            for k, p in sorted((k, p) for _, k, p in band):
+                if first is None:
+                    first, at, place, covered = k, k, p, size
+                elif p > place and k > at:
+                    covered += min(size, k - at, p - place)
+                    at, place = k, p
+            cover = covered / len(own)
+            dense = covered / (at + size - first)
+            if cover >= license.COVER and dense >= license.DENSE:
+                spans.append((-min(cover, 1.0) * dense, first, at + size, label, min(cover, 1.0)))
+                best = max(best, min(cover, 1.0))
+            else:
+                best = max(best, min(cover, 1.0) / 2)
+    kept = []
+    for s in sorted(spans):
+        if not any(k[1] < s[2] and s[1] < k[2] for k in kept):
+            kept.append(s)
+    return len(words), sorted(base), sorted(s[1:] for s in kept), best
+
+
+def test_licenses_by_plain_alignment(spark):
+    r = random.Random(8)
+    notices = [t.split() for t in license.NOTICES.values()]
+    texts = ["the software " * 15, "source code form " * 12, "free and unencumbered " * 10, "gnu general public license " * 3, "m\u0130t license \u212a", None, "", "The MIT License, and CC BY"]
+    texts += [" ".join(n) for n in notices]
+    for _ in range(60):
+        words = ["see", "also"]
+        for _ in range(r.choice([1, 1, 2, 3])):
+            own = list(r.choice(notices))
+            own = own[r.randrange(len(own) // 2) :] if r.random() < 0.3 else own
+            for _ in range(r.choice([0, 1, 3, 8])):
+                at = r.randrange(len(own))
+                own[at : at + r.choice([0, 1, 2])] = r.choice([[], ["other"], ["any", "words", "here"]])
+            words += [*own, *["filler"] * r.choice([0, 1, 5])]
+        texts.append(" ".join(words))
+    found = license.license_spans(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()
+    assert len(found) == len(texts)
+    for r in found:
+        got = (r.n_words, sorted((x.word, x.label) for x in r.base), [tuple(x) for x in r.spans])
+        want = plain_licenses(texts[r.doc_id])
+        assert got == want[:3] and abs((r.score or 0.0) - want[3]) < 1e-12, r.doc_id
+    by = {r.doc_id: r for r in license.digest(license.license_spans(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"))).collect()}
+    assert [by[k].labels for k in range(8)] == ["", "", "", "gpl", "", "", "", "cc-by,mit"] and by[0].score < 0.5
+    assert [by[8 + k].labels for k in range(len(notices))] == [",".join(sorted({label, *by[8 + k].base_labels.split(",")} - {""})) for k, label in enumerate(license.NOTICES)]
 
 
 def luhn(d):
