@@ -2,7 +2,8 @@
 
 Four patterns give the base spans.  Wider generators propose further spans, which may overlap; boosted trees
 judge each by its format and by the text before it, and a calibrated threshold decides which become spans.
-The trees are fitted on the driver to generated examples and applied as one expression.
+The trees are fitted on the driver, to the candidates that the same generators find in made-up texts, and applied as
+one expression.
 """
 
 from __future__ import annotations
@@ -15,7 +16,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-KINDS = ("email", "ip", "card", "phone", "number", "iban", "masked")
+KINDS = ("email", "ip", "card", "phone", "number", "iban", "masked", "secret")
 # The patterns of the base spans.  A run of characters that can start an address is entered at
 # its start only (or where the match before ended), and repeats that cannot be cut short are possessive: the
 # matches are those of the plain patterns, found in linear time and without recursion.
@@ -27,9 +28,16 @@ PHONE = r"\+[0-9][\x20().0-9-]+[0-9]"
 NUMBER = r"\(?[0-9](?:[\x20().-]{0,2}[0-9]){6,17}+"
 IBAN = r"\b[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]{4}){2,7}(?:\x20?[A-Z0-9]{1,3})?\b"
 MASKED = r"[A-Za-z0-9._%+-]{1,64}+\x20?(?:\[at\]|\(at\)|\{at\})\x20?[A-Za-z0-9-]{1,63}+(?:\x20?(?:\.|\[dot\]|\(dot\))\x20?[A-Za-z0-9-]{1,63}+){1,5}"
+_KEY = r"(?:password|passwd|pwd|passphrase|secret|token|api[_-]?key|access[_-]?key|private[_-]?key|auth[_-]?key|credentials?)[\x22']?\x20{0,2}[:=]\x20{0,2}[\x22']?"
+KEYED = rf"(?i){_KEY}[^\s\x22'<>,;]{{4,128}}+"
+TOKEN = r"(?<![A-Za-z0-9_+/-])[A-Za-z0-9_+/-]{16,512}+={0,2}"
 CONTEXT = 24  # code points before a candidate that its features look at
 _HINTS = r"(?i)(?:phone|tel|call|mobile|fax|whatsapp|contact)"
 _IDS = r"(?i)(?:ssn|social|passport|account|iban|card|tax|insur|patient|license no|id no)"
+_SECRET = r"(?i)(?:passw(?:or)?d|pwd|passphrase|secret|token|key|auth|credentials?|bearer)[\x22']?\x20{0,2}[:=]?\x20{0,2}[\x22']?$"
+_GIVEN = r"[:=]\x20{0,2}[\x22']?$"
+_DIGEST = r"(?i)(?:commit|revision|rev|sha-?[0-9]*|md5|checksum|digest|hash|uuid|etag)[\x20:=#]{0,3}$"
+_MADE = r"^(?:AKIA|ASIA|gh[pousr]_|github_pat_|sk_live_|sk_test_|sk-|xox[abprs]-|AIza|glpat-|eyJ)"  # beginnings of well-known kinds of keys
 _PLAIN = r"(?i)(?:order|version|isbn|page|price|total|invoice|date|year|build|usd|eur|room|part)"
 
 
@@ -86,10 +94,15 @@ def features(value: Column, before: Column) -> list[Column]:
     groups = F.length(F.regexp_replace(value, r"[^\x20().-]", ""))
     hit = lambda pattern: before.rlike(pattern).cast("double")
     form = lambda pattern: value.rlike(pattern).cast("double")
+    letters = F.length(F.regexp_replace(value, "[^A-Za-z]", ""))
+    different = F.size(F.array_distinct(F.split(value, "")))
+    switches = F.size(F.regexp_extract_all(value, F.lit("[A-Za-z][0-9]|[0-9][A-Za-z]"), F.lit(0)))
     return [
         n.cast("double"), groups.cast("double"), F.length(value).cast("double"), form(r"^\([0-9]{3}\)|^[0-9]{3}[\x20.-][0-9]{3}[\x20.-][0-9]{4}$"),
         form(r"^[0-9]{3}-[0-9]{2}-[0-9]{4}$"), form(r"^[A-Z]{2}[0-9]{2}"), form("(?i)at[])}]"), form(r"^(?:19|20)[0-9]{2}[\x20.-]|[\x20.-](?:19|20)[0-9]{2}$"),
         luhn(value).cast("double"), hit(_HINTS), hit(_IDS), hit(_PLAIN),
+        letters.cast("double"), different.cast("double"), switches.cast("double"), form("^[0-9a-fA-F]+$"), form(_MADE), form("[a-z]{7}|[A-Z]{7}"), form("[_/-]"), form("[A-Z]") * form("[a-z]"),
+        hit(_SECRET), hit(_GIVEN), hit(_DIGEST), before.rlike("[A-Za-z0-9_]$").cast("double"),
     ]
 
 
@@ -115,7 +128,7 @@ class Boosted:
         return total
 
 
-def boost(x: np.ndarray, y: np.ndarray, rounds: int = 24, rate: float = 0.4, ridge: float = 1.0, precision: float = 0.98) -> Boosted:
+def boost(x: np.ndarray, y: np.ndarray, rounds: int = 40, rate: float = 0.4, ridge: float = 1.0, precision: float = 0.98) -> Boosted:
     """Gradient boosting of the logistic loss; the threshold is the lowest margin that keeps `precision` on the fifth held out."""
     held = np.arange(len(y)) % 5 == 0
     u, v = x[~held], y[~held]
@@ -148,77 +161,117 @@ def boost(x: np.ndarray, y: np.ndarray, rounds: int = 24, rate: float = 0.4, rid
     return Boosted(model.start, model.trees, threshold)
 
 
-def examples(count: int = 2400, seed: int = 11) -> list[tuple[str, str, float]]:
-    """(candidate, text before it, label): generated personal data and look-alikes, with hints that do not always tell."""
+def examples(count: int = 4000, seed: int = 11) -> list[tuple[str, int, int, bool]]:
+    """(text, start, end, whether it is personal or secret) of one item in each: generated data and look-alikes, with
+    hints that do not always tell."""
     r = random.Random(seed)
-    d = lambda n: "".join(r.choice(string.digits) for _ in range(n))
-    filler = ["the ", "and so on ", "see ", "was ", "here: ", "", "it is "]
-    hints = {"phone": ["phone ", "tel: ", "call me at ", "mobile "], "id": ["ssn ", "passport ", "account ", "patient "], "plain": ["order ", "version ", "isbn ", "page ", "invoice ", "date ", "part "]}
+    of = lambda signs, n: "".join(r.choice(signs) for _ in range(n))
+    d, hexes, mixed = (lambda n: of(string.digits, n)), "0123456789abcdef", string.ascii_letters + string.digits
+    word = lambda: of("abcdefghiklmnoprstuvw", r.randint(2, 9))
+    hints = {
+        "phone": ["phone ", "tel: ", "call me at ", "mobile "], "id": ["ssn ", "passport ", "account ", "patient "], "plain": ["order ", "version ", "isbn ", "page ", "invoice ", "date ", "part "],
+        "secret": ["token = \"", "token: ", "api_key=", "secret = '", "Authorization key: ", "API-KEY = ", "password: ", "TOKEN = \""], "made": ["", "", "use ", "key ", "here: "], "digest": ["commit ", "sha1 ", "md5: ", "checksum=", "revision "],
+    }
+    hexed = lambda: (lambda s: s.upper() if r.random() < 0.2 else s)(of(hexes, r.choice([24, 32, 40, 40, 64])))
     good = [
         ("phone", lambda: f"({d(3)}) {d(3)}-{d(4)}"), ("phone", lambda: f"{d(3)}-{d(3)}-{d(4)}"), ("phone", lambda: f"{d(3)}.{d(3)}.{d(4)}"), ("phone", lambda: f"0{d(3)} {d(3)} {d(3)}"),
         ("id", lambda: f"{d(3)}-{d(2)}-{d(4)}"), ("id", lambda: r.choice(["DE", "FR", "ES", "GB"]) + d(2) + "".join(f" {d(4)}" for _ in range(4))), ("id", lambda: r.choice(["DE", "NL"]) + d(18)),
         ("phone", lambda: f"john.{d(2)} [at] mail{d(1)}.org"), ("phone", lambda: f"jane(at)site{d(1)} (dot) com"), ("id", lambda: d(9)),
+        ("secret", hexed), ("secret", hexed), ("secret", lambda: of(mixed, r.randint(20, 48))), ("secret", lambda: of(mixed + "+/", 43) + "="), ("secret", lambda: of(mixed + "!#%", r.randint(6, 12))),
+        ("made", lambda: r.choice(["ghp_", "gho_"]) + of(mixed, 36)), ("made", lambda: "AKIA" + of(string.ascii_uppercase + string.digits, 16)), ("made", lambda: r.choice(["sk_live_", "glpat-", "AIza", "eyJ"]) + of(mixed, r.randint(20, 40))),
     ]
     bad = [
         lambda: f"{r.randint(1950, 2030)}-{r.randint(1, 12):02}-{r.randint(1, 28):02}", lambda: f"{r.randint(1, 28):02}.{r.randint(1, 12):02}.{r.randint(1950, 2030)}", lambda: d(r.randint(7, 18)),
         lambda: f"978-{d(1)}-{d(4)}-{d(4)}-{d(1)}", lambda: f"{d(1)}.{d(2)}.{d(3)}.{d(4)}", lambda: f"{d(4)} {d(4)}", lambda: f"{r.randint(1950, 2030)} {r.randint(1950, 2030)}", lambda: f"{d(2)} {d(3)} {d(3)}",
+        lambda: "_".join(word() for _ in range(4)) + r.choice(["", d(2)]), lambda: "-".join(word() for _ in range(4)) + r.choice(["", "-" + d(4)]), lambda: "/".join([word(), word(), "v" + d(1), word() + d(1)]),
+        lambda: of("abcdefghiklmnoprstuvw", r.randint(16, 30)), lambda: of("ABCDEFGHIKLMNOPRSTUVW", r.randint(16, 24)) + r.choice(["", d(1)]), lambda: word().title() + word().title() + word().title() + d(2),
+        lambda: r.choice("=-_ax1") * r.randint(16, 60), lambda: f"{d(4)}-{d(2)}-{d(2)}T{d(2)}-{d(2)}-{d(2)}", lambda: d(r.randint(19, 30)),
     ]
     out = []
     for k in range(count):
         if k % 2:
             kind, make = r.choice(good)
-            hint = r.choice(hints[kind]) if r.random() < (0.97 if kind == "id" else 0.6) else r.choice(filler)
-            out.append((make(), hint, 1.0))
+            keep = {"id": 0.97, "secret": 0.98}.get(kind, 0.6)
+            hint = r.choice(hints[kind]) if r.random() < keep else r.choice(["the ", "see ", "was ", "it is "]) if kind != "secret" else "bearer "
+            item = make()
+        elif k % 10 == 0:
+            hint, item = r.choice(hints["digest"]), hexed()
         else:
-            hint = r.choice(hints["plain"]) if r.random() < 0.5 else r.choice(filler) if r.random() < 0.96 else r.choice(hints["phone"])
-            out.append((r.choice(bad)(), hint, 0.0))
+            hint = r.choice(hints["plain"]) if r.random() < 0.5 else r.choice(["the ", "and so on ", "see ", "was ", "here: ", "", "it is "]) if r.random() < 0.96 else r.choice(hints["phone"])
+            item = r.choice(bad)()
+        before = " ".join(word() for _ in range(r.randint(0, 6))) + r.choice([" ", ". ", ", "])
+        start = len(before) + len(hint)
+        end = r.choice(["\"", "'", " "]) + " ".join(word() for _ in range(r.randint(0, 5)))
+        out.append((before + hint + item + end, start, start + len(item), bool(k % 2)))
     return out
 
 
-def fit(spark: SparkSession, count: int = 2400) -> Boosted:
-    """The model, from the generated examples; their features come from the same expressions that judge texts."""
-    made = spark.createDataFrame([(k, *e) for k, e in enumerate(examples(count))], "k int, value string, before string, y double").coalesce(1)
-    rows = made.select("k", "y", F.array(*features(F.col("value"), F.col("before"))).alias("x")).collect()
-    rows.sort(key=lambda r: r.k)
-    return boost(np.array([r.x for r in rows], float), np.array([r.y for r in rows]))
-
-
-def personal_data(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", model: Boosted | None = None) -> DataFrame:
-    """One row for each row of `docs`: doc_id, base (the four kinds of base spans) and spans (all).
-
-    Spans are (start, place of the kind in KINDS, end) in code points, end exclusive, in that order.  A base
-    match that fails its check is dropped and not tried again.  Candidates of the generators that touch a base
-    span, or an earlier accepted span, are dropped.  Null and empty texts have no spans; repeated rows are
-    judged alike; other columns are ignored.
-    """
-    model = model or fit(docs.sparkSession)
-    source = docs.select(F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
+def _candidates(source: DataFrame) -> DataFrame:
+    """(doc_id, base, open): the base spans, and the generators' candidates with their features."""
     place = lambda kind: F.lit(KINDS.index(kind))
     shape = lambda kind: lambda m: F.struct(m["start"].alias("start"), place(kind).alias("kind"), m["end"].alias("end"))
     text = F.col("text")
     staged = source.withColumns({k: v for k, v in _base(text).items()})
     base = F.array_sort(F.concat(*[F.transform(k, shape(k)) for k in KINDS[:4]]))
-    wide = {
-        "number": (NUMBER, text.rlike(r"[0-9](?:[\x20().-]{0,2}[0-9]){6}")),
-        "iban": (IBAN, text.rlike(r"\b[A-Z]{2}[0-9]{2}\x20?[A-Z0-9]{4}")),
-        "masked": (MASKED, text.rlike(r"[\[({]at[\])}]")),
-    }
+    given = F.contains(text, F.lit("=")) | F.contains(text, F.lit(":"))
+    wide = [
+        ("number", NUMBER, text.rlike(r"[0-9](?:[\x20().-]{0,2}[0-9]){6}")),
+        ("iban", IBAN, text.rlike(r"\b[A-Z]{2}[0-9]{2}\x20?[A-Z0-9]{4}")),
+        ("masked", MASKED, text.rlike(r"[\[({]at[\])}]")),
+        ("secret", TOKEN, text.rlike(r"(?<![A-Za-z0-9_+/-])[A-Za-z0-9_+/-]{16}")),
+        ("secret", KEYED, given & text.rlike(r"(?i)(?:pass|pwd|secret|token|key|cred)[a-z]{0,8}[\x22']?\x20{0,2}[:=]")),
+    ]
+
+    def candidate(kind, pattern, wanted):
+        def value_of(m):  # of a key and its value only the value is meant
+            value = F.regexp_replace(m["value"], rf"(?i)^{_KEY}", "")
+            return F.struct((m["end"] - F.length(value)).alias("start"), m["end"].alias("end"), value.alias("value"))
 
-    def candidate(kind):
         def named(m):
             before = F.substring(text, F.greatest(m["start"] - CONTEXT + 1, F.lit(1)), F.least(m["start"], F.lit(CONTEXT)))
             return F.struct(m["start"].alias("start"), place(kind).alias("kind"), m["end"].alias("end"), F.array(*features(m["value"], before)).alias("x"))
 
-        return F.transform(find(text, wide[kind][0], wide[kind][1]), named)
+        found = find(text, pattern, wanted)
+        return F.transform(F.transform(found, value_of) if pattern == KEYED else found, named)
+
+    return staged.select("doc_id", base.alias("base"), F.concat(*[candidate(*w) for w in wide]).alias("open"))
+
+
+def fit(spark: SparkSession, count: int = 4000) -> Boosted:
+    """The model, from the candidates that the generators find in the made-up texts: those that are the planted item,
+    but for a few characters, are right if it is personal or secret; all others, such as a part of it, are wrong."""
+    made = examples(count)
+    rows = _candidates(spark.createDataFrame([(k, e[0]) for k, e in enumerate(made)], "doc_id long, text string").coalesce(4)).select("doc_id", "open").collect()
+    x, y = [], []
+    for row in sorted(rows, key=lambda row: row.doc_id):
+        _, start, end, good = made[row.doc_id]
+        for c in row.open:
+            shared = max(0, min(end, c.end) - max(start, c.start))
+            x.append(c.x)
+            y.append(float(good and shared >= 0.8 * max(end - start, c.end - c.start)))
+    return boost(np.array(x, float), np.array(y))
 
-    staged = staged.select("doc_id", base.alias("base"), F.concat(*[candidate(k) for k in wide]).alias("open"))
-    clear = lambda c: ~F.exists("base", lambda b: (b["start"] < c["end"]) & (c["start"] < b["end"]))
+
+def personal_data(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", model: Boosted | None = None) -> DataFrame:
+    """One row for each row of `docs`: doc_id, base (the four kinds of base spans) and spans (all).
+
+    Spans are (start, place of the kind in KINDS, end) in code points, end exclusive, in that order.  A base
+    match that fails its check is dropped and not tried again.  Candidates of the generators that touch a base
+    span without holding all of it and more, or that touch an earlier or longer accepted span, are dropped.  Null and
+    empty texts have no spans; repeated rows are judged alike; other columns are ignored.
+    """
+    model = model or fit(docs.sparkSession)
+    source = docs.select(F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
+    holds = lambda c, b: (c["start"] <= b["start"]) & (b["end"] <= c["end"]) & (b["end"] - b["start"] < c["end"] - c["start"])
+    clear = lambda c: ~F.exists("base", lambda b: (b["start"] < c["end"]) & (c["start"] < b["end"]) & ~holds(c, b))
+    staged = _candidates(source)
     judged = F.filter("open", lambda c: clear(c) & (model.margin(c["x"]) >= F.lit(model.threshold)))
-    chosen = F.array_sort(F.transform(judged, lambda c: F.struct(c["start"].alias("start"), c["kind"].alias("kind"), c["end"].alias("end"))))
+    chosen = F.array_sort(F.transform(judged, lambda c: F.struct(c["start"].alias("start"), (-c["end"]).alias("back"), c["kind"].alias("kind"))))
     none = F.slice("base", 1, 0)
+    span = lambda c: F.struct(c["start"].alias("start"), c["kind"].alias("kind"), (-c["back"]).alias("end"))
     apart = F.aggregate(
         chosen, F.struct(F.lit(-1).alias("at"), none.alias("out")),
-        lambda s, c: F.when(c["start"] >= s["at"], F.struct(c["end"].alias("at"), F.array_append(s["out"], c).alias("out"))).otherwise(s),
+        lambda s, c: F.when(c["start"] >= s["at"], F.struct((-c["back"]).alias("at"), F.array_append(s["out"], span(c)).alias("out"))).otherwise(s),
         lambda s: s["out"],
     )
     return staged.select("doc_id", "base", F.array_sort(F.concat("base", apart)).alias("spans"))
