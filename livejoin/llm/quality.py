@@ -91,15 +91,22 @@ def sigmoid_fit(x: np.ndarray, y: np.ndarray, rounds: int = 50) -> tuple[float,
     """(a, b) of the logistic curve 1 / (1 + exp(-(a x + b))) that fits best, by Newton steps on softened labels."""
     pos, neg = max((y > 0).sum(), 1), max((y == 0).sum(), 1)
     target = np.where(y > 0, (pos + 1) / (pos + 2), 1 / (neg + 2))
+
+    def loss(a: float, b: float) -> float:
+        z = a * x + b
+        return float((np.logaddexp(0, z) - target * z).sum() + 5e-5 * a * a)
+
     a, b = 1.0, 0.0
     for _ in range(rounds):
         p = 1 / (1 + np.exp(-np.clip(a * x + b, -30, 30)))
         d, s = p - target, p * (1 - p) + 1e-9
         g = np.array([(d * x).sum() + 1e-4 * a, d.sum()])
         h = np.array([[(s * x * x).sum() + 1e-3, (s * x).sum()], [(s * x).sum(), s.sum() + 1e-6]])
-        step = np.linalg.solve(h, g)
-        a, b = a - float(np.clip(step[0], -5, 5)), b - float(np.clip(step[1], -5, 5))
-        if np.abs(step).max() < 1e-7:
+        step, share, before = np.linalg.solve(h, g), 1.0, loss(a, b)
+        while share > 1e-9 and loss(a - share * step[0], b - share * step[1]) > before:
+            share /= 2
+        a, b = a - float(share * step[0]), b - float(share * step[1])
+        if np.abs(share * step).max() < 1e-7:
             break
     return a, b
 

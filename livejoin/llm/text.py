@@ -121,3 +121,15 @@ class WordHasher:
         cut = np.minimum(starts + size, ends)
         h = mix((sums[cut] - sums[starts]) * self.down[starts] + np.uint64(size))
         return np.where(ends - starts > size, h, np.uint64(0))
+
+    def suffixes(self, size: int) -> np.ndarray:
+        """Hashes of the last `size` bytes of the words of the last call; 0 for words that are no longer."""
+        sums, starts, ends = self._last
+        cut = np.maximum(ends - size, starts)
+        h = mix((sums[ends] - sums[cut]) * self.down[cut] + np.uint64(1000 + size))
+        return np.where(ends - starts > size, h, np.uint64(0))
+
+    def lengths(self) -> np.ndarray:
+        """Bytes of the words of the last call."""
+        _, starts, ends = self._last
+        return ends - starts

@@ -2,9 +2,9 @@
 
 Token labels come from document labels: words and word beginnings that mark toxic documents of the sample,
 beyond what chance explains, form a list, chosen greedily so that words that only accompany a marker are left
-out; a token of a toxic document that is on the list is labelled toxic.  The field has two states; its emissions
-look at the word and its neighbours, and forward-backward gives each word's marginal.  Sentences (ended by
-. ! ? or a line feed) are the chains.
+out; a token of a toxic document that is on the list is labelled toxic.  The field has two states.  Its emissions
+look, for every word, at hashed features: the word, its beginnings, its ending, its length and both neighbours.  The
+list only labels; words off it are tagged by what they share with labelled ones.  Forward-backward gives each word's marginal.  Sentences (ended by . ! ? or a line feed) are the chains.
 """
 
 from __future__ import annotations
@@ -16,11 +16,17 @@ from pyspark.sql import functions as F
 
 from livejoin.llm.quality import sigmoid_fit
 from livejoin.llm.sample import SAMPLE, labelled_sample
-from livejoin.llm.text import WordHasher, alnum_table, distinct, row_slices, string_bytes
+from livejoin.llm.text import WordHasher, alnum_table, distinct, mix, row_slices, string_bytes
 
 LIST_SIZE = 400
 COVER = 4  # choices that may explain one toxic document
 BEGINNINGS = (4, 5, 6)  # bytes
+ENDING = 3
+_TEMPLATES = 5 + len(BEGINNINGS)
+BITS = 18  # of the hashed features' table
+CHAIN = 256  # words: longer sentences are cut into chains of this length for fitting, none for scoring
+FIELD_DOCS = 1500  # sampled documents that the field is fitted on, at most, half of them toxic where there are enough
+BIAS = -4.0  # where the score of a word without known features starts
 SPAN_AT = 0.5
 
 
@@ -74,41 +80,53 @@ def forward_backward(emit: np.ndarray, chain: np.ndarray, move: np.ndarray, begi
     return p, pair, np.array([len(heads) - p[heads].sum(), p[heads].sum()]), float(np.log(scale).sum())
 
 
-def _emissions(word: np.ndarray, chain: np.ndarray, weights: dict) -> np.ndarray:
-    """word: place on the list plus 1, or 0."""
-    e = weights["word"][word] + 0.0
-    if len(word) > 1:
-        same = chain[1:] == chain[:-1]
-        e[1:][same] += weights["near"][(word[:-1] > 0).astype(int)][same]
-        e[:-1][same] += weights["near"][(word[1:] > 0).astype(int)][same]
+def hashed(forms: list[np.ndarray], chain: np.ndarray) -> np.ndarray:
+    """(templates, words): for each word the places of its features in the table; forms are those of `_forms`."""
+    words = forms[0]
+    inner = chain[1:] == chain[:-1]
+    before, after = np.zeros_like(words), np.zeros_like(words)
+    before[1:] = np.where(inner, words[:-1], np.uint64(0))
+    after[:-1] = np.where(inner, words[1:], np.uint64(0))
+    rows = [*forms, before, after]
+    return np.stack([(mix(f + np.uint64(k * 0x9E3779B97F4A7C15 % 2**64)) >> np.uint64(64 - BITS)).astype(np.int32) for k, f in enumerate(rows)])
+
+
+def _emissions(places: np.ndarray, weights: dict) -> np.ndarray:
+    e = np.full(places.shape[1], weights["bias"][0])
+    for at in places:
+        e += weights["hash"][at]
     return e
 
 
-def fit_field(word: np.ndarray, chain: np.ndarray, y: np.ndarray, size: int, rounds: int = 60, ridge: float = 0.05) -> dict:
-    """Weights that maximise the penalised likelihood of the states y, by Adam steps on exact gradients."""
-    weights = {"word": np.zeros(size + 1), "near": np.zeros(2), "move": np.zeros((2, 2)), "begin": np.zeros(2)}
-    weights["word"][:] = 1.0
-    weights["word"][0] = -8.0
-    state = {k: [np.zeros_like(v), np.zeros_like(v)] for k, v in weights.items()}
-    heads = np.flatnonzero(np.concatenate([[True], chain[1:] != chain[:-1]])) if len(chain) else np.zeros(0, int)
+def slopes(places: np.ndarray, chain: np.ndarray, y: np.ndarray, weights: dict) -> tuple[dict, dict, float]:
+    """(gradient, its rough curvature, value) of the log-likelihood of the states y; places: of the hashed features."""
+    e = _emissions(places, weights)
+    p, pairs, starts, partition = forward_backward(e, chain, weights["move"], weights["begin"])
     same = chain[1:] == chain[:-1]
+    heads = np.flatnonzero(np.concatenate([[True], ~same])) if len(chain) else np.zeros(0, int)
     seen_pairs = np.array([[((y[:-1] == i) & (y[1:] == j) & same).sum() for j in (0, 1)] for i in (0, 1)], float)
     seen_heads = np.array([(y[heads] == 0).sum(), (y[heads] == 1).sum()], float)
-    count = np.maximum(np.bincount(word, minlength=size + 1), 1.0)
-    for t in range(1, rounds + 1):
-        p, pairs, starts, _ = forward_backward(_emissions(word, chain, weights), chain, weights["move"], weights["begin"])
-        d = y - p
-        near = np.zeros(2)
-        for k in (0, 1):
-            near[k] = d[1:][same & ((word[:-1] > 0) == k)].sum() + d[:-1][same & ((word[1:] > 0) == k)].sum()
-        n = max(len(y), 1)
-        slope = {"word": np.bincount(word, d, size + 1) / count, "near": near / n, "move": (seen_pairs - pairs) / n, "begin": (seen_heads - starts) / n}
+    value = float((y * e).sum() + (seen_pairs * weights["move"]).sum() + (seen_heads * weights["begin"]).sum()) - partition
+
+    def summed(d: np.ndarray) -> dict:
+        table = np.zeros(1 << BITS)
+        for at in places:
+            table += np.bincount(at, d, 1 << BITS)
+        return {"bias": np.array([d.sum()]), "hash": table}
+
+    slope, bend = summed(y - p), summed(p * (1 - p))
+    return slope | {"move": seen_pairs - pairs, "begin": seen_heads - starts}, bend | {"move": pairs, "begin": starts}, value
+
+
+def fit_field(places: np.ndarray, chain: np.ndarray, y: np.ndarray, rounds: int = 25, ridge: float = 0.1) -> dict:
+    """Weights that raise the penalised likelihood of the states y: exact gradients, each coordinate's step measured
+    by its curvature and shared among the features that fire together."""
+    weights = {"bias": np.array([BIAS]), "hash": np.zeros(1 << BITS), "move": np.zeros((2, 2)), "begin": np.zeros(2)}
+    for _ in range(rounds if len(y) else 0):
+        slope, bend, _ = slopes(places, chain, y, weights)
         for k, g in slope.items():
-            g = g - ridge * weights[k] / (count if k == "word" else n)
-            m, v = state[k]
-            m += 0.1 * (g - m)
-            v += 0.01 * (g * g - v)
-            weights[k] = weights[k] + 0.2 * (m / (1 - 0.9**t)) / (np.sqrt(v / (1 - 0.99**t)) + 1e-8)
+            pull = ridge * (weights[k] - (BIAS if k == "bias" else 0.0))
+            weights[k] = weights[k] + np.clip((g - pull) / (len(places) * 0.5 * bend[k] + ridge), -1.0, 1.0)
     return weights
 
 
@@ -159,13 +177,14 @@ def _look_up(words: np.ndarray, keys: np.ndarray, ranks: np.ndarray) -> np.ndarr
 
 
 def _forms(hasher: WordHasher, words: np.ndarray) -> list[np.ndarray]:
-    return [words, *(hasher.prefixes(k) for k in BEGINNINGS)]
+    """The words' hashes, those of their beginnings and endings, and their lengths."""
+    return [words, *(hasher.prefixes(k) for k in BEGINNINGS), hasher.suffixes(ENDING), np.minimum(hasher.lengths(), 15).astype(np.uint64)]
 
 
 def _ranked(forms: list[np.ndarray], model: dict) -> np.ndarray:
     """The place on the list, plus 1, of each word's first form that is on it, or 0."""
     out = np.zeros(len(forms[0]), np.int64)
-    for form in forms:
+    for form in forms[: 1 + len(BEGINNINGS)]:
         out = np.where(out > 0, out, _look_up(form, model["keys"], model["ranks"]))
     return out
 
@@ -177,10 +196,21 @@ def _document_terms(p: np.ndarray, first: np.ndarray) -> np.ndarray:
     return np.log(-np.expm1(none)) - none
 
 
-def fit(sample: list[tuple[str, int]]) -> dict:
+def _cut(chain: np.ndarray) -> np.ndarray:
+    """Chains of at most CHAIN words, numbered anew."""
+    if not len(chain):
+        return chain
+    new = np.concatenate([[True], chain[1:] != chain[:-1]])
+    heads = np.flatnonzero(new)
+    within = np.arange(len(chain)) - np.repeat(heads, np.diff([*heads, len(chain)]))
+    return np.cumsum(new | (within % CHAIN == 0)) - 1
+
+
+def fit(sample: list[tuple[str, int]], field_docs: int = FIELD_DOCS) -> dict:
     """The word list, the field's weights and the calibration of document scores.
 
-    A fifth of the sample calibrates; the rest gives the list and the field.
+    A fifth of the sample calibrates; the rest gives the list, and at most `field_docs` of it the field: all sentences
+    of these documents, the toxic ones first up to half.
     """
     hasher = WordHasher(alnum_table())
     parsed = []
@@ -194,28 +224,26 @@ def fit(sample: list[tuple[str, int]]) -> dict:
     if len(set(y[part].tolist())) < 2 or len(set(y[~part].tolist())) < 2:
         part[:] = False
     use = [p for p, held in zip(parsed, part, strict=True) if not held]
-    forms = [distinct(np.concatenate(p[0])) for p in use]
+    forms = [distinct(np.concatenate(p[0][: 1 + len(BEGINNINGS)])) for p in use]
     keys = word_list([f[f > 0] for f in forms], y[~part])
     order = np.argsort(keys)
     model = {"keys": keys[order], "ranks": order + 1}
-    words, chains, states, at = [], [], [], 0
-    for w, s, toxic in use:
-        ranked = _ranked(w, model)
-        listed = np.unique(s[ranked > 0])
-        few = np.isin(s, listed) | (s % 32 == 0)  # all sentences with a listed word, some of the others
-        few &= np.bincount(s, minlength=1)[s] <= 500 if len(s) else few
-        words.append(ranked[few])
-        chains.append(s[few] + at)
-        states.append(((ranked[few] > 0) & (toxic == 1)).astype(float))
-        at += int(s[-1]) + 1 if len(s) else 0
-    joined = [np.concatenate(x) if x else np.zeros(0) for x in (words, chains, states)]
-    model["weights"] = fit_field(joined[0].astype(np.int64), joined[1].astype(np.int64), joined[2], len(keys))
-    x = _terms_of(parsed, model)
-    tuned = part if part.any() else ~part
+    toxic, clean = [p for p in use if p[2] == 1], [p for p in use if p[2] != 1]
+    half = min(len(toxic), max(field_docs // 2, field_docs - len(clean)))
+    places, chains, states, at = [np.zeros((_TEMPLATES, 0), np.int32)], [np.zeros(0, np.int64)], [np.zeros(0)], 0
+    for own, s, label in toxic[:half] + clean[: field_docs - half]:
+        ranked, chain = _ranked(own, model), _cut(s)
+        places.append(hashed(own, s))
+        chains.append(chain + at)
+        states.append(((ranked > 0) & (label == 1)).astype(float))
+        at += int(chain[-1]) + 1 if len(chain) else 0
+    model["weights"] = fit_field(np.concatenate(places, axis=1), np.concatenate(chains), np.concatenate(states))
     if len(set(y.tolist())) < 2:
         share = min(max(float(y.mean()) if len(y) else 0.5, 1e-3), 1 - 1e-3)
         return model | {"a": 0.0, "b": float(np.log(share / (1 - share)))}
-    a, b = sigmoid_fit(np.clip(x[tuned], -12, 12), y[tuned])
+    tuned = part if part.any() else ~part
+    x = _terms_of([p for p, held in zip(parsed, tuned, strict=True) if held], model)
+    a, b = sigmoid_fit(np.clip(x, -12, 12), y[tuned])
     return model | {"a": a, "b": b}
 
 
@@ -233,9 +261,8 @@ def _terms_of(parsed: list[tuple], model: dict, step: int = 400) -> np.ndarray:
 
 
 def _marginals(forms: list[np.ndarray], chain: np.ndarray, model: dict) -> np.ndarray:
-    ranked = _ranked(forms, model)
     weights = model["weights"]
-    return forward_backward(_emissions(ranked, chain, weights), chain, weights["move"], weights["begin"])[0]
+    return forward_backward(_emissions(hashed(forms, chain), weights), chain, weights["move"], weights["begin"])[0]
 
 
 _SPANS = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64()), ("p", pa.float64())]))
@@ -267,15 +294,15 @@ def _tagger(shared, span_at: float):
     return tag
 
 
-def toxicity(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label: str = "toxic", parts: int = 3, rest: int = 1, sample: int = SAMPLE, span_at: float = SPAN_AT) -> DataFrame:
+def toxicity(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label: str = "toxic", parts: int = 3, rest: int = 1, sample: int = SAMPLE, span_at: float = SPAN_AT, field_docs: int = FIELD_DOCS) -> DataFrame:
     """One row for each row of `docs`: doc_id, score (probability of label 1) and the toxic spans, in bytes of
     the text's UTF-8, with their largest marginal.
 
-    Fitted on at most `sample` labelled documents whose crc32(id) mod `parts` is not `rest`; only the text is
-    an input.  Null, empty and wordless texts have no spans and the lowest score; equal texts score alike.
+    Fitted on at most `sample` labelled documents whose crc32(id) mod `parts` is not `rest`, the field's weights on at
+    most `field_docs` of them; only the text is an input.  Null, empty and wordless texts have no spans and the lowest score; equal texts score alike.
     With no labels of both classes every score is the share of class 1, or one half.
     """
-    model = fit(labelled_sample(docs, labels, label, parts, rest, sample, id_col, text_col))
+    model = fit(labelled_sample(docs, labels, label, parts, rest, sample, id_col, text_col), field_docs)
     shared = docs.sparkSession.sparkContext.broadcast(model)
     return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(
         _tagger(shared, span_at), "doc_id long, score double, spans array<struct<start:long,end:long,p:double>>"
