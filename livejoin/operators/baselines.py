@@ -10,7 +10,8 @@ from pyspark.sql import functions as F
 from livejoin.operators.algebra import W, join, negate, plus, project, restrict, variables
 from livejoin.operators.ineq import expand
 from livejoin.operators.reduct import base_relation
-from livejoin.operators.state import materialise
+from livejoin.operators.rep import COMPACT
+from livejoin.operators.state import materialise, materialise_all
 from livejoin.plans.model import QuerySpec
 
 
@@ -61,15 +62,15 @@ class FirstOrder:
     the relations before it new and those after it old."""
 
     def __init__(self, spark: SparkSession, spec: QuerySpec, tables: dict[str, DataFrame]) -> None:
-        self.spec, self.relations = spec, relations_of(spec, tables)
-        self.answer = project(chain(spec, self.relations), spec.out)
+        self.spec, self.relations, self.layers = spec, materialise_all(relations_of(spec, tables)), 0
+        self.answer = materialise(project(chain(spec, self.relations), spec.out))
 
     def update(self, update: dict[str, DataFrame]) -> DataFrame:
         change, current = None, dict(self.relations)
         for atom in self.spec.atoms:
             if atom.table not in update:
                 continue
-            part = base_relation(self.spec, atom.alias, update[atom.table])
+            part = materialise(base_relation(self.spec, atom.alias, update[atom.table]))
             term = project(chain(self.spec, {**current, atom.alias: part}, atom.alias), self.spec.out)
             change = term if change is None else plus(change, term)
             current[atom.alias] = plus(current[atom.alias], part)
@@ -78,6 +79,9 @@ class FirstOrder:
             return self.answer.limit(0)
         change = materialise(change)
         self.answer = plus(self.answer, change)
+        self.layers += 1
+        if self.layers >= COMPACT:
+            self.answer, self.relations, self.layers = materialise(self.answer), materialise_all(self.relations), 0
         return change
 
     def result(self) -> DataFrame:
@@ -89,14 +93,18 @@ class FirstOrder:
 
 class HigherOrder:
     """Keeps the answer and the joins of the atoms left when some are taken out, so that a delta query joins
-    an update with ready-made views only.  views: 'all' connected subsets, or 'left-deep' beginnings."""
+    an update with ready-made views only.  views: 'all' connected subsets, or 'left-deep' beginnings.
+
+    Views are written when they are made; an update's changes are written beside them and summed up on reading, and
+    the views are written whole again after every COMPACT updates, as the engine does with its relations.
+    """
 
     def __init__(self, spark: SparkSession, spec: QuerySpec, tables: dict[str, DataFrame], views: str = "all") -> None:
         self.spec, aliases = spec, [a.alias for a in spec.atoms]
         base = relations_of(spec, tables)
         order = _order(spec)
         subsets = [frozenset(order[:k]) for k in range(1, len(order) + 1)] + [frozenset([a]) for a in aliases] if views == "left-deep" else [frozenset(c) for n in range(1, len(aliases) + 1) for c in combinations(aliases, n) if self._linked(c)]
-        self.views = {s: project(chain(spec, base, min(s, key=order.index), set(s)), self._kept(s)) for s in dict.fromkeys(subsets)}
+        self.views, self.layers = materialise_all({s: project(chain(spec, base, min(s, key=order.index), set(s)), self._kept(s)) for s in dict.fromkeys(subsets)}), 0
 
     def _linked(self, aliases: tuple[str, ...]) -> bool:
         group = [{aliases[0]}, set(aliases[1:])]
@@ -126,7 +134,7 @@ class HigherOrder:
         for atom in self.spec.atoms:
             if atom.table not in update:
                 continue
-            part = base_relation(self.spec, atom.alias, update[atom.table])
+            part = materialise(base_relation(self.spec, atom.alias, update[atom.table]))
             changes = {}
             for view in self.views:
                 if atom.alias not in view:
@@ -146,8 +154,11 @@ class HigherOrder:
                     done += now + [p for p in waiting if p.vars <= inner]
                     rows = expand(rows, self.views[other], now)
                 changes[view] = project(rows, self._kept(view))
-            for view, change in changes.items():
-                self.views[view] = materialise(plus(self.views[view], change))
+            for view, change in materialise_all(changes).items():
+                self.views[view] = plus(self.views[view], change)
+        self.layers += 1
+        if self.layers >= COMPACT:
+            self.views, self.layers = materialise_all(self.views), 0
 
     def result(self) -> DataFrame:
         return self.views[frozenset(a.alias for a in self.spec.atoms)]

@@ -1,9 +1,14 @@
-"""Inequality joins without forming pairs: counted semijoins by sweeping, and listing by ranges.
+"""Inequality joins without forming pairs: counted semijoins by sweeping, and listing by ranks.
 
 Every set of inequalities between one column x of the guard side and one column z of the other side is an
 interval of x for each z.  The sweep adds a tuple's weight where its interval opens and takes it away where it
 closes; the running total at x is the weight of all tuples that qualify.  Ties follow from the order at equal
-values: closes of strict upper bounds and opens of non-strict lower bounds come before the probe.
+values: closes of strict upper bounds and opens of non-strict lower bounds come before the probe.  Values are
+compared in the type that both columns widen to.
+
+Listing turns the interval round: the same running count, of tuples instead of weights, gives each x the first
+and the last rank of its z within the key, and ranks are joined in blocks.  With inequalities on several pairs of
+columns, all but the last pair are split into dyadic ranges of ranks, within which the last is swept or listed.
 """
 
 from __future__ import annotations
@@ -14,10 +19,12 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from livejoin.operators.algebra import MAX, MIN, counts, join, measure_columns, project, variables
+from livejoin.operators.state import materialise
 from livejoin.plans.model import Ineq, Predicate, W
 
-BUCKETS = 64
-MAX_PAIRS = 2_000_000_000
+BUCKETS = 64  # ranges that a sweep without keys is cut into
+KEY_BUCKETS = 16  # ranges that each key's sweep is cut into, so that a hot key is spread
+BLOCK = 64  # ranks that are joined at once: at most two blocks for each row hold ranks that it does not meet
 
 
 @dataclass(frozen=True)
@@ -39,21 +46,29 @@ def _solved(p: Ineq, x: str, z: str) -> tuple[bool, str, bool]:
     return p.op in (">", ">="), z + (f" - {p.offset}" if p.offset else ""), strict
 
 
-def bounds_of(preds: list[Predicate], mine: set[str], theirs: set[str]) -> Bounds | None:
-    """The predicates as bounds on one pair of columns; None where they name several pairs or are opaque."""
-    if not preds or not all(isinstance(p, Ineq) for p in preds):
-        return None
-    pairs = set()
+def column_pairs(preds: list[Predicate], mine: set[str], theirs: set[str]) -> dict[tuple[str, str], list[Ineq]]:
+    """The inequalities between both sides by their pair of columns, ours first."""
+    out: dict[tuple[str, str], list[Ineq]] = {}
     for p in preds:
         a, b = p.left, p.right
-        pairs.add((a, b) if a in mine and b in theirs else (b, a))
-    if len(pairs) != 1:
-        return None
-    (x, z) = pairs.pop()
+        out.setdefault((a, b) if a in mine and b in theirs else (b, a), []).append(p)
+    return out
+
+
+def _bounds(pair: tuple[str, str], preds: list[Ineq]) -> Bounds:
+    x, z = pair
     solved = [_solved(p, x, z) for p in preds]
     return Bounds(x, z, tuple((e, s) for up, e, s in solved if not up), tuple((e, s) for up, e, s in solved if up))
 
 
+def bounds_of(preds: list[Predicate], mine: set[str], theirs: set[str]) -> Bounds | None:
+    """The predicates as bounds on one pair of columns; None where they name several pairs or are opaque."""
+    if not preds or not all(isinstance(p, Ineq) for p in preds):
+        return None
+    pairs = column_pairs(list(preds), mine, theirs)
+    return _bounds(*pairs.popitem()) if len(pairs) == 1 else None
+
+
 def _tightest(bounds: tuple[tuple[str, bool], ...], highest: bool) -> tuple[Column, Column]:
     """(value, strict) of the binding one among several bounds; nulls where there is none."""
     if not bounds:
@@ -72,119 +87,140 @@ def _finite(df: DataFrame, column: str) -> DataFrame:
     return kept.where(~F.isnan(column)) if dict(df.dtypes)[column] in ("double", "float") else kept
 
 
-def sweep_semijoin(guard: DataFrame, other: DataFrame, keys: list[str], bounds: Bounds, buckets: int = 0) -> DataFrame:
+def common_kind(df: DataFrame, x: str, other: DataFrame, exprs: list[str]) -> str:
+    """The type in which Spark compares column x of df with expressions over the other side."""
+    mine, theirs = df.select(F.col(x).alias("x")).limit(0), other.select(*[F.expr(e).alias(f"e{k}") for k, e in enumerate(exprs)]).limit(0)
+    kinds = [k for _, k in mine.dtypes + theirs.dtypes]
+    nulls = [F.lit(None).cast(k) for k in dict.fromkeys(kinds)]
+    return nulls and mine.select(F.coalesce(*nulls).alias("c")).dtypes[0][1]
+
+
+def as_number(value: Column, kind: str) -> Column:
+    """A value as a double, in the same order: for choosing ranges, never for comparing."""
+    if kind == "date":
+        return F.unix_date(value).cast("double")
+    if kind == "string":
+        return F.conv(F.rpad(F.hex(F.substring(F.encode(value, "UTF-8"), 1, 6)), 12, "0"), 16, 10).cast("double")
+    return F.unix_micros(value.cast("timestamp")).cast("double") if kind.startswith("timestamp") else value.cast("double")
+
+
+def _place(low: int, high: int) -> str:
+    """SQL for how many of the sorted cuts low .. high - 1 are at or below a number, plus low, by halving."""
+    if low == high:
+        return str(low)
+    middle = (low + high) // 2
+    return f"IF(__number < get(__cuts, {middle}), {_place(low, middle)}, {_place(middle + 1, high)})"
+
+
+def with_range(points: DataFrame, column: str, buckets: int) -> DataFrame:
+    """Rows with `__bucket`, the number of the value range they fall in.  The cuts are one row of at most `buckets`
+    values, found in the same plan and joined to all rows; null values are in range 0."""
+    kind = dict(points.dtypes)[column]
+    shares = ", ".join(f"{k / buckets}D" for k in range(1, buckets))
+    cuts = points.select(as_number(F.col(column), kind).alias("__number")).agg(F.expr(f"percentile_approx(__number, array({shares}), 1000)").alias("__cuts"))
+    placed = points.crossJoin(F.broadcast(cuts)).withColumn("__number", as_number(F.col(column), kind))
+    bucket = F.expr(f"IF(__number IS NULL OR __cuts IS NULL, 0, {_place(0, buckets - 1)})")
+    return placed.withColumn("__bucket", bucket).drop("__cuts", "__number")
+
+
+def running_totals(points: DataFrame, keys: list[str], own: list[str], ordering: list[Column], buckets: int | None = None) -> DataFrame:
+    """`points` with the columns `own` summed up to each row within its key, in the order of `__at` and then `ordering`.
+
+    The rows are cut into ranges of `__at` whose totals are carried over, so neither a hot key nor the lack of one
+    gathers all rows in a task; 1 range means none.  The points are written first: they are read three times.
+    """
+    points = materialise(points)
+    order = [F.col("__at").asc_nulls_first(), *ordering]
+    buckets = (KEY_BUCKETS if keys else BUCKETS) if buckets is None else buckets
+    if buckets <= 1:
+        running = Window.partitionBy(*keys).orderBy(*order).rowsBetween(Window.unboundedPreceding, 0)
+        return points.withColumns({c: F.sum(c).over(running) for c in own})
+    points = with_range(points, "__at", buckets)
+    each = points.groupBy(*keys, "__bucket").agg(*[F.sum(c).alias(f"{c}__all") for c in own])
+    before = Window.partitionBy(*keys).orderBy("__bucket").rowsBetween(Window.unboundedPreceding, -1)
+    each = each.select(*keys, "__bucket", *[F.coalesce(F.sum(f"{c}__all").over(before), F.lit(0)).alias(f"{c}__before") for c in own])
+    within = Window.partitionBy(*keys, "__bucket").orderBy(*order).rowsBetween(Window.unboundedPreceding, 0)
+    summed = points.withColumns({c: F.sum(c).over(within) for c in own})
+    joined = summed.join(each if keys else F.broadcast(each), [*keys, "__bucket"])
+    return joined.withColumns({c: F.col(c) + F.col(f"{c}__before") for c in own}).drop("__bucket", *[f"{c}__before" for c in own])
+
+
+def sweep_semijoin(guard: DataFrame, other: DataFrame, keys: list[str], bounds: Bounds, buckets: int | None = None) -> DataFrame:
     """Each guard tuple with its weight times the summed weight of the other side's tuples within its bounds.
 
     `other` has the keys, z, `__w` and measures that are sums.  Only the distinct (keys, x) of the guard and
-    two events per tuple of the other side are sorted, never pairs.  With `buckets`, or without keys, the
-    sweep is cut into ranges of x whose totals are carried over, so neither a hot key nor the lack of one
-    gathers all rows in a task.
+    two events per tuple of the other side are sorted, never pairs.
     """
     measures = measure_columns(other)
     if any(c.startswith((MIN, MAX)) for c in measures):
         raise ValueError("minima and maxima are not carried over inequality edges")
     own = [W, *measures]
-    probe = _finite(guard, bounds.x).select(*keys, F.col(bounds.x).alias("__at")).distinct()
-    kind = dict(guard.dtypes)[bounds.x]
+    guard, other = _finite(guard, bounds.x), _finite(other, bounds.z)
+    kind = common_kind(guard, bounds.x, other, [e for e, _ in bounds.lows + bounds.highs])
+    guard = guard.withColumn("__at", F.col(bounds.x).cast(kind))
+    probe = guard.select(*keys, "__at").distinct()
     low, low_strict = _tightest(bounds.lows, True)
     high, high_strict = _tightest(bounds.highs, False)
-    events = _finite(other, bounds.z).select(*keys, low.cast(kind).alias("__low"), low_strict.alias("__ls"), high.cast(kind).alias("__high"), high_strict.alias("__hs"), *own)
+    events = other.select(*keys, low.cast(kind).alias("__low"), low_strict.alias("__ls"), high.cast(kind).alias("__high"), high_strict.alias("__hs"), *own)
     valid = F.col("__low").isNull() | F.col("__high").isNull() | (F.col("__low") < F.col("__high")) | ((F.col("__low") == F.col("__high")) & ~F.col("__ls") & ~F.col("__hs"))
     events = events.where(valid)
     # order at equal values: 0 opens that include the value and closes that exclude it, 1 probes, 2 the others
-    opened = events.select(*keys, F.col("__low").alias("__at"), F.when(F.col("__low").isNull() | ~F.col("__ls"), 0).otherwise(2).alias("__turn"), *own)
-    closing = events.where(F.col("__high").isNotNull())
-    closed = closing.select(*keys, F.col("__high").alias("__at"), F.when(F.col("__hs"), 0).otherwise(2).alias("__turn"), *[(-F.col(c)).alias(c) for c in own])
-    merged = opened.unionByName(closed).groupBy(*keys, "__at", "__turn").agg(*[F.sum(c).alias(c) for c in own])
+    opened = F.struct(F.col("__low").cast(kind).alias("__at"), F.when(F.col("__low").isNull() | ~F.col("__ls"), 0).otherwise(2).alias("__turn"), F.lit(1).alias("__sign"))
+    closed = F.struct(F.col("__high").cast(kind).alias("__at"), F.when(F.col("__hs"), 0).otherwise(2).alias("__turn"), F.lit(-1).alias("__sign"))
+    both = F.array(opened, closed) if bounds.highs else F.array(opened)
+    turns = events.withColumn("__event", F.explode(both)).select(*keys, "__event.__at", "__event.__turn", *[(F.col(c) * F.col("__event.__sign")).alias(c) for c in own])
+    merged = turns.groupBy(*keys, "__at", "__turn").agg(*[F.sum(c).alias(c) for c in own])
     zeros = [F.lit(0).cast(dict(merged.dtypes)[c]).alias(c) for c in own]
     points = merged.unionByName(probe.select(*keys, "__at", F.lit(1).alias("__turn"), *zeros))
-    ordering = [F.col("__at").asc_nulls_first(), F.col("__turn")]
-    if keys and not buckets:
-        running = Window.partitionBy(*keys).orderBy(*ordering).rowsBetween(Window.unboundedPreceding, 0)
-        totals = points.withColumns({c: F.sum(c).over(running) for c in own})
-    else:
-        totals = _bucketed_totals(points, keys, own, ordering, probe, buckets or BUCKETS)
-    found = totals.where((F.col("__turn") == 1) & counts(measures)).select(*keys, F.col("__at").alias(bounds.x), *own)
-    return join(guard, found)
+    totals = running_totals(points, keys, own, [F.col("__turn")], buckets)
+    found = totals.where((F.col("__turn") == 1) & counts(measures)).select(*keys, "__at", *own)
+    return join(guard, found).drop("__at")
 
 
-def as_number(value: Column, kind: str) -> Column:
-    """A value as a double, in the same order: for choosing ranges, never for comparing."""
-    if kind == "date":
-        return F.unix_date(value).cast("double")
-    return F.unix_micros(value.cast("timestamp")).cast("double") if kind.startswith("timestamp") else value.cast("double")
+def dyadic(left: DataFrame, right: DataFrame, keys: list[str], p: Ineq, depth: int, buckets: int | None = None) -> tuple[DataFrame, DataFrame, list[str]]:
+    """Both sides dealt into dyadic ranges of the ranks of one inequality's values within each key: a left and a
+    right tuple share one cell if they satisfy it and none otherwise.  M tuples become at most M log M.
 
+    The ranks of two values differ first at some bit; the common part above it and that bit name the cell.
+    Gives both sides and the names of the two columns that they share from now on.
+    """
+    mine, theirs = set(variables(left)), set(variables(right))
+    one = bounds_of([p], mine, theirs)
+    upper = bool(one.highs)
+    expr, strict = (one.highs or one.lows)[0]
+    left, right = _finite(left, one.x), _finite(right, one.z)
+    kind = common_kind(left, one.x, right, [expr])
+    left, right = left.withColumn("__at", F.col(one.x).cast(kind)), right.withColumn("__at", F.expr(expr).cast(kind))
+    side = F.lit(0 if strict == upper else 2)
+    values = left.select(*keys, "__at", F.lit(1).alias("__side")).unionByName(right.select(*keys, "__at", side.alias("__side"))).distinct()
+    ranked = materialise(running_totals(values.withColumn("__rank", F.lit(1).cast("long")), keys, ["__rank"], [F.col("__side")], buckets))
+    most = F.broadcast(ranked.agg(F.coalesce(F.max("__rank"), F.lit(1)).alias("__most")))
+    level, part = f"__level{depth}", f"__part{depth}"
 
-def split_points(values: DataFrame, column: str, buckets: int) -> list:
-    """At most `buckets` - 1 values that cut the column into ranges of like size: a bounded list."""
-    numeric = values.select(as_number(F.col(column), dict(values.dtypes)[column]).alias("v")).where("v IS NOT NULL")
-    return sorted(set(numeric.approxQuantile("v", [k / buckets for k in range(1, buckets)], 0.5 / buckets)))
+    def dealt(rows: DataFrame, which: Column, bit: int) -> DataFrame:
+        own = rows.join(ranked.where(which).select(*keys, "__at", "__rank"), [*keys, "__at"]).drop("__at").crossJoin(most)
+        bits = F.sequence(F.lit(0), F.length(F.bin("__most")) - 1)
+        spread = own.select("*", F.explode(bits).alias(level)).where(F.expr(f"(shiftright(__rank, {level}) & 1) = {bit}"))
+        return spread.withColumn(part, F.expr(f"shiftright(__rank, {level} + 1)")).drop("__rank", "__most")
 
+    low, high = (0, 1) if upper else (1, 0)
+    return dealt(left, F.col("__side") == 1, low), dealt(right, F.col("__side") != 1, high), [level, part]
 
-def bucket_of(value: Column, cuts: list, kind: str) -> Column:
-    """The number of cuts at or below the value; null values are in range 0."""
-    number = as_number(value, kind)
-    points = F.array(*[F.lit(float(c)) for c in cuts]) if cuts else F.array().cast("array<double>")
-    return F.coalesce(F.size(F.filter(points, lambda c: c <= number)), F.lit(0))
 
+def _ordered(preds: list[Ineq], mine: set[str], theirs: set[str]) -> tuple[list[Ineq], list[Ineq]]:
+    """(inequalities to split by, those of the pair of columns that is left for the end, the one with most)."""
+    pairs = sorted(column_pairs(preds, mine, theirs).values(), key=len)
+    return [p for group in pairs[:-1] for p in group], pairs[-1]
 
-def _bucketed_totals(points: DataFrame, keys: list[str], own: list[str], ordering: list, probe: DataFrame, buckets: int) -> DataFrame:
-    cuts = split_points(probe, "__at", buckets)
-    points = points.withColumn("__bucket", F.when(F.col("__at").isNull(), 0).otherwise(bucket_of(F.col("__at"), cuts, dict(probe.dtypes)["__at"])))
-    each = points.groupBy(*keys, "__bucket").agg(*[F.sum(c).alias(f"{c}__all") for c in own])
-    before = Window.partitionBy(*keys).orderBy("__bucket").rowsBetween(Window.unboundedPreceding, -1)
-    each = each.select(*keys, "__bucket", *[F.coalesce(F.sum(f"{c}__all").over(before), F.lit(0)).alias(f"{c}__before") for c in own])
-    within = Window.partitionBy(*keys, "__bucket").orderBy(*ordering).rowsBetween(Window.unboundedPreceding, 0)
-    summed = points.withColumns({c: F.sum(c).over(within) for c in own})
-    joined = summed.join(each if keys else F.broadcast(each), [*keys, "__bucket"])
-    return joined.withColumns({c: F.col(c) + F.col(f"{c}__before") for c in own}).drop(*[f"{c}__before" for c in own])
 
+def counted_semijoin(guard: DataFrame, other: DataFrame, preds: list[Predicate], buckets: int | None = None) -> DataFrame:
+    """The guard's tuples, each with its weight times the weight of the other side's tuples that fit it.
 
-def dominance_semijoin(guard: DataFrame, other: DataFrame, keys: list[str], preds: list[Ineq]) -> DataFrame:
-    """Several inequalities on different columns: the first is cut into dyadic ranges of its sorted values, the
-    second is swept within each range, so M tuples give M log M rows and no pairs; further ones are not covered.
+    Any number of inequalities is swept, on any number of pairs of columns; conditions that are opaque are joined.
     """
     mine, theirs = set(variables(guard)), set(variables(other))
-    first, rest = preds[0], preds[1:]
-    second = bounds_of(list(rest), mine, theirs)
-    one = bounds_of([first], mine, theirs)
-    if one is None or second is None:
-        raise ValueError("more than two pairs of columns on one edge")
-    upper = bool(one.highs)
-    expr, strict = (one.highs or one.lows)[0]
-    kind = dict(guard.dtypes)[one.x]
-    values = _finite(guard, one.x).select(*keys, F.col(one.x).alias("v"), F.lit(1).alias("__side")).unionByName(
-        _finite(other, one.z).select(*keys, F.expr(expr).cast(kind).alias("v"), F.lit(0 if strict == upper else 2).alias("__side"))
-    ).distinct()
-    cuts = split_points(values, "v", 1 << 6)
-    ranked = values.withColumn("__bucket", bucket_of(F.col("v"), cuts, kind))
-    sizes = ranked.groupBy("__bucket").count().orderBy("__bucket").collect()  # at most 64 rows
-    offset, starts = 0, []
-    for r in sizes:
-        starts.append((r["__bucket"], offset))
-        offset += r["count"]
-    local = Window.partitionBy("__bucket").orderBy("v", "__side", *keys)
-    base = guard.sparkSession.createDataFrame(starts or [(0, 0)], "__bucket int, __start long")
-    ranked = ranked.withColumn("__local", F.row_number().over(local)).join(F.broadcast(base), "__bucket").select(*keys, "v", "__side", (F.col("__start") + F.col("__local") - 1).alias("__rank"))
-    levels = max(1, (max(offset, 2) - 1).bit_length())
-    g_rank = ranked.where("__side = 1").select(*keys, F.col("v").alias("__v1"), F.col("__rank").alias("__gr"))
-    m_rank = ranked.where("__side <> 1").select(*keys, F.col("v").alias("__v2"), F.col("__rank").alias("__mr"))
-    left = _finite(guard, one.x).withColumn("__v1", F.col(one.x)).join(g_rank, [*keys, "__v1"]).drop("__v1")
-    right = _finite(other, one.z).withColumn("__v2", F.expr(expr).cast(kind)).join(m_rank, [*keys, "__v2"]).drop("__v2")
-    # the two ranks differ first at some bit; the common part above it and that bit name one dyadic range
-    bits = F.sequence(F.lit(0), F.lit(levels - 1))
-    g_bit, m_bit = (0, 1) if upper else (1, 0)
-    spread_left = left.select("*", F.explode(bits).alias("__level")).where(F.expr(f"(shiftright(__gr, __level) & 1) = {g_bit}")).withColumn("__part", F.expr("shiftright(__gr, __level + 1)")).drop("__gr")
-    spread_right = right.select("*", F.explode(bits).alias("__level")).where(F.expr(f"(shiftright(__mr, __level) & 1) = {m_bit}")).withColumn("__part", F.expr("shiftright(__mr, __level + 1)")).drop("__mr")
-    swept = sweep_semijoin(spread_left, spread_right, [*keys, "__level", "__part"], second)
-    return project(swept, variables(guard))
-
-
-def counted_semijoin(guard: DataFrame, other: DataFrame, preds: list[Predicate], buckets: int = 0) -> DataFrame:
-    """The guard's tuples, each with its weight times the weight of the other side's tuples that fit it."""
-    mine, theirs = set(variables(guard)), set(variables(other))
+    names = variables(guard)
     keys = [v for v in variables(other) if v in mine]
-    preds = list(preds)
     inside = [p for p in preds if p.vars <= theirs]
     for p in inside:
         other = other.where(p.column())
@@ -193,61 +229,110 @@ def counted_semijoin(guard: DataFrame, other: DataFrame, preds: list[Predicate],
         return join(guard, project(other, keys))
     needed = [*keys, *dict.fromkeys(v for p in crossing for v in sorted(p.vars) if v not in mine)]
     other = project(other, needed)
-    if bounds := bounds_of(crossing, mine, theirs):
-        return sweep_semijoin(guard, other, keys, bounds, buckets)
-    if all(isinstance(p, Ineq) for p in crossing):
-        groups: dict[frozenset[str], list[Ineq]] = {}
-        for p in crossing:
-            groups.setdefault(p.vars, []).append(p)
-        if len(groups) == 2 and min(map(len, groups.values())) == 1:
-            one, two = sorted(groups.values(), key=len)
-            return dominance_semijoin(guard, other, keys, [one[0], *two])
+    if not all(isinstance(p, Ineq) for p in crossing):
+        return project(theta_join(guard, other, crossing), names)
+    first, last = _ordered(crossing, mine, theirs)
+    for depth, p in enumerate(first):
+        guard, other, cell = dyadic(guard, other, keys, p, depth, buckets)
+        keys = [*keys, *cell]
+    swept = sweep_semijoin(guard, other, keys, bounds_of(last, mine, theirs), buckets)
+    return project(swept, names) if first else swept
+
+
+def reachable(guard: DataFrame, change: DataFrame, preds: list[Predicate]) -> DataFrame:
+    """The guard's tuples that some tuple of a change may fit, by the outermost of its bounds: one row, joined to all."""
+    mine, theirs = set(variables(guard)), set(variables(change))
+    crossing = [p for p in preds if isinstance(p, Ineq) and not p.vars <= theirs and not p.vars <= mine]
+    if not crossing:
+        return guard
+    edges, tests = [], []
+    for k, p in enumerate(crossing):
+        one = bounds_of([p], mine, theirs)
+        expr = F.expr((one.lows or one.highs)[0][0])
+        edges.append((F.min if one.lows else F.max)(expr).alias(f"__edge{k}"))
+        tests.append(F.col(one.x) >= F.col(f"__edge{k}") if one.lows else F.col(one.x) <= F.col(f"__edge{k}"))
+    kept = guard.crossJoin(F.broadcast(change.agg(*edges)))
+    for test in tests:
+        kept = kept.where(test)
+    return kept.select(*guard.columns)
+
+
+def theta_join(left: DataFrame, right: DataFrame, preds: list[Predicate]) -> DataFrame:
+    """A join on opaque conditions: keyed with a residual where variables are shared; otherwise every pair is
+    tested, in blocks of rows, as no index can say which fit."""
     condition = None
-    for p in crossing:
+    for p in preds:
         condition = p.column() if condition is None else condition & p.column()
-    return project(guarded_theta(guard, other, condition), variables(guard))
-
-
-def guarded_theta(left: DataFrame, right: DataFrame, condition: Column, max_pairs: int = MAX_PAIRS) -> DataFrame:
-    """A join on an opaque condition: keyed with a residual where variables are shared; otherwise by all pairs,
-    which is refused beyond `max_pairs` instead of being started."""
-    if not set(variables(left)) & set(variables(right)):
-        n, m = left.count(), right.count()
-        if n * m > max_pairs:
-            raise ValueError(f"{n} x {m} pairs exceed {max_pairs}; an opaque condition has no index")
     return join(left, right, condition)
 
 
-def expand(left: DataFrame, child: DataFrame, preds: list[Predicate], buckets: int = BUCKETS) -> DataFrame:
+def expand(left: DataFrame, child: DataFrame, preds: list[Predicate], block: int = BLOCK, source: DataFrame | None = None) -> DataFrame:
     """The pairs of a left row and a child tuple that agree on shared variables and fit the predicates.
 
-    With shared variables it is a keyed join with a residual.  Without, both sides are cut into the same value
-    ranges: a left row meets the ranges that its bounds touch, so a range wholly within the bounds is joined by
-    its number and only border ranges lose rows to the residual test.
+    Inequalities are listed by ranks: besides the pairs that fit, at most two blocks of tuples are looked at for
+    each left row.  Opaque conditions are tested on the way.  `source` is a smaller relation with the left rows'
+    keys and compared values, such as the node that they were listed from.
     """
     mine, theirs = set(variables(left)), set(variables(child))
-    condition = None
     for p in preds:
-        condition = p.column() if condition is None else condition & p.column()
-    if condition is None or mine & theirs:
-        return join(left, child, condition)
-    bounds = bounds_of([p for p in preds if not p.vars <= theirs], mine, theirs)
-    if bounds is None:
-        first = next((p for p in preds if isinstance(p, Ineq) and not p.vars <= theirs), None)
-        bounds = bounds_of([first], mine, theirs) if first else None
-    if bounds is None:
-        return guarded_theta(left, child, condition)
-    own, needed = _finite(left, bounds.x), _finite(child, bounds.z)
-    cuts, kind = split_points(needed, bounds.z, buckets), dict(needed.dtypes)[bounds.z]
-    # bounds on x in terms of z, turned round into the range of z that each x can meet
-    lo = F.lit(0)
-    hi = F.lit(len(cuts))
-    for p in preds:
-        if isinstance(p, Ineq) and p.vars == {bounds.x, bounds.z}:
-            up, expr, _ = _solved(p, bounds.z, bounds.x)
-            edge = bucket_of(F.expr(expr).cast(kind), cuts, kind)
-            lo, hi = (lo, F.least(hi, edge)) if up else (F.greatest(lo, edge), hi)
-    spread = own.withColumns({"__lo": lo, "__hi": hi}).where("__lo <= __hi").select(*left.columns, F.explode(F.sequence("__lo", "__hi")).alias("__bucket"))
-    dealt = needed.withColumn("__bucket", bucket_of(F.col(bounds.z), cuts, kind))
-    joined = join(spread, dealt, condition)
-    return joined.drop("__bucket")
+        if p.vars <= theirs:
+            child = child.where(p.column())
+        elif p.vars <= mine:
+            left = left.where(p.column())
+    crossing = [p for p in preds if not p.vars <= theirs and not p.vars <= mine]
+    if not crossing:
+        return join(left, child)
+    ordered = [p for p in crossing if isinstance(p, Ineq)]
+    if not ordered:
+        return theta_join(left, child, crossing)
+    keys = [v for v in variables(child) if v in mine]
+    order = [*variables(left), *[v for v in variables(child) if v not in mine], W, *measure_columns(left), *measure_columns(child)]
+    first, last = _ordered(ordered, mine, theirs)
+    for depth, p in enumerate(first):
+        left, child, cell = dyadic(left, child, keys, p, depth)
+        keys, source = [*keys, *cell], None
+    rows = _ranked_join(left, child, keys, bounds_of(last, mine, theirs), block, source)
+    for p in crossing:
+        if not isinstance(p, Ineq):
+            rows = rows.where(p.column())
+    return rows.select(*order)
+
+
+def _ranked_join(left: DataFrame, child: DataFrame, keys: list[str], bounds: Bounds, block: int, source: DataFrame | None = None) -> DataFrame:
+    """A child's tuples are numbered by z within their key; a left row learns the first and the last number that
+    it meets and takes the blocks between."""
+    left, child = _finite(left, bounds.x), _finite(child, bounds.z)
+    # the bounds on x in terms of z, turned round
+    lows, highs = [(_turned(e, bounds), s) for e, s in bounds.highs], [(_turned(e, bounds), s) for e, s in bounds.lows]
+    kind = common_kind(child, bounds.z, left, [e for e, _ in [*lows, *highs]])
+    names = child.columns
+    low, low_strict = _tightest(tuple(lows), True)
+    high, high_strict = _tightest(tuple(highs), False)
+    probes = (left if source is None else _finite(source, bounds.x)).select(*keys, bounds.x).distinct()
+    point = lambda at, turn, end: F.struct(at.cast(kind).alias("__at"), turn.alias("__turn"), F.lit(end).alias("__end"))
+    points = ([point(low, F.when(low_strict, 2).otherwise(0), 0)] if lows else []) + ([point(high, F.when(high_strict, 0).otherwise(2), 1)] if highs else [])
+    points = probes.withColumn("__point", F.explode(F.array(*points))).select(*keys, F.col(bounds.x).alias("__x"), "__point.*", F.lit(0).cast("long").alias("__rank"))
+    rows = child.select(*keys, F.col(bounds.z).cast(kind).alias("__at"), F.lit(1).alias("__turn"), F.struct(*[c for c in names if c not in keys]).alias("__row"), F.lit(1).cast("long").alias("__rank"))
+    rows = rows.unionByName(points, allowMissingColumns=True)
+    ranked = running_totals(rows, keys, ["__rank"], [F.col("__turn"), F.col("__row")])
+    numbered = ranked.where("__turn = 1 AND __row IS NOT NULL").select(*keys, "__row", (F.col("__rank") - 1).alias("__number"))
+    numbered = numbered.select(*[F.col(c) if c in keys else F.col(f"__row.{c}").alias(c) for c in names], "__number", F.floor(F.col("__number") / block).alias("__block"))
+    ends = ranked.where("__row IS NULL").groupBy(*keys, "__x").agg(F.max(F.when(F.col("__end") == 0, F.col("__rank"))).alias("__from"), F.max(F.when(F.col("__end") == 1, F.col("__rank"))).alias("__to"))
+    if not lows:
+        ends = ends.withColumn("__from", F.lit(0).cast("long"))
+    if not highs:
+        size = child.groupBy(*keys).agg(F.count(F.lit(1)).alias("__all")) if keys else child.agg(F.count(F.lit(1)).alias("__all"))
+        ends = (ends.join(size, keys) if keys else ends.crossJoin(F.broadcast(size))).drop("__to").withColumnRenamed("__all", "__to")
+    ends = ends.where("__from < __to").withColumnRenamed("__x", bounds.x)
+    met = left.join(ends, [*keys, bounds.x])
+    spread = met.withColumn("__block", F.explode(F.sequence(F.floor(F.col("__from") / block), F.floor((F.col("__to") - 1) / block))))
+    return join(spread, numbered, F.expr("__number >= __from AND __number < __to")).drop("__block", "__number", "__from", "__to")
+
+
+def _turned(expr: str, bounds: Bounds) -> str:
+    """x against `z + offset` as z against `x - offset`."""
+    rest = expr[len(bounds.z) :]
+    return bounds.x + (rest.replace(" + ", " - ", 1) if rest.startswith(" + ") else rest.replace(" - ", " + ", 1))
+
+
+__all__ = ["Bounds", "bounds_of", "common_kind", "counted_semijoin", "dyadic", "expand", "reachable", "running_totals", "sweep_semijoin", "theta_join"]

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from livejoin.operators.algebra import W, join, measure_columns, negate, plus, project, variables
-from livejoin.operators.ineq import expand
+from livejoin.operators.ineq import counted_semijoin, expand
 from livejoin.plans.plantree import Node
 
 
@@ -17,14 +17,17 @@ def support(r: DataFrame) -> DataFrame:
     return r.select(*variables(r), F.lit(1).cast("long").alias(W))
 
 
-def descend(rows: DataFrame, node: Node, relations: dict[int, DataFrame], preds=()) -> DataFrame:
-    """Rows extended by everything below a region node that fits them; weights are those of the frontier."""
+def descend(rows: DataFrame, node: Node, relations: dict[int, DataFrame], preds=(), above: DataFrame | None = None) -> DataFrame:
+    """Rows extended by everything below a region node that fits them; weights are those of the frontier.
+
+    `above` is the relation of the node's parent, where the rows were listed from it.
+    """
     own = relations[node.id]
     if node.frontier:
-        return expand(rows, own, list(preds))
-    rows = expand(rows, support(own), list(preds))
+        return expand(rows, own, list(preds), source=above)
+    rows = expand(rows, support(own), list(preds), source=above)
     for child, edge in _by_size(node):
-        rows = descend(rows, child, relations, edge)
+        rows = descend(rows, child, relations, edge, own)
     return rows
 
 
@@ -43,7 +46,7 @@ def result(root: Node, relations: dict[int, DataFrame], start: DataFrame | None
         return own
     rows = support(own)
     for child, edge in _by_size(root):
-        rows = descend(rows, child, relations, edge)
+        rows = descend(rows, child, relations, edge, own)
     return rows
 
 
@@ -62,20 +65,45 @@ def count(root: Node, relations: dict[int, DataFrame]) -> DataFrame:
     return relations[root.id].agg(F.coalesce(F.sum(W), F.lit(0)).cast("long").alias("total"))
 
 
+def _joined_up(root: Node, top: Node, relations: dict[int, DataFrame]) -> DataFrame:
+    """The tuples of a region node that some answer has: those that find partners on the path up to the root."""
+    path, n = [], root
+    while n.id != top.id:
+        child, edge = next((c, e) for c, e in zip(n.children, n.edges, strict=True) if any(m.id == top.id for m in c.walk()))
+        path.append((child, edge))
+        n = child
+    rows = support(relations[root.id])
+    for child, edge in path:
+        rows = support(counted_semijoin(support(relations[child.id]), rows, list(edge)))
+    return rows
+
+
 def contains(root: Node, relations: dict[int, DataFrame], tuples: DataFrame) -> DataFrame:
     """The given tuples with `found` and their `weight` in the answer (0 where they are not in it).
 
-    The tuples may name the variables of any part of the region that is connected and has the root; `weight`
-    is null where the part leaves out the frontier.
+    The tuples may name the variables of any connected part of the region.  `weight` is null where the part leaves
+    out some of the frontier: `found` then says whether some answer agrees with the tuple.
     """
     names, nodes = set(tuples.columns), [n for n in root.walk() if n.region]
-    covered = [n for n in nodes if n.label <= names]
-    if root not in covered or {v for n in covered for v in n.label} != names:
+    inside = [n for n in nodes if n.label <= names]
+    parent = {c.id: n for n in nodes for c in n.children}
+    covered, top = [], None
+    for candidate in reversed(inside):  # from the root downwards: the part below one node that has all the names
+        below = {candidate.id}
+        for n in reversed(inside):
+            if n.id in parent and parent[n.id].id in below:
+                below.add(n.id)
+        part = [n for n in inside if n.id in below]
+        if {v for n in part for v in n.label} == names:
+            covered, top = part, candidate
+            break
+    if top is None:
         raise ValueError("the tuples' variables are not those of a connected part of the region")
     out = tuples.withColumns({"found": F.lit(True), "weight": F.lit(1).cast("long")})
     whole = all(n in covered for n in nodes)
+    sources = {n.id: relations[n.id] if n is not top or top.id == root.id else _joined_up(root, top, relations) for n in covered}
     for k, n in enumerate(covered):
-        own = relations[n.id].select(*variables(relations[n.id]), F.col(W).alias(f"__w{k}"))
+        own = sources[n.id].select(*variables(sources[n.id]), F.col(W).alias(f"__w{k}"))
         on = sorted(n.label)
         out = out.join(own, on, "left") if on else out.join(own, F.lit(True), "left")
         seen = F.col(f"__w{k}").isNotNull()

@@ -2,13 +2,17 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterable
+from dataclasses import dataclass
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from livejoin.operators.algebra import MAX, MIN, W, measure_columns, plus, restrict, variables
+from livejoin.operators.ineq import reachable
 from livejoin.operators.reduct import base_relation, node_relation
 from livejoin.plans.hypergraph import Plan
-from livejoin.plans.plantree import Node
+from livejoin.plans.plantree import Node, levels
 
 
 class NegativeWeight(ValueError):
@@ -38,9 +42,10 @@ def apply_base(relation: DataFrame, change: DataFrame, on_negative: str = "error
     return plus(relation, change.join(bad, names, "left_anti")), change.join(bad, names, "left_semi")
 
 
-def node_change(node: Node, changes: dict[int, DataFrame | None], old: dict[int, DataFrame], new: dict[int, DataFrame], buckets: int = 0) -> DataFrame | None:
+def node_change(node: Node, changes: dict[int, DataFrame | None], old: dict[int, DataFrame], new: dict[int, DataFrame], buckets: int | None = None) -> DataFrame | None:
     """A node's change: the guard's change against the other child as it was, and the other's change against
-    the guard as it now is, of which only tuples with a touched key are read."""
+    the guard as it now is, of which only tuples with a touched key are read, or without keys those within the
+    outermost bounds of the change."""
     guard = node.children[0]
     first = changes.get(guard.id)
     if len(node.children) == 1:
@@ -52,20 +57,56 @@ def node_change(node: Node, changes: dict[int, DataFrame | None], old: dict[int,
         terms.append(node_relation(node, [first, old[other.id]], buckets))
     if second is not None:
         keys = sorted(guard.label & other.label)
-        touched = restrict(new[guard.id], second.select(*keys).distinct()) if keys else new[guard.id]
+        touched = restrict(new[guard.id], second.select(*keys).distinct()) if keys else reachable(new[guard.id], second, list(node.edges[1]))
         terms.append(node_relation(node, [touched, second], buckets))
     if not terms:
         return None
     return terms[0] if len(terms) == 1 else plus(terms[0], terms[1])
 
 
-def climb(plan: Plan, old: dict[int, DataFrame], leaves: dict[str, DataFrame], buckets: int = 0, keep=lambda df: df) -> tuple[dict[int, DataFrame], dict[int, DataFrame | None]]:
-    """(new relations, changes) of all nodes.  `keep` cuts a node's change off from its lineage."""
-    new, changes = {}, {}
-    for n in plan.root.walk():
-        change = leaves.get(n.atom) if n.atom else node_change(n, changes, old, new, buckets)
-        changes[n.id] = keep(change) if change is not None else None
-        new[n.id] = old[n.id] if change is None else plus(old[n.id], changes[n.id])
+@dataclass(frozen=True)
+class Trigger:
+    """What an update of some base tables touches: the nodes to work out, level by level from the leaves up."""
+
+    tables: frozenset[str]
+    steps: tuple[tuple[Node, ...], ...]
+
+
+class Triggers:
+    """The update plan of a query: for each base table the path of nodes that its changes climb.
+
+    Worked out once for each table; an update of several tables takes their paths together, each node once.
+    """
+
+    def __init__(self, plan: Plan) -> None:
+        self.plan = plan
+        self.on_update = {t: self._path(frozenset([t])) for t in sorted(plan.spec.tables)}
+        self._joint: dict[frozenset[str], Trigger] = {v.tables: v for v in self.on_update.values()}
+
+    def _path(self, tables: frozenset[str]) -> Trigger:
+        atoms = {a.alias for a in self.plan.spec.atoms if a.table in tables}
+        steps = [tuple(n for n in level if any(m.atom in atoms for m in n.walk() if m.atom)) for level in levels(self.plan.root)]
+        return Trigger(tables, tuple(s for s in steps if s))
+
+    def of(self, tables: Iterable[str]) -> Trigger:
+        key = frozenset(tables) & self.plan.spec.tables
+        if key not in self._joint:
+            self._joint[key] = self._path(key)
+        return self._joint[key]
+
+    def explain(self) -> str:
+        name = lambda n: n.atom or "{" + ",".join(sorted(n.label)) + "}"
+        return "\n".join(f"on {t}: " + " -> ".join(" | ".join(map(name, s)) for s in trigger.steps) for t, trigger in self.on_update.items())
+
+
+def climb(trigger: Trigger, old: dict[int, DataFrame], leaves: dict[str, DataFrame], buckets: int | None = None, keep=lambda rows: rows) -> tuple[dict[int, DataFrame], dict[int, DataFrame | None]]:
+    """(new relations, changes) after the trigger's steps; other nodes are as they were.  `keep` cuts the changes of a
+    step off from their lineage."""
+    new, changes = dict(old), {}
+    for step in trigger.steps:
+        found = keep({n.id: leaves.get(n.atom) if n.atom else node_change(n, changes, old, new, buckets) for n in step})
+        changes |= found
+        new |= {k: plus(old[k], v) for k, v in found.items() if v is not None}
     return new, changes
 
 

@@ -8,7 +8,7 @@ from livejoin.operators.algebra import canonical, project, with_measures
 from livejoin.operators.ineq import counted_semijoin
 from livejoin.plans.hypergraph import Plan
 from livejoin.plans.model import QuerySpec
-from livejoin.plans.plantree import Node
+from livejoin.plans.plantree import Node, levels
 from pyspark.sql import functions as F
 
 
@@ -32,7 +32,7 @@ def base_relation(spec: QuerySpec, alias: str, table: DataFrame) -> DataFrame:
     return canonical(rows, atom.vars, atom.unique)
 
 
-def node_relation(node: Node, children: list[DataFrame], buckets: int = 0) -> DataFrame:
+def node_relation(node: Node, children: list[DataFrame], buckets: int | None = None) -> DataFrame:
     """An inner node's relation from its children's: projected, or reduced by the other child and projected."""
     guard = children[0]
     for p in node.edges[0]:
@@ -45,9 +45,10 @@ def node_relation(node: Node, children: list[DataFrame], buckets: int = 0) -> Da
     return counted_semijoin(guard, children[1], list(node.edges[1]), buckets)
 
 
-def build(plan: Plan, tables: dict[str, DataFrame], buckets: int = 0) -> dict[int, DataFrame]:
-    """Every node's relation, by node id."""
+def build(plan: Plan, tables: dict[str, DataFrame], buckets: int | None = None, keep=lambda rows: rows) -> dict[int, DataFrame]:
+    """Every node's relation, by node id.  `keep` may write the relations of a level down, so that those above and
+    listings read them instead of working them out again."""
     out: dict[int, DataFrame] = {}
-    for n in plan.root.walk():
-        out[n.id] = base_relation(plan.spec, n.atom, tables[plan.spec.atom(n.atom).table]) if n.atom else node_relation(n, [out[c.id] for c in n.children], buckets)
+    for level in levels(plan.root):
+        out |= keep({n.id: base_relation(plan.spec, n.atom, tables[plan.spec.atom(n.atom).table]) if n.atom else node_relation(n, [out[c.id] for c in n.children], buckets) for n in level})
     return out

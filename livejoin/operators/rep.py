@@ -11,12 +11,15 @@ from pyspark.sql import functions as F
 from livejoin.operators import listing, maintain
 from livejoin.operators.algebra import PREFIX, W, measure_columns, negate, plus, project, variables
 from livejoin.operators.reduct import build
-from livejoin.operators.state import Manifest, StateLog, materialise
-from livejoin.plans.hypergraph import Plan, Unsupported, build_plan, classify, free_connex_superset, is_acyclic
+from livejoin.operators.state import Manifest, StateLog, materialise, materialise_all
+from livejoin.plans.hypergraph import Plan, Unsupported, build_plan, classify, free_connex_superset, is_acyclic, is_free_connex
 from livejoin.plans.model import QuerySpec
 from livejoin.plans.plantree import Node
 
 
+COMPACT = 8  # updates after which the relations are written whole
+
+
 def _spec_text(spec: QuerySpec) -> str:
     return hashlib.sha256(repr((spec.name, [(a.table, a.alias, sorted(a.vars.items()), a.where) for a in spec.atoms], spec.out, [p.sql() for p in spec.preds], spec.measures)).encode()).hexdigest()
 
@@ -40,11 +43,14 @@ class LiveRep:
     `cut` decides whether an update's changes are written off their lineage.
     """
 
-    def __init__(self, spark: SparkSession, plan: Plan, relations: dict[int, DataFrame], store: StateLog | None = None, manifest: Manifest | None = None, buckets: int = 0) -> None:
+    def __init__(self, spark: SparkSession, plan: Plan, relations: dict[int, DataFrame], store: StateLog | None = None, manifest: Manifest | None = None, buckets: int | None = None) -> None:
         self.spark, self.plan, self.relations, self.buckets = spark, plan, relations, buckets
         self.store, self.manifest = store, manifest or Manifest()
+        self.triggers = maintain.Triggers(plan)
         self.before: dict[int, DataFrame] | None = None
         self.changes: dict[int, DataFrame | None] = {}
+        self.layers = 0  # updates since the relations were last written whole
+        self.sent: tuple[int, DataFrame] | None = None  # the last change handed out, where there is no store
 
     @property
     def spec(self) -> QuerySpec:
@@ -55,11 +61,11 @@ class LiveRep:
         return self.plan.root
 
     @classmethod
-    def create(cls, spark: SparkSession, spec: QuerySpec, tables: dict[str, DataFrame], store: str | None = None, hot: frozenset[str] = frozenset(), buckets: int = 0) -> LiveRep:
+    def create(cls, spark: SparkSession, spec: QuerySpec, tables: dict[str, DataFrame], store: str | None = None, hot: frozenset[str] = frozenset(), buckets: int | None = None) -> LiveRep:
         """Built from the tables; the query must be free-connex acyclic (see Projected and Recomputed)."""
         spec.bind(tables)
         plan = build_plan(spec, hot)
-        rep = cls(spark, plan, build(plan, tables, buckets), StateLog(spark, store) if store else None, None, buckets)
+        rep = cls(spark, plan, build(plan, tables, buckets, materialise_all), StateLog(spark, store) if store else None, None, buckets)
         if store:
             rep._write({n.id: rep.relations[n.id] for n in plan.root.walk()}, -1)
         return rep
@@ -70,7 +76,7 @@ class LiveRep:
         return cls.create(spark, spec, {k: v.limit(0) for k, v in tables.items()}, **options)
 
     @classmethod
-    def restore(cls, spark: SparkSession, spec: QuerySpec, tables: dict[str, DataFrame], store: str, version: int | None = None, buckets: int = 0) -> LiveRep:
+    def restore(cls, spark: SparkSession, spec: QuerySpec, tables: dict[str, DataFrame], store: str, version: int | None = None, buckets: int | None = None) -> LiveRep:
         """As a store has it, at its latest or at an earlier version; `tables` give the schemas only."""
         plan, log = build_plan(spec), StateLog(spark, store)
         manifest = log.latest() if version is None else log.at(version)
@@ -99,14 +105,16 @@ class LiveRep:
         self.store.commit(self.manifest)
         self.relations = {n.id: self.store.read(n.id, self.manifest, shapes[n.id]) for n in self.root.walk()}
 
-    def update(self, update: dict[str, DataFrame], batch: int | None = None, check: bool = False, cut: bool = True) -> LiveRep:
+    def update(self, update: dict[str, DataFrame], batch: int | None = None, check: bool = False, cut: bool = True, emit: bool = False) -> LiveRep:
         """Absorbs a signed update, given by table (`__w` is its weight; 1 where it is missing).
 
-        A batch number not above the last one is a replay and changes nothing.  With minima or maxima the
-        update may only add.
+        A batch number not above the last one is a replay and changes nothing.  With `emit` the answer's change is
+        written down before the batch counts as absorbed, so `emitted` gives it after a replay too.  With minima or
+        maxima the update may only add.  After every COMPACT updates the relations are written whole.
         """
         if batch is not None and batch <= self.manifest.batch:
             return self
+        number = self.manifest.batch + 1 if batch is None else batch
         leaves = maintain.leaf_changes(self.plan, update)
         if check:
             for n in self.root.walk():
@@ -114,15 +122,35 @@ class LiveRep:
                     maintain.check_positive(self.relations[n.id], leaves[n.atom])
         if maintain.has_extremes(self.relations) and maintain.takes_away(leaves):
             raise Unsupported("minima and maxima cannot be taken back; rebuild from the tables")
-        self.before = dict(self.relations)
-        new, self.changes = maintain.climb(self.plan, self.relations, leaves, self.buckets, materialise if cut else lambda df: df)
+        before = dict(self.relations)
+        new, changes = maintain.climb(self.triggers.of(update), before, leaves, self.buckets, materialise_all if cut else lambda rows: rows)
+        if emit:
+            change = listing.delta(self.root, before, new, changes)
+            if self.store:
+                self.store.put_change(number, change)
+            else:
+                self.sent = (number, materialise(change))
+        self.before, self.changes = before, changes
         if self.store:
-            self._write(self.changes, self.manifest.batch + 1 if batch is None else batch)
+            self._write(self.changes, number)
         else:
             self.relations = new
-            self.manifest.batch = self.manifest.batch + 1 if batch is None else batch
+            self.manifest.batch = number
+        self.layers += 1
+        if cut and self.layers >= COMPACT:
+            self.compact()
         return self
 
+    def emitted(self, batch: int) -> DataFrame:
+        """The answer's change that a batch absorbed with `emit` made, as it was then."""
+        if self.store:
+            found = self.store.change(batch, self.result().limit(0).schema)
+        else:
+            found = self.sent[1] if self.sent and self.sent[0] == batch else None
+        if found is None:
+            raise KeyError(f"no change of batch {batch} is kept")
+        return found
+
     def result(self, limit: int | None = None) -> DataFrame:
         """The answer; nothing but what is in it is visited."""
         rows = listing.result(self.root, self.relations)
@@ -145,9 +173,10 @@ class LiveRep:
 
     def compact(self) -> LiveRep:
         """Every node's segments as one; earlier versions stay readable."""
+        self.layers = 0
         whole = {n.id: self.relations[n.id] for n in self.root.walk()}
         if self.store is None:
-            self.relations = {k: materialise(v) for k, v in whole.items()}
+            self.relations = materialise_all(whole)
             return self
         self.manifest = Manifest(self.manifest.version, self.manifest.batch, {}, self.manifest.spec)
         self._write(whole, self.manifest.batch)
@@ -164,7 +193,7 @@ class LiveRep:
 
     def explain(self) -> str:
         r = classify(self.spec)
-        return f"{self.spec.name}: {r.engine}, {'q-hierarchical' if r.q_hierarchical else 'free-connex'}; update {r.update_bound}, delay {r.delay_bound}\n{self.root.shown()}"
+        return f"{self.spec.name}: {r.engine}, {'q-hierarchical' if r.q_hierarchical else 'free-connex'}; update {r.update_bound}, delay {r.delay_bound}\n{r.lower_bound}\n{self.root.shown()}\n{self.triggers.explain()}"
 
 
 class Projected:
@@ -177,15 +206,23 @@ class Projected:
         self.spec, self.wide = spec, free_connex_superset(spec)
         self.rep = LiveRep.create(spark, self.wide, tables, **options)
         self.answer = project(self.rep.result(), spec.out) if pull else None
+        self.layers = 0
 
     def update(self, update: dict[str, DataFrame], **options) -> DataFrame:
+        last = self.rep.manifest.batch
         self.rep.update(update, **options)
         change = self.delta()
-        if self.answer is not None:
+        if self.answer is not None and self.rep.manifest.batch > last:
             change = materialise(change)
             self.answer = plus(self.answer, change)
+            self.layers += 1
+            if self.layers >= COMPACT:
+                self.answer, self.layers = materialise(self.answer), 0
         return change
 
+    def emitted(self, batch: int) -> DataFrame:
+        return project(self.rep.emitted(batch), self.spec.out)
+
     def delta(self) -> DataFrame:
         return project(self.rep.delta(), self.spec.out)
 
@@ -218,10 +255,8 @@ def live(spark: SparkSession, spec: QuerySpec, tables: dict[str, DataFrame], on_
         if on_cyclic == "recompute":
             return Recomputed(spark, spec, tables)
         raise Unsupported(f"{spec.name} is cyclic")
-    try:
-        return LiveRep.create(spark, spec, tables, **options)
-    except Unsupported:
-        return Projected(spark, spec, tables, **options)
+    kind = LiveRep.create if is_free_connex(spec) else Projected
+    return kind(spark, spec, tables, **options)
 
 
 __all__ = ["LiveRep", "Projected", "Recomputed", "live", "negate", "present", "variables"]

@@ -12,21 +12,26 @@ import json
 import shutil
 import tempfile
 import uuid
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, field
 
+from pyspark import inheritable_thread_target
 from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 
 from livejoin.operators.algebra import project, variables
 
+WRITERS = 4  # jobs that one update or build runs at a time
 _OWN: list[str] = []
 
 
 def scratch(spark: SparkSession) -> str:
-    """A new folder under spark.checkpoint.dir; where that is unset (tests, local mode), under a temporary
-    folder that goes with the process."""
-    folder = spark.conf.get("spark.checkpoint.dir", "")
+    """A new folder under spark.checkpoint.dir, or else under the session's checkpoint folder; where neither is
+    set, in local mode (tests) only, under a temporary folder that goes with the process."""
+    folder = spark.conf.get("spark.checkpoint.dir", "") or spark.sparkContext.getCheckpointDir() or ""
     if not folder:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         if not _OWN:
             _OWN.append(tempfile.mkdtemp(prefix="livejoin-"))
             atexit.register(shutil.rmtree, _OWN[0], True)
@@ -41,6 +46,18 @@ def materialise(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def materialise_all(rows: dict) -> dict:
+    """Several tables written down at once: small jobs that do not need each other share the cluster.  Missing ones stay
+    missing."""
+    wanted = {k: v for k, v in rows.items() if v is not None}
+    if len(wanted) < 2:
+        return {k: materialise(v) if v is not None else None for k, v in rows.items()}
+    with ThreadPoolExecutor(min(len(wanted), WRITERS)) as pool:
+        session = next(iter(wanted.values())).sparkSession
+        done = dict(zip(wanted, pool.map(inheritable_thread_target(session)(materialise), wanted.values()), strict=True))
+    return {k: done.get(k) for k in rows}
+
+
 @dataclass
 class Manifest:
     version: int = -1
@@ -83,6 +100,19 @@ class StateLog:
         df = self.spark.read.schema(schema).parquet(*[f"{self.path}/nodes/{node}/seg={v}" for v in versions])
         return df if len(versions) == 1 else project(df, variables(df))
 
+    def put_change(self, batch: int, rows: DataFrame) -> None:
+        """What a batch changed in the answer; written before the batch is committed, so that a replay finds it."""
+        rows.write.mode("overwrite").parquet(f"{self.path}/changes/batch={batch}")
+
+    def change(self, batch: int, schema) -> DataFrame | None:
+        """The answer's change that a batch left here, if it did."""
+        path = f"{self.path}/changes/batch={batch}"
+        try:
+            self.spark.read.parquet(path)
+        except AnalysisException:
+            return None
+        return self.spark.read.schema(schema).parquet(path)
+
     def commit(self, manifest: Manifest) -> None:
         text = json.dumps({"version": manifest.version, "batch": manifest.batch, "segments": manifest.segments, "spec": manifest.spec})
         self.spark.createDataFrame([(text,)], "value string").coalesce(1).write.mode("overwrite").text(f"{self.path}/manifest/v={manifest.version}")

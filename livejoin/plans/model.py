@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 from collections.abc import Callable, Iterable
 from dataclasses import dataclass, field, replace
 
@@ -39,7 +40,11 @@ class Atom:
 
 @dataclass(frozen=True)
 class Ineq:
-    """left op right + offset, where the offset is a SQL expression such as 10 or INTERVAL 1 DAY."""
+    """left op right + offset, where the offset is a SQL expression such as 10 or INTERVAL 1 DAY.
+
+    An offset is taken to the other side where needed, so it must be one that subtraction undoes: whole numbers,
+    decimals and intervals of days or less.  Months and years are refused; sums of floating point may round.
+    """
 
     left: str
     op: str
@@ -49,6 +54,8 @@ class Ineq:
     def __post_init__(self) -> None:
         if self.op not in ("<", "<=", ">", ">="):
             raise ValueError(f"no inequality: {self.op}")
+        if self.offset and re.search(r"\b(MONTH|YEAR)S?\b", self.offset, re.IGNORECASE):
+            raise ValueError(f"an offset of months cannot be taken to the other side: {self.offset}")
 
     @property
     def vars(self) -> frozenset[str]:

@@ -41,6 +41,18 @@ class Node:
         return "\n".join(lines)
 
 
+def levels(root: Node) -> list[list[Node]]:
+    """The nodes by height, leaves first: those of one level do not need each other."""
+    height: dict[int, int] = {}
+    out: list[list[Node]] = []
+    for n in root.walk():
+        height[n.id] = 1 + max((height[c.id] for c in n.children), default=-1)
+        while len(out) <= height[n.id]:
+            out.append([])
+        out[height[n.id]].append(n)
+    return out
+
+
 def region_variables(root: Node) -> set[str]:
     return {v for n in root.walk() if n.region for v in n.label}
 

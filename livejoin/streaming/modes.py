@@ -9,7 +9,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from livejoin.operators.algebra import W
+from livejoin.operators.ineq import running_totals
 from livejoin.operators.rep import LiveRep, Projected
+from livejoin.operators.state import materialise
 from livejoin.plans.model import Atom, QuerySpec
 
 Sink = Callable[[DataFrame, int], None]
@@ -22,11 +24,16 @@ def with_weight(batch: DataFrame, op: str = "op") -> DataFrame:
 
 
 def push_batch(rep: LiveRep | Projected, sink: Sink, route: Callable[[DataFrame], dict[str, DataFrame]], op: str = "op") -> Callable[[DataFrame, int], None]:
-    """A foreachBatch function: absorbs the batch and hands what it changed in the answer to the sink."""
+    """A foreachBatch function: absorbs the batch and hands what it changed in the answer to the sink.
+
+    The change is written down before the batch is committed.  When a batch comes again, because the stream failed
+    after the commit and before the sink was done, the sink gets the same rows with the same number once more, so one
+    that overwrites by number has every change exactly once.
+    """
 
     def absorb(batch: DataFrame, number: int) -> None:
-        rep.update(route(with_weight(batch, op)), batch=number)
-        sink(rep.delta(), number)
+        rep.update(route(with_weight(batch, op)), batch=number, emit=True)
+        sink(rep.emitted(number), number)
 
     return absorb
 
@@ -66,13 +73,13 @@ def sign_runs(batch: DataFrame, seq: str = "seq", op: str = "op") -> list[DataFr
 
     The number of the run comes from a running count; parts are as many as the sign changes in the batch.
     """
-    from pyspark.sql import Window
-
-    order = Window.orderBy(seq)
-    flips = batch.withColumn("__flip", F.coalesce((F.lag(op).over(order) != F.col(op)).cast("int"), F.lit(0)))
-    runs = flips.withColumn("__run", F.sum("__flip").over(order)).drop("__flip")
-    most = runs.agg(F.max("__run")).first()[0]
-    return [] if most is None else [runs.where(F.col("__run") == k).drop("__run") for k in range(most + 1)]
+    points = batch.withColumns({"__at": F.col(seq), "__ins": (F.col(op) > 0).cast("long"), "__all": F.lit(1).cast("long")})
+    # within one run the inserts before a row, or the deletes before it, stay the same number
+    ranked = materialise(running_totals(points, [], ["__ins", "__all"], [F.col(op)]))
+    before = F.when(F.col(op) > 0, F.col("__all") - F.col("__ins")).otherwise(F.col("__ins"))
+    ranked = ranked.withColumn("__run", before).drop("__at", "__ins", "__all")
+    runs = ranked.groupBy("__run", op).agg(F.min(seq).alias("__first")).orderBy("__first", "__run").collect()  # as many as sign changes
+    return [ranked.where((F.col("__run") == r["__run"]) & (F.col(op) == r[op])).drop("__run") for r in runs]
 
 
 def replay(spark: SparkSession, rep: LiveRep, batches: list[dict[str, DataFrame]], sink: Sink | None = None) -> None:

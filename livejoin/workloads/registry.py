@@ -266,7 +266,7 @@ _ALGEBRA_SQL = {
 _SWEEPS = {"lt": "<", "le": "<=", "gt": ">", "ge": ">="}
 
 
-def _sweep(op: str, keyed: bool, buckets: int, spark: SparkSession, sf_dir: str) -> DataFrame:
+def _sweep(op: str, keyed: bool, buckets: int | None, spark: SparkSession, sf_dir: str) -> DataFrame:
     """Each order line with the number of lines of the other slice that stand in `op` to it by quantity, which
     ties often."""
     line = table(spark, sf_dir, "lineitem")
@@ -380,8 +380,8 @@ def queries() -> dict[str, Query]:
     out |= {"b_automaton_fraud": _automaton, "w_extremes": _extremes, "w_moments": _moments, "w_theta": _theta, "class_report": _class_query}
     out |= {f"alg_{k}": partial(_algebra, k) for k in _ALGEBRA_SQL}
     for k, op in _SWEEPS.items():
-        out[f"sweep_{k}"] = partial(_sweep, op, True, 0)
-        out[f"sweep_{k}_global"] = partial(_sweep, op, False, 0)
+        out[f"sweep_{k}"] = partial(_sweep, op, True, None)
+        out[f"sweep_{k}_global"] = partial(_sweep, op, False, None)
     out["sweep_lt_ranges"] = partial(_sweep, "<", True, 8)
     out |= {f"m_linear_size_{n}": partial(_measure, "linear_size", f"w_{n}") for n in ("fq1", "fqx", "i4")}
     out |= {f"m_dead_rows_{n}": partial(_measure, "dead_rows", f"w_{n}") for n in ("fq4", "i3", "fraud_step")}

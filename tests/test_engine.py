@@ -213,3 +213,50 @@ def test_empty_and_null(spark):
     assert rep.result().isEmpty() and rep.delta().isEmpty() and rep.count().first().total == 0
     nulls = frames(spark, {"r": [(None, 1, 1), (1, None, 1), (1, 1, 1)], "s": [(1, None, 1), (None, 2, 1), (1, 2, 1)]})
     assert content(LiveRep.create(spark, spec, nulls).result()) == {(1, 1, 2): 1}
+
+
+def test_triggers_name_the_paths(spark):
+    spec = spec_of("r:xy s:yz t:zu", "xyzu")
+    data = random_data(random.Random(2), "rst")
+    rep = LiveRep.create(spark, spec, frames(spark, data))
+    assert set(rep.triggers.on_update) == {"r", "s", "t"}
+    for table, trigger in rep.triggers.on_update.items():
+        leaves = [n for step in trigger.steps for n in step if n.atom]
+        assert [spec.atom(n.atom).table for n in leaves] == [table] and trigger.steps[-1][-1].id == rep.root.id
+    both = rep.triggers.of({"r": None, "t": None})
+    assert both is rep.triggers.of({"t": None, "r": None}) and len({n.id for s in both.steps for n in s}) == sum(map(len, both.steps))
+    for table in "rst":
+        update = {table: random_update(random.Random(table), data)[table]}
+        rep.update(frames(spark, update))
+        data = added(data, {**{k: [] for k in data}, **update})
+        touched = {n.id for s in rep.triggers.on_update[table].steps for n in s}
+        assert {k for k, v in rep.changes.items() if v is not None} == touched
+    assert content(rep.result()) == brute(spec, data)
+    assert "ruled out" in rep.explain() and "on r:" in rep.explain()
+
+
+def test_membership_of_any_connected_part(spark):
+    """Parts of the region without its root: a tuple is found when some answer agrees with it."""
+    for text, out, preds in (("r:xy s:yz t:zu", "xyzu", ()), ("r:xy s:zu t:vw", "xyzuvw", (Ineq("x", "<", "z"), Ineq("z", "<=", "v")))):
+        spec = spec_of(text, out, *preds)
+        data = random_data(random.Random(text), "rst")
+        rep = LiveRep.create(spark, spec, frames(spark, data))
+        names = sorted(spec.out)
+        answers = [dict(zip(names, k, strict=True)) for k in brute(spec, data)]
+        for n in rep.root.walk():
+            if n.region and n.label:
+                vars = sorted(n.label)
+                have = {tuple(a[v] for v in vars) for a in answers}
+                probe = list(itertools.product(range(5), repeat=len(vars))) if len(vars) < 3 else list(have)
+                asked = spark.createDataFrame(probe, ", ".join(f"{v} int" for v in vars))
+                assert {tuple(r[v] for v in vars) for r in rep.contains(asked).where("found").collect()} == have & set(probe), vars
+
+
+def test_compaction_keeps_the_answer(spark):
+    spec = spec_of("r:xy s:yz", "xyz")
+    rep, data = LiveRep.create(spark, spec, frames(spark, {"r": [(0, 0, 1)], "s": [(0, 0, 1)]})), {"r": [(0, 0, 1)], "s": [(0, 0, 1)]}
+    for k in range(1, 11):
+        update = {"r": [(k, k % 3, 1)], "s": [(k % 3, k, 1)]}
+        rep.update(frames(spark, update))
+        data = added(data, update)
+    assert rep.layers == 2 and content(rep.result()) == brute(spec, data)

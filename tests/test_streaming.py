@@ -44,6 +44,30 @@ def test_push_equals_pull(spark, updates):
     assert {k: v for k, v in summed.items() if v} == total(pulled.result()) == total(rep.result())
 
 
+@pytest.mark.parametrize("stored", [True, False])
+def test_a_crash_between_commit_and_sink_loses_nothing(spark, stored):
+    store = scratch(spark) if stored else None
+    rep = LiveRep.create(spark, SPEC, empty(spark), store=store)
+    batches = [[(0, "r", 1, 1, 5), (1, "s", 1, 1, 7)], [(2, "s", 1, 1, 8), (3, "r", -1, 1, 5), (4, "r", 1, 1, 6)]]
+    frame = lambda rows: spark.createDataFrame(rows, "seq long, rel string, op int, key long, value long")
+    out: dict = {}
+
+    def sink(change, number):
+        out[number] = total(change)
+
+    def broken(change, number):
+        raise OSError("the sink is gone")
+
+    modes.push_batch(rep, sink, route)(frame(batches[0]), 0)
+    with pytest.raises(OSError):
+        modes.push_batch(rep, broken, route)(frame(batches[1]), 1)
+    if stored:
+        rep = LiveRep.restore(spark, SPEC, empty(spark), store)
+    modes.push_batch(rep, sink, route)(frame(batches[1]), 1)
+    assert out == {0: {(1, 5, 7): 1}, 1: {(1, 5, 7): -1, (1, 6, 7): 1, (1, 6, 8): 1}}
+    assert total(rep.result()) == {(1, 6, 7): 1, (1, 6, 8): 1}
+
+
 def test_keyed_state_in_batches(spark):
     state = keyed.BinaryJoin()
 
