@@ -26,25 +26,31 @@ def _roll(words: np.ndarray, size: int) -> np.ndarray:
     return mix(total)
 
 
-def _index(items: list[tuple[int | None, bytes]], width: int) -> dict:
-    """Windows of the items by length: sorted hashes, and for each the window's text and item."""
-    hasher, index = WordHasher(alnum_table()), {}
-    for item, text in items:
+def _index(items: list[tuple[str | None, bytes]], width: int) -> dict:
+    """Windows of the items by length: sorted hashes, and for each the place of its words in one text of all items, and
+    the item's number.  A window takes 20 bytes, so a block's index is a few times as large as its text."""
+    hasher, parts, base, found = WordHasher(alnum_table()), [], 0, {}
+    for number, (_, text) in enumerate(items):
         raw = np.frombuffer(text, np.uint8)
         starts, ends, words, _ = hasher(np.array([0, len(raw)]), raw)
         size = min(width, len(words))
+        if not size:
+            continue
         clean = hasher.table[raw].tobytes()
-        for k, h in enumerate(_roll(words, size) if size else ()):
-            words_text = b" ".join(clean[a:b] for a, b in zip(starts[k : k + size], ends[k : k + size], strict=True))
-            index.setdefault(size, {}).setdefault(int(h), {}).setdefault(words_text, set()).add(item)
+        parts.append(b" ".join(clean[a:b] for a, b in zip(starts, ends, strict=True)))
+        heads = base + np.concatenate([[0], np.cumsum(ends - starts + 1)])
+        hashes = _roll(words, size)
+        n = len(hashes)
+        found.setdefault(size, []).append((hashes, heads[:n], heads[size : size + n] - 1, np.full(n, number)))
+        base += len(parts[-1]) + 1
     out = {}
-    for size, hashes in index.items():
-        order = sorted(hashes)
+    for size, rows in found.items():
+        keys, head, tail, number = (np.concatenate(x) for x in zip(*rows, strict=True))
+        order = np.argsort(keys, kind="stable")
         bitmap = np.zeros(1 << _BITS, bool)
-        keys = np.array(order, np.uint64)
         bitmap[(keys >> np.uint64(64 - _BITS)).astype(np.int64)] = True
-        out[size] = (bitmap, keys, [hashes[h] for h in order])
-    return out
+        out[size] = (bitmap, keys[order], head[order].astype(np.int32), tail[order].astype(np.int32), number[order].astype(np.int32))
+    return {"text": b" ".join(parts), "names": [name for name, _ in items], "sizes": out}
 
 
 def _scanner(shared):
@@ -52,14 +58,15 @@ def _scanner(shared):
 
     def scan(batches):
         index, hasher = shared.value, WordHasher(alnum_table())
+        whole, names = index["text"], index["names"]
         for batch in batches:
             offs, raw = string_bytes(batch.column(1))
             for i, j in row_slices(offs):
                 starts, ends, words, first = hasher(offs[i : j + 1], raw)
                 clean = None
                 covered: dict[int, list[tuple[int, int]]] = {}
-                items: dict[int, set[int]] = {}
-                for size, (bitmap, keys, windows) in index.items():
+                items: dict[int, set[str]] = {}
+                for size, (bitmap, keys, heads, tails, numbers) in index["sizes"].items():
                     rolled = _roll(words, size)
                     at = np.flatnonzero(bitmap[(rolled >> np.uint64(64 - _BITS)).astype(np.int64)])
                     where = np.minimum(np.searchsorted(keys, rolled[at]), len(keys) - 1)
@@ -71,9 +78,10 @@ def _scanner(shared):
                         if clean is None:
                             clean = hasher.table[raw[offs[i] : offs[j]]].tobytes()
                         text = b" ".join(clean[a:b] for a, b in zip(starts[p : p + size], ends[p : p + size], strict=True))
-                        if found := windows[w].get(text):
+                        last = int(np.searchsorted(keys, keys[w], "right"))
+                        if own := [k for k in range(int(w), last) if whole[heads[k] : tails[k]] == text]:
                             covered.setdefault(int(d), []).append((int(p), int(p) + size))
-                            items.setdefault(int(d), set()).update(x for x in found if x is not None)
+                            items.setdefault(int(d), set()).update(x for k in own if (x := names[numbers[k]]) is not None)
                 spans = []
                 for d in range(j - i):
                     merged: list[list[int]] = []
@@ -85,7 +93,7 @@ def _scanner(shared):
                     base = int(offs[i + d] - offs[i])
                     spans.append([{"word": a - int(first[d]), "words": b - a, "start": int(starts[a]) - base, "end": int(ends[b - 1]) - base} for a, b in merged])
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(i, j - i), pa.array(np.diff(first)), pa.array(spans, _SPANS), pa.array([sorted(items.get(d, ())) for d in range(j - i)], pa.list_(pa.int64()))],
+                    [batch.column(0).slice(i, j - i), pa.array(np.diff(first)), pa.array(spans, _SPANS), pa.array([sorted(items.get(d, ())) for d in range(j - i)], pa.list_(pa.string()))],
                     ["doc_id", "n_words", "spans", "items"],
                 )
 
@@ -93,7 +101,7 @@ def _scanner(shared):
 
 
 _SPANS = pa.list_(pa.struct([(k, pa.int64()) for k in ("word", "words", "start", "end")]))
-_SCHEMA = "doc_id long, n_words long, spans array<struct<word:long,words:long,start:long,end:long>>, items array<long>"
+_SCHEMA = "n_words long, spans array<struct<word:long,words:long,start:long,end:long>>, items array<string>"
 
 
 def _blocks(benchmark: DataFrame, block_bytes: int) -> list[DataFrame]:
@@ -123,14 +131,14 @@ def contamination(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id",
     Words are runs of letters and digits of ASCII (A-Z lower-cased) and of all other non-ASCII characters.
     A window is `width` consecutive words of an item; an item of fewer words, but not none, is one window.
     spans are the merged places in the text that windows cover, in words and in bytes of UTF-8; items are
-    the ids whose windows occur.  Null, empty and wordless texts or items hit nothing; repeated items all
+    the ids, as text, whose windows occur.  Null, empty and wordless texts or items hit nothing; repeated items all
     report; items of null id cover text but are not in items; an empty benchmark leaves every text clean; other columns are ignored.
 
     The items' windows are broadcast in blocks of bounded size; with several blocks each reads the texts
     once and the spans of a text are merged afterwards.
     """
     source = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
-    wanted = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").alias("text"))
+    wanted = benchmark.select(F.col("item_id").cast("string").alias("item_id"), F.col("text").alias("text"))
     blocks, context = _blocks(wanted, block_bytes), docs.sparkSession.sparkContext
     found = None
     if len(blocks) > 1:
@@ -138,8 +146,8 @@ def contamination(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id",
         source = materialise(source)
     for block in blocks:
         rows = [(r.item_id, (r.text or "").encode()) for r in block.toLocalIterator()]
-        kind = "struct<doc_id:long,row:long>" if len(blocks) > 1 else "long"
-        part = source.mapInArrow(_scanner(context.broadcast(_index(rows, width))), _SCHEMA.replace("doc_id long", f"doc_id {kind}"))
+        kind = source.schema["doc_id"].dataType.simpleString()
+        part = source.mapInArrow(_scanner(context.broadcast(_index(rows, width))), f"doc_id {kind}, {_SCHEMA}")
         found = part if found is None else found.union(part)
     if len(blocks) == 1:
         return found
@@ -150,23 +158,39 @@ def contamination(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id",
 def digest(found: DataFrame) -> DataFrame:
     """doc_id, n_words, n_hit, n_items, items_sha256, contaminated."""
     hit = F.aggregate("spans", F.lit(0).cast("long"), lambda total, s: total + s["words"])
-    names = F.array_join(F.array_sort(F.transform("items", lambda x: x.cast("string"))), ",")
+    names = F.array_join(F.array_sort("items"), ",")
     return found.select("doc_id", "n_words", hit.alias("n_hit"), F.size("items").cast("long").alias("n_items"), F.sha2(names, 256).alias("items_sha256"), (hit > 0).alias("contaminated"))
 
 
-def remove_spans(docs: DataFrame, found: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """`docs` with every hit span cut out of its text; ids must be unique."""
-    hits = found.where(F.size("spans") > 0).select(F.col("doc_id").alias("__id"), F.col("spans").alias("__spans"))
-    joined = docs.join(hits, docs[id_col] == hits["__id"], "left")
-    bytes_ = F.encode(F.col(text_col), "UTF-8")
-    start = F.transform(F.concat(F.array(F.lit(0).cast("long")), F.transform("__spans", lambda s: s["end"])), lambda x: x)
-    end = F.concat(F.transform("__spans", lambda s: s["start"]), F.array(F.octet_length(text_col).cast("long")))
+def _scanned(docs: DataFrame, benchmark: DataFrame, text_col: str, **options) -> DataFrame:
+    """The columns doc_id (a struct of all of a row's columns, by number) and spans: rows keep their texts by them, so
+    neither ids nor joins are needed."""
+    whole = F.struct(*[F.col(f"`{c}`").alias(f"c{k}") for k, c in enumerate(docs.columns)])
+    return contamination(docs.select(whole.alias("doc_id"), F.col(text_col).alias("text")), benchmark, **options)
+
+
+def remove_spans(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", **options) -> DataFrame:
+    """`docs` with every hit span cut out of its text.  Rows are cut on their own: ids play no part."""
+    found = _scanned(docs, benchmark, text_col, **options)
+    text = F.col(f"doc_id.c{docs.columns.index(text_col)}")
+    bytes_ = F.encode(text, "UTF-8")
+    start = F.concat(F.array(F.lit(0).cast("long")), F.transform("spans", lambda s: s["end"]))
+    end = F.concat(F.transform("spans", lambda s: s["start"]), F.array(F.octet_length(text).cast("long")))
     pieces = F.zip_with(start, end, lambda a, b: F.decode(F.substring(bytes_, (a + 1).cast("int"), (b - a).cast("int")), "UTF-8"))
-    cut = F.when(F.col("__id").isNull(), F.col(text_col)).otherwise(F.array_join(pieces, ""))
-    return joined.withColumn(text_col, cut).select(*docs.columns)
+    cut = F.when(F.size("spans") == 0, text).otherwise(F.array_join(pieces, ""))
+    return found.select(*[cut.alias(f"c{k}") if c == text_col else F.col(f"doc_id.c{k}") for k, c in enumerate(docs.columns)]).toDF(*docs.columns)
+
+
+def clean_documents(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", **options) -> DataFrame:
+    """`docs` without the rows whose text holds a window of any item."""
+    found = _scanned(docs, benchmark, text_col, **options).where(F.size("spans") == 0)
+    return found.select("doc_id.*").toDF(*docs.columns)
 
 
 def drop_contaminated(docs: DataFrame, found: DataFrame, id_col: str = "doc_id") -> DataFrame:
-    """`docs` without the documents that hold a window of any item."""
-    bad = found.where(F.size("spans") > 0).select(F.col("doc_id").alias("__id"))
-    return docs.join(bad, docs[id_col] == bad["__id"], "left_anti")
+    """`docs` without the ids that `found` has a span for; rows that share an id go together."""
+    name = "__hit"
+    while name.lower() in {c.lower() for c in docs.columns}:
+        name += "_"
+    bad = found.where(F.size("spans") > 0).select(F.col("doc_id").alias(name))
+    return docs.join(bad, docs[id_col] == bad[name], "left_anti")

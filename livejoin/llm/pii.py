@@ -289,15 +289,17 @@ def digest(found: DataFrame) -> DataFrame:
     return found.select("doc_id", *counts, F.sha2(_listed(F.col("base")), 256).alias("base_sha256"), _listed(F.col("spans")).alias("spans"))
 
 
-def redact(docs: DataFrame, found: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """`docs` with each span's text replaced by its kind in brackets; ids must be unique."""
-    spans = found.select(F.col("doc_id").alias("__id"), F.col("spans").alias("__spans")).where(F.size("spans") > 0)
-    joined = docs.join(spans, docs[id_col] == spans["__id"], "left")
-    names, text = F.array(*map(F.lit, KINDS)), F.col(text_col)
+def redact(docs: DataFrame, text_col: str = "text", model: Boosted | None = None) -> DataFrame:
+    """`docs` with each span's text replaced by its kind in brackets.  Rows are judged on their own: ids play no part."""
+    whole = F.struct(*[F.col(f"`{c}`").alias(f"c{k}") for k, c in enumerate(docs.columns)])
+    found = personal_data(docs.select(whole.alias("row"), F.col(text_col).alias("text")), "row", "text", model)
+    names, text = F.array(*map(F.lit, KINDS)), F.col(f"doc_id.c{docs.columns.index(text_col)}")
 
     def step(state, s):
         part = F.when(s["start"] >= state["at"], F.concat(state["out"], F.substring(text, state["at"] + 1, s["start"] - state["at"]), F.lit("["), F.get(names, s["kind"]), F.lit("]"))).otherwise(state["out"])
         return F.struct(F.greatest(state["at"], s["end"]).alias("at"), part.alias("out"))
 
-    done = F.aggregate("__spans", F.struct(F.lit(0).alias("at"), F.lit("").alias("out")), step, lambda s: F.concat(s["out"], F.substring(text, s["at"] + 1, F.length(text))))
-    return joined.withColumn(text_col, F.coalesce(done, text)).select(*docs.columns)
+    first = F.array_sort(F.transform("spans", lambda s: F.struct(s["start"].alias("start"), (-s["end"]).alias("back"), s["kind"].alias("kind"))))
+    longest = F.transform(first, lambda s: F.struct(s["start"].alias("start"), s["kind"].alias("kind"), (-s["back"]).alias("end")))
+    done = F.aggregate(longest, F.struct(F.lit(0).alias("at"), F.lit("").alias("out")), step, lambda s: F.concat(s["out"], F.substring(text, s["at"] + 1, F.length(text))))
+    return found.select(*[done.alias(f"c{k}") if c == text_col else F.col(f"doc_id.c{k}") for k, c in enumerate(docs.columns)]).toDF(*docs.columns)

@@ -156,13 +156,25 @@ def _scorer(shared):
     return score
 
 
-def quality_scores(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label: str = "quality", parts: int = 4, rest: int = 2, sample: int = SAMPLE) -> DataFrame:
+def quality_scores(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label: str = "quality", parts: int = 4, rest: int = 2, sample: int = SAMPLE, key_col: str | None = None) -> DataFrame:
     """One row for each row of `docs`: doc_id and score, the probability of label 1.
 
+    doc_id is the id, or the column `key_col` where one is named.
+
     Fitted on at most `sample` labelled documents whose crc32(id) mod `parts` is not `rest`; only the text is
     an input.  Null and empty texts are scored by the feature that marks emptiness; equal texts score alike.
     With no labels of both classes every score is the share of class 1, or one half.
     """
     model = fit(labelled_sample(docs, labels, label, parts, rest, sample, id_col, text_col))
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(_scorer(shared), "doc_id long, score double")
+    source = docs.select(F.col(key_col or id_col).alias("doc_id"), F.col(text_col).alias("text"))
+    return source.mapInArrow(_scorer(shared), f"doc_id {source.schema['doc_id'].dataType.simpleString()}, score double")
+
+
+def good_documents(docs: DataFrame, labels: DataFrame, least: float, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
+    """The rows of `docs` whose probability of label 1 is at least `least`.  Rows are judged on their own texts; ids
+    serve the labels only."""
+    whole = F.struct(*[F.col(f"`{c}`").alias(f"c{k}") for k, c in enumerate(docs.columns)])
+    rows = docs.select(whole.alias("row"), F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
+    found = quality_scores(rows, labels, text_col="text", id_col="doc_id", key_col="row", **options).where(F.col("score") >= least)
+    return found.select("doc_id.*").toDF(*docs.columns)

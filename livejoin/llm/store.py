@@ -14,10 +14,12 @@ _OWN: list[str] = []
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder of spark.checkpoint.dir; where that is unset (tests, local mode), a temporary folder that
-    goes with the process."""
-    folder = spark.conf.get("spark.checkpoint.dir", "")
+    """The folder of spark.checkpoint.dir, or else the session's checkpoint folder; where neither is set, in local
+    mode (tests) only, a temporary folder that goes with the process."""
+    folder = spark.conf.get("spark.checkpoint.dir", "") or spark.sparkContext.getCheckpointDir() or ""
     if not folder:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         if not _OWN:
             _OWN.append(tempfile.mkdtemp(prefix="livejoin-"))
             atexit.register(shutil.rmtree, _OWN[0], True)

@@ -89,10 +89,32 @@ def test_contamination_in_blocks_and_removal(spark):
     whole = decontam.digest(decontam.contamination(docs, bench)).orderBy("doc_id").collect()
     assert decontam.digest(decontam.contamination(docs, bench, block_bytes=300)).orderBy("doc_id").collect() == whole
     assert [(r.n_words, r.n_hit, r.n_items) for r in whole] == [(42, 36, 7), (1, 0, 0), (0, 0, 0)]
-    found = decontam.contamination(docs, bench)
-    kept = {r.doc_id: r.text for r in decontam.remove_spans(docs, found).collect()}
-    assert kept[1].split() == ["x", "w36", "w37", "w38", "w39", "y"] and kept[2] == "clean" and kept[3] is None
-    assert {r.doc_id for r in decontam.drop_contaminated(docs, found).collect()} == {2, 3}
+    odd = docs.unionByName(docs.limit(0)).withColumns({"__id": F.lit(7), "spans": F.lit("s"), "n_hit": F.lit(1)})
+    odd = odd.unionByName(spark.createDataFrame([(1, "another text", 7, "s", 1)], odd.schema))  # an id that is there already
+    for options in ({}, {"block_bytes": 300}):
+        rows = decontam.remove_spans(odd, bench, **options)
+        assert rows.columns == odd.columns
+        kept = sorted((r.doc_id, r.text or "") for r in rows.collect())
+        assert [k for k, _ in kept] == [1, 1, 2, 3] and kept[0][1] == "another text" and kept[1][1].split() == ["x", "w36", "w37", "w38", "w39", "y"] and kept[2][1] == "clean"
+        assert sorted((r.doc_id, r.text) for r in decontam.clean_documents(odd, bench, **options).where("text IS NOT NULL").collect()) == [(1, "another text"), (2, "clean")]
+    named = spark.createDataFrame([("test/a-1", " ".join(f"w{k}" for k in range(12)))], "item_id string, text string")
+    assert decontam.contamination(docs, named).where("doc_id = 1").first()["items"] == ["test/a-1"]
+
+
+def test_rows_keep_to_themselves(spark):
+    """Repeated ids with other texts, and columns whose names operators use themselves."""
+    rows = [(0, f"shared\nown {k}", f"s{k}", 5, 6, "z") for k in range(9)] + [(0, "other\nfine", "s0", 5, 6, "z"), (None, "shared", None, 5, 6, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string, N_lines int, __id int, __places string")
+    for limit in (10**6, 1, 0):
+        out = linededup.remove_boilerplate(docs, 8, broadcast_lines=limit)
+        assert out.columns == ["doc_id", "text", "source", "__id", "__places", "n_lines", "n_removed"]
+        assert sorted((r.text, r.n_lines, r.n_removed) for r in out.collect()) == sorted([(f"own {k}", 2, 1) for k in range(9)] + [("other\nfine", 2, 0), ("", 1, 1)])
+    mail = docs.limit(2).withColumn("text", F.concat(F.lit("a@b.cd "), F.col("source")))
+    assert sorted(r.text for r in pii.redact(mail).collect()) == ["[email] s0", "[email] s1"] and pii.redact(mail).columns == docs.columns
+    labels = spark.createDataFrame([(k, k % 2) for k in range(40)], "doc_id long, quality int")
+    many = spark.createDataFrame([(k, "good words here" if k % 2 else "#### !!!! 0000", "row", 1.0) for k in range(40)], "doc_id long, text string, row string, score double")
+    good = quality.good_documents(many, labels, 0.5)
+    assert good.columns == many.columns and {r.doc_id for r in good.collect()} == set(range(1, 40, 2))
 
 
 @pytest.mark.parametrize("code", [tiff.NONE, tiff.LZW, tiff.DEFLATE, tiff.PACKBITS])
@@ -200,7 +222,7 @@ def test_personal_data_details(spark):
     assert got[0].spans == "email:5:13,email:15:20" and got[1].n_ip == 2 and got[2].n_card == 1 and got[3].n_phone == 1
     assert "number:11:25" in got[4].spans and "2020" not in got[4].spans and got[5].spans.startswith("masked:0:")
     assert got[6].spans == "" and got[7].n_card == 0 and got[8].spans == "email:2:8"
-    assert {r.doc_id: r.text for r in pii.redact(docs, found).collect()}[0] == "mail [email], [email]!"
+    assert {r.doc_id: r.text for r in pii.redact(docs).collect()}[0] == "mail [email], [email]!"
 
 
 def test_boilerplate_band_is_exact(spark):
