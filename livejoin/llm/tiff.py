@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 # Tags and codes of the file format.
-WIDTH, HEIGHT, BITS, COMPRESSION, PHOTOMETRIC = 256, 257, 258, 259, 262
+WIDTH, HEIGHT, BITS, COMPRESSION, PHOTOMETRIC, FILL_ORDER = 256, 257, 258, 259, 262, 266
 STRIP_OFFSETS, SAMPLES, ROWS_PER_STRIP, STRIP_COUNTS, PLANAR = 273, 277, 278, 279, 284
 PREDICTOR, TILE_WIDTH, TILE_HEIGHT, TILE_OFFSETS, TILE_COUNTS = 317, 322, 323, 324, 325
 NONE, LZW, DEFLATE, DEFLATE_OLD, PACKBITS = 1, 5, 8, 32946, 32773
@@ -170,9 +170,8 @@ def _directory(data: bytes, at: int, order: str) -> tuple[dict[int, tuple], int]
     return tags, struct.unpack_from(order + "I", data, at + 2 + 12 * n)[0]
 
 
-def pages(data: bytes):
-    """(width, height, samples, compression, predictor, pixels) of each page, in the order of the chain of
-    directories; pixels is an array of height x width x samples of 8 bits."""
+def walk(data: bytes):
+    """(number, page or the fault that kept it from being decoded) of each directory of the chain."""
     if len(data) < 8 or data[:2] not in (b"II", b"MM"):
         raise TiffError("no TIFF header")
     order = "<" if data[:2] == b"II" else ">"
@@ -185,15 +184,45 @@ def pages(data: bytes):
             raise TiffError("directories form a ring")
         seen.add(at)
         tags, at = _directory(data, at, order)
-        yield _page(data, tags)
+        try:
+            yield len(seen) - 1, _page(data, tags, order)
+        except (TiffError, struct.error, ValueError) as e:
+            yield len(seen) - 1, TiffError(str(e))
 
 
-def _page(data: bytes, tags: dict[int, tuple]):
+def pages(data: bytes):
+    """(width, height, samples, compression, predictor, pixels, bits) of each page, in the order of the chain of
+    directories; pixels is an array of height x width x samples, of 8 bits or, where bits is 16, of 16."""
+    for _, page in walk(data):
+        if isinstance(page, TiffError):
+            raise page
+        yield page
+
+
+def _values(block: bytes, rows: int, wide: int, samples: int, bits: int, order: str, predictor: int) -> np.ndarray:
+    """The samples of an unpacked strip or tile; rows begin at whole bytes."""
+    line = (wide * samples * bits + 7) // 8
+    if len(block) < rows * line:
+        raise TiffError("a strip or tile is too short")
+    if bits == 16:
+        values = np.frombuffer(block, order + "u2", rows * wide * samples).astype(np.uint16)
+    else:
+        values = np.frombuffer(block, np.uint8, rows * line).reshape(rows, line)
+        if bits < 8:
+            parts = np.unpackbits(values, axis=1).reshape(rows, -1, bits)
+            values = (parts << np.arange(bits - 1, -1, -1, dtype=np.uint8)).sum(axis=2, dtype=np.uint8)[:, : wide * samples]
+    values = values.reshape(rows, wide, samples)
+    return np.cumsum(values, axis=1, dtype=values.dtype) if predictor == 2 else values
+
+
+def _page(data: bytes, tags: dict[int, tuple], order: str):
     try:
         width, height = tags[WIDTH][0], tags[HEIGHT][0]
         samples, code, predictor = tags.get(SAMPLES, (1,))[0], tags.get(COMPRESSION, (1,))[0], tags.get(PREDICTOR, (1,))[0]
-        if set(tags.get(BITS, (1,))) != {8} or tags.get(PLANAR, (1,))[0] != 1 and samples > 1 or predictor not in (1, 2):
-            raise TiffError("only 8-bit samples stored together, with horizontal differences or none")
+        depths, planes = set(tags.get(BITS, (1,))), samples if tags.get(PLANAR, (1,))[0] == 2 else 1
+        bits = depths.pop()
+        if depths or bits not in (1, 2, 4, 8, 16) or predictor not in (1, 2) or predictor == 2 and bits < 8 or tags.get(FILL_ORDER, (1,))[0] != 1:
+            raise TiffError("only samples of one depth of 1, 2, 4, 8 or 16 bits, horizontal differences of whole bytes, and bits from the top")
         tiled = TILE_OFFSETS in tags
         wide = tags[TILE_WIDTH][0] if tiled else width
         high = tags[TILE_HEIGHT][0] if tiled else min(tags.get(ROWS_PER_STRIP, (height,))[0], height)
@@ -201,44 +230,51 @@ def _page(data: bytes, tags: dict[int, tuple]):
     except KeyError as e:
         raise TiffError(f"tag {e} is missing") from e
     across, down = -(-width // max(wide, 1)), -(-height // max(high, 1))
-    if len(offsets) != len(counts) or len(offsets) < across * down:
+    if len(offsets) != len(counts) or len(offsets) < across * down * planes:
         raise TiffError("too few strips or tiles")
-    out = np.zeros((height, width, samples), np.uint8)
-    for k in range(across * down):
-        top, leftmost = k // across * high, k % across * wide
+    out = np.zeros((height, width, samples), np.uint16 if bits == 16 else np.uint8)
+    each = samples // planes
+    for k in range(across * down * planes):
+        plane, place = divmod(k, across * down)
+        top, leftmost = place // across * high, place % across * wide
         rows = high if tiled else min(high, height - top)
-        size = rows * wide * samples
-        block = _unpack(code, data[offsets[k] : offsets[k] + counts[k]], size)
-        if len(block) < size:
-            raise TiffError("a strip or tile is too short")
-        block = np.frombuffer(block, np.uint8, size).reshape(rows, wide, samples)
-        if predictor == 2:
-            block = np.cumsum(block, axis=1, dtype=np.uint8)
-        part = block[: height - top, : width - leftmost]
-        out[top : top + part.shape[0], leftmost : leftmost + part.shape[1]] = part
-    return width, height, samples, code, predictor, out
-
-
-def encode(images: list[np.ndarray], code: int = DEFLATE, predictor: int = 1, rows_per_strip: int = 64, tile: int | None = None, order: str = "<", level: int = 1) -> bytes:
-    """A TIFF of 8-bit images (height x width x samples), in strips or in square tiles."""
+        block = _unpack(code, data[offsets[k] : offsets[k] + counts[k]], rows * ((wide * each * bits + 7) // 8))
+        part = _values(block, rows, wide, each, bits, order, predictor)[: height - top, : width - leftmost]
+        out[top : top + part.shape[0], leftmost : leftmost + part.shape[1], plane * each : plane * each + each] = part
+    return width, height, samples, code, predictor, out, bits
+
+
+def _bytes(block: np.ndarray, bits: int, order: str) -> bytes:
+    if bits == 16:
+        return block.astype(order + "u2").tobytes()
+    if bits == 8:
+        return np.ascontiguousarray(block, np.uint8).tobytes()
+    parts = (block.reshape(len(block), -1, 1).astype(np.uint8) >> np.arange(bits - 1, -1, -1, dtype=np.uint8)) & 1
+    return np.packbits(parts.reshape(len(block), -1), axis=1).tobytes()
+
+
+def encode(images: list[np.ndarray], code: int = DEFLATE, predictor: int = 1, rows_per_strip: int = 64, tile: int | None = None, order: str = "<", level: int = 1, bits: int = 8, planar: bool = False) -> bytes:
+    """A TIFF of images (height x width x samples), in strips or in square tiles, with samples of `bits` together or,
+    if `planar`, one plane after the other."""
     out = bytearray((b"II" if order == "<" else b"MM") + struct.pack(order + "HI", 42, 0))
     link = 4
     for image in images:
         height, width, samples = image.shape
         step_y, step_x = (tile, tile) if tile else (rows_per_strip, width)
         offsets, counts = [], []
-        for top in range(0, height, step_y):
-            for leftmost in range(0, width, step_x):
-                block = image[top : top + step_y, leftmost : leftmost + step_x]
-                if tile:
-                    block = np.pad(block, ((0, tile - block.shape[0]), (0, tile - block.shape[1]), (0, 0)))
-                if predictor == 2:
-                    block = np.diff(block, axis=1, prepend=np.zeros_like(block[:, :1]))
-                packed = _pack(code, np.ascontiguousarray(block).tobytes(), level)
-                offsets.append(len(out))
-                counts.append(len(packed))
-                out += packed
-        entries = [(WIDTH, 4, [width]), (HEIGHT, 4, [height]), (BITS, 3, [8] * samples), (COMPRESSION, 3, [code]), (PHOTOMETRIC, 3, [1 if samples < 3 else 2]), (SAMPLES, 3, [samples]), (PREDICTOR, 3, [predictor])]
+        for layer in [image[:, :, k : k + 1] for k in range(samples)] if planar else [image]:
+            for top in range(0, height, step_y):
+                for leftmost in range(0, width, step_x):
+                    block = layer[top : top + step_y, leftmost : leftmost + step_x]
+                    if tile:
+                        block = np.pad(block, ((0, tile - block.shape[0]), (0, tile - block.shape[1]), (0, 0)))
+                    if predictor == 2:
+                        block = np.diff(block, axis=1, prepend=np.zeros_like(block[:, :1]))
+                    packed = _pack(code, _bytes(block, bits, order), level)
+                    offsets.append(len(out))
+                    counts.append(len(packed))
+                    out += packed
+        entries = [(WIDTH, 4, [width]), (HEIGHT, 4, [height]), (BITS, 3, [bits] * samples), (COMPRESSION, 3, [code]), (PHOTOMETRIC, 3, [1 if samples < 3 else 2]), (SAMPLES, 3, [samples]), (PREDICTOR, 3, [predictor]), *([(PLANAR, 3, [2])] if planar else [])]
         entries += [(TILE_WIDTH, 4, [tile]), (TILE_HEIGHT, 4, [tile]), (TILE_OFFSETS, 4, offsets), (TILE_COUNTS, 4, counts)] if tile else [(ROWS_PER_STRIP, 4, [rows_per_strip]), (STRIP_OFFSETS, 4, offsets), (STRIP_COUNTS, 4, counts)]
         body = bytearray()
         out += b"\0" * (len(out) % 2)
@@ -260,34 +296,40 @@ def encode(images: list[np.ndarray], code: int = DEFLATE, predictor: int = 1, ro
 
 
 def _rows_of(batches):
-    names = [f.name for f in _PAGE]
+    fields = list(_PAGE)
+
+    def row(batch, k: int, *values) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([batch.column(0).slice(k, 1), *(pa.array([v], f.type) for v, f in zip(values, fields[1:], strict=True))], [f.name for f in fields])
+
     for batch in batches:
         for k in range(len(batch)):
-            rows = []
             data = batch.column(1)[k].as_py()
-            if data is not None:
-                try:
-                    for n, (width, height, samples, code, predictor, pixels) in enumerate(pages(data)):
-                        yield pa.RecordBatch.from_arrays([batch.column(0).slice(k, 1), *(pa.array([v], f.type) for v, f in zip((n, width, height, samples, code, predictor, pixels.tobytes(), None), list(_PAGE)[1:], strict=True))], names)
-                    continue
-                except (TiffError, struct.error) as e:
-                    rows.append(str(e))
-            else:
-                rows.append("null")
-            yield pa.RecordBatch.from_arrays([batch.column(0).slice(k, 1), *(pa.array([v], f.type) for v, f in zip((-1, None, None, None, None, None, None, rows[0]), list(_PAGE)[1:], strict=True))], names)
+            try:
+                if data is None:
+                    raise TiffError("null")
+                for n, page in walk(data):
+                    if isinstance(page, TiffError):
+                        yield row(batch, k, n, *[None] * 7, str(page))
+                    else:
+                        width, height, samples, code, predictor, pixels, bits = page
+                        yield row(batch, k, n, width, height, samples, code, predictor, bits, pixels.astype(pixels.dtype.newbyteorder("<")).tobytes(), None)
+            except (TiffError, struct.error) as e:
+                yield row(batch, k, -1, *[None] * 7, str(e))
 
 
-_PAGE = pa.schema([("id", pa.int64()), ("page", pa.int64()), ("width", pa.int64()), ("height", pa.int64()), ("samples", pa.int64()), ("compression", pa.int64()), ("predictor", pa.int64()), ("pixels", pa.binary()), ("error", pa.string())])
+_PAGE = pa.schema([("id", pa.int64()), *((n, pa.int64()) for n in ("page", "width", "height", "samples", "compression", "predictor", "bits")), ("pixels", pa.binary()), ("error", pa.string())])
 
 
 def decode_pages(media: DataFrame, id_col: str, data_col: str) -> DataFrame:
-    """One row per page of each file: id, page, width, height, samples, compression, predictor, pixels, error.
+    """One row per page of each file: id, page, width, height, samples, compression, predictor, bits, pixels, error.
 
-    A null or broken file gives one row with page -1 and the reason in error, after the pages that could be
-    read before the fault.  Repeated rows are each decoded; other columns are ignored.
+    pixels has a byte for each sample, or two with the low one first where bits is 16.  A page that cannot be decoded
+    gives its number and the reason in error, and the chain goes on; a null file, or one whose chain is broken, gives a
+    row with page -1 after the pages before the fault.  Repeated rows are each decoded; other columns are ignored.
+    Fill orders from the bottom, floating point and compressions other than none, PackBits, LZW and deflate are faults.
     """
     return media.select(F.col(id_col).cast("long").alias("id"), F.col(data_col)).mapInArrow(
-        _rows_of, "id long, page long, width long, height long, samples long, compression long, predictor long, pixels binary, error string"
+        _rows_of, "id long, page long, width long, height long, samples long, compression long, predictor long, bits long, pixels binary, error string"
     )
 
 
@@ -321,7 +363,7 @@ def _features(batches):
         for data in batch.column(2):
             media = data.as_py()
             read, digest, size, tail, counts, shape = 0, hashlib.sha256(), 0, b"", np.zeros(256, np.int64), []
-            for width, height, _, code, predictor, pixels in pages(media):
+            for width, height, _, code, predictor, pixels, _ in pages(media):
                 raw = pixels.tobytes()
                 digest.update(raw)
                 size, tail, read = size + len(raw), (tail + raw)[-16:], read + 1

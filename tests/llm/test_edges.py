@@ -128,6 +128,28 @@ def test_tiff_round_trip(code, shape):
             assert all(np.array_equal(a, b) for a, b in zip(images, back, strict=True))
 
 
+@pytest.mark.parametrize("bits", [1, 2, 4, 16])
+@pytest.mark.parametrize("planar", [True, False])
+def test_tiff_depths_and_planes(bits, planar):
+    r = np.random.default_rng(bits)
+    images = [r.integers(0, 1 << bits, s).astype(np.uint16 if bits == 16 else np.uint8) for s in ((19, 21, 3), (1, 1, 1), (8, 8, 2))]
+    for order in "<>":
+        for shape in ({"rows_per_strip": 5}, {"tile": 16}):
+            for predictor in (1, 2) if bits == 16 else (1,):
+                back = [p[5] for p in tiff.pages(tiff.encode(images, tiff.LZW, predictor, order=order, bits=bits, planar=planar, **shape))]
+                assert all(np.array_equal(a, b) for a, b in zip(images, back, strict=True))
+
+
+def test_tiff_page_that_cannot_be_read(spark):
+    """The pages behind it are read all the same."""
+    images = [np.full((4, 4, 1), k, np.uint8) for k in range(3)]
+    data = bytearray(tiff.encode(images, tiff.NONE))
+    at = [k for k in range(0, len(data) - 12) if data[k : k + 8] == tiff.struct.pack("<HHI", tiff.COMPRESSION, 3, 1)]
+    data[at[1] + 8 : at[1] + 10] = tiff.struct.pack("<H", 99)
+    got = {r.page: r for r in tiff.decode_pages(spark.createDataFrame([(1, bytes(data))], "doc_id long, data binary"), "doc_id", "data").collect()}
+    assert sorted(got) == [0, 1, 2] and got[1].error and got[1].pixels is None and got[2].pixels == b"\x02" * 16 and got[0].error is None
+
+
 def test_tiff_codecs_and_faults(spark):
     r = random.Random(2)
     for n in (0, 1, 2, 127, 128, 129, 5000, 40000):
