@@ -184,6 +184,14 @@ def pipeline(spec: QuerySpec, tables: dict[str, DataFrame], hint: str = "shuffle
     return project(chain(spec, relations), spec.out)
 
 
+def sql_count(spark: SparkSession, sql_of, tables: dict[str, DataFrame]) -> DataFrame:
+    """The query as one plain SQL statement of the same session; `sql_of` makes it from a table's name to its view's."""
+    view = lambda name: f"livejoin_{name}"
+    for name, df in tables.items():
+        df.createOrReplaceTempView(view(name))
+    return spark.sql(sql_of(view))
+
+
 def dead_probes(spec: QuerySpec, tables: dict[str, DataFrame]) -> DataFrame:
     """(step, rows): rows of each step of the plain pipeline that never reach the answer."""
     relations, order, out = relations_of(spec, tables), _order(spec), None
@@ -216,13 +224,13 @@ class EventPush:
     the other inputs, and what results is sent out.  Nothing is shared and no answer is kept."""
 
     def __init__(self, spark: SparkSession, spec: QuerySpec, tables: dict[str, DataFrame]) -> None:
-        self.spec, self.inputs = spec, relations_of(spec, tables)
+        self.spec, self.inputs = spec, materialise_all(relations_of(spec, tables))
 
     def push(self, update: dict[str, DataFrame]) -> DataFrame:
         out = None
         for atom in self.spec.atoms:
             if atom.table in update:
-                part = base_relation(self.spec, atom.alias, update[atom.table])
+                part = materialise(base_relation(self.spec, atom.alias, update[atom.table]))
                 term = project(chain(self.spec, {**self.inputs, atom.alias: part}, atom.alias), self.spec.out)
                 out = term if out is None else plus(out, term)
                 self.inputs[atom.alias] = plus(self.inputs[atom.alias], part)

@@ -44,7 +44,7 @@ def apply_base(relation: DataFrame, change: DataFrame, on_negative: str = "error
 
 def node_change(node: Node, changes: dict[int, DataFrame | None], old: dict[int, DataFrame], new: dict[int, DataFrame], buckets: int | None = None) -> DataFrame | None:
     """A node's change: the guard's change against the other child as it was, and the other's change against
-    the guard as it now is, of which only tuples with a touched key are read, or without keys those within the
+    the guard as it now is; of either only tuples with a touched key are summed up, or without keys those within the
     outermost bounds of the change."""
     guard = node.children[0]
     first = changes.get(guard.id)
@@ -52,11 +52,11 @@ def node_change(node: Node, changes: dict[int, DataFrame | None], old: dict[int,
         return None if first is None else node_relation(node, [first], buckets)
     other = node.children[1]
     second = changes.get(other.id)
-    terms = []
+    terms, keys = [], sorted(guard.label & other.label)
     if first is not None:
-        terms.append(node_relation(node, [first, old[other.id]], buckets))
+        beside = restrict(old[other.id], first.select(*keys).distinct()) if keys else old[other.id]
+        terms.append(node_relation(node, [first, beside], buckets))
     if second is not None:
-        keys = sorted(guard.label & other.label)
         touched = restrict(new[guard.id], second.select(*keys).distinct()) if keys else reachable(new[guard.id], second, list(node.edges[1]))
         terms.append(node_relation(node, [touched, second], buckets))
     if not terms:

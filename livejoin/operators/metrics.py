@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import time
-from collections.abc import Callable
+from collections.abc import Callable, Iterable
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
@@ -33,14 +33,49 @@ def timed(action: Callable[[], int]) -> Run:
     return Run(time.perf_counter() - began, rows)
 
 
-def capped(action: Callable[[], int], size: Callable[[], int], max_rows: int) -> Run:
-    """Runs `action` unless what it would keep, by `size`, is over the cap; then the time until that was known."""
+def capped(steps: Iterable[Callable[[], object]], size: Callable[[], int], max_rows: int) -> Run:
+    """Runs the steps until they are done or what is kept passes the cap; then the time that it took to get there.
+    Measuring the size is not part of the time."""
+    seconds, rows = 0.0, 0
+    for step in steps:
+        began = time.perf_counter()
+        step()
+        seconds += time.perf_counter() - began
+        rows = size()
+        if rows > max_rows:
+            return Run(seconds, rows, "capped")
+    return Run(seconds, rows)
+
+
+def stored_bytes(tables: Iterable[DataFrame]) -> int:
+    """Bytes of the files that tables are read from, each once."""
+    total, seen = 0, set()
+    for df in tables:
+        jvm = df.sparkSession._jvm
+        conf = df.sparkSession._jsparkSession.sessionState().newHadoopConf()
+        for name in df.inputFiles():
+            if name not in seen:
+                seen.add(name)
+                path = jvm.org.apache.hadoop.fs.Path(name)
+                total += path.getFileSystem(conf).getFileStatus(path).getLen()
+    return total
+
+
+def listed(rows: DataFrame) -> Run:
+    """Time to list an answer to its end, without keeping it."""
     began = time.perf_counter()
-    rows = size()
-    if rows > max_rows:
-        return Run(time.perf_counter() - began, rows, "capped")
-    rows = action()
-    return Run(time.perf_counter() - began, rows)
+    rows.write.format("noop").mode("overwrite").save()
+    return Run(time.perf_counter() - began, 0)
+
+
+def listing_against_array(rep: LiveRep, array: DataFrame) -> tuple[Run, Run]:
+    """(listing from the representation, reading a written answer)."""
+    return listed(rep.result()), listed(array)
+
+
+def membership_seconds(rep: LiveRep, tuples: DataFrame) -> float:
+    """Time to look a batch of tuples up."""
+    return listed(rep.contains(tuples)).seconds
 
 
 def throughput(run: Run, updates: int) -> float:

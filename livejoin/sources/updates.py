@@ -33,6 +33,12 @@ def final_sql(name: str) -> str:
     return f"(SELECT * FROM {name} WHERE {key} % 10 <> 1)" if key else name
 
 
+def micro_batches(tables: dict[str, DataFrame], parts: int) -> list[dict[str, DataFrame]]:
+    """A stream that inserts all rows of the tables, interleaved by a hash of the row, as a list of updates."""
+    own = lambda df: F.pmod(F.xxhash64(*df.columns), F.lit(parts))
+    return [{name: df.where(own(df) == k).withColumn(W, F.lit(1).cast("long")) for name, df in tables.items()} for k in range(parts)]
+
+
 def interleave(spark: SparkSession, sf_dir: str, names: list[str], order: str = "hash") -> DataFrame:
     """(seq, rel, op, row as JSON): all rows of the tables as one ordered stream of inserts.
 

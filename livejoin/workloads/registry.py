@@ -193,6 +193,8 @@ def _baseline(kind: str, name: str, spark: SparkSession, sf_dir: str) -> DataFra
         rows = baselines.pipeline(spec, tables, kind)
     elif kind == "two_pass":
         rows = baselines.two_pass(spec, tables)
+    elif kind == "sql":
+        return baselines.sql_count(spark, partial(specs.sql_of, spec), tables)
     elif kind == "array":
         rows = baselines.ArrayAnswer(spark, spec, tables).result()
     else:
@@ -358,6 +360,7 @@ WHOLE_GROUPS = ["w_i1_by_supplier", "w_i4_by_key"]
 BASELINES = {
     "b_recompute_fq4": ("recompute", "w_fq4"), "b_delta1_fq3": ("delta1", "w_fq3"), "b_deltah_fq3": ("deltah_all", "w_fq3"), "b_deltah_left_fq1": ("deltah_left-deep", "w_fq1"), "b_deltah_i4": ("deltah_all", "w_i4"), "b_delta1_i3": ("delta1", "w_i3"),
     "b_array_fq4": ("array", "w_fq4"), "b_pipe_hash_fq1": ("shuffle_hash", "w_fq1"), "b_pipe_merge_fq1": ("merge", "w_fq1"), "b_two_pass_fq1": ("two_pass", "w_fq1"), "b_two_pass_fq5": ("two_pass", "w_fq5"), "b_event_i1": ("event", "w_i1"), "b_event_i4": ("event", "w_i4"),
+    "b_sql_fq1": ("sql", "w_fq1"), "b_sql_fq4": ("sql", "w_fq4"), "b_sql_h13": ("sql", "w_h13"), "b_sql_i10": ("sql", "w_i10"), "b_sql_fraud_step": ("sql", "w_fraud_step"),
 }
 
 
@@ -401,6 +404,48 @@ def _whole_count_sql(name: str, source: Callable[[str], str] = lambda t: t) -> s
     return f"SELECT CAST(coalesce(sum(cnt), 0) AS BIGINT) AS total FROM ({rows}) q"
 
 
+def _node_specs(spec: QuerySpec) -> list[tuple[int, str, QuerySpec, QuerySpec]]:
+    """(id, label, the node's relation as a query of the atoms below it, the smallest atom with its label)."""
+    out = []
+    for n in hypergraph.build_plan(spec).root.walk():
+        below, names = list(n.walk()), tuple(sorted(n.label))
+        atoms = tuple(spec.atom(m.atom) for m in below if m.atom)
+        preds = tuple(p for m in below for edge in m.edges for p in edge)
+        cover = next(m.atom for m in below if m.atom and n.label <= m.label)
+        out.append((n.id, n.atom or "{" + ",".join(names) + "}", QuerySpec(n.atom or "node", atoms, names, preds), QuerySpec("cover", (spec.atom(cover),), names)))
+    return out
+
+
+def _footprint_sql(spec: QuerySpec) -> str:
+    return " UNION ALL ".join(f"SELECT {k} AS node, '{label}' AS label, count(*) AS tuples, CAST(sum(cnt) AS BIGINT) AS weight FROM ({specs.sql_of(own)}) q{k}" for k, label, own, _ in _node_specs(spec))
+
+
+def _linear_sql(spec: QuerySpec) -> str:
+    return " UNION ALL ".join(f"SELECT {k} AS node, (SELECT count(*) FROM ({specs.sql_of(own)}) a) <= (SELECT count(*) FROM ({specs.sql_of(cover)}) b) AS \"linear\"" for k, _, own, cover in _node_specs(spec))
+
+
+def _work_sql(spec: QuerySpec) -> str:
+    parts = []
+    for k, label, own, _ in _node_specs(spec):
+        if own.out:
+            changed = f"(SELECT count(*) FROM ({specs.delta_sql(own, base_sql, final_sql)}) d)"
+        else:
+            changed = f"(SELECT count(*) FROM ({specs.sql_of(own, base_sql)}) a, ({specs.sql_of(own, final_sql)}) b WHERE a.cnt <> b.cnt)"
+        parts.append(f"SELECT {k} AS node, '{label}' AS label, {changed} AS changed")
+    return " UNION ALL ".join(parts)
+
+
+def _dead_probes_sql(spec: QuerySpec) -> str:
+    """Tuples of each beginning of the plain pipeline that no full tuple continues; atoms in the given order."""
+    parts = []
+    for k in range(1, len(spec.atoms)):
+        names = tuple(dict.fromkeys(v for a in spec.atoms[:k] for v in a.vars))
+        columns = ", ".join(names)
+        early, full = specs.sql_of(QuerySpec("early", spec.atoms[:k], names)), specs.sql_of(QuerySpec("full", spec.atoms, names))
+        parts.append(f"SELECT {k} AS step, count(*) AS rows FROM (SELECT {columns} FROM ({early}) a EXCEPT SELECT {columns} FROM ({full}) b) q{k}")
+    return " UNION ALL ".join(parts)
+
+
 def oracle_sql() -> dict[str, str]:
     plain = {n: specs.sql_of(s) for n, s in ALL.items()}
     out = {n: plain[n] for n in FULL}
@@ -430,6 +475,8 @@ def oracle_sql() -> dict[str, str]:
     out |= {f"m_dead_rows_{n}": "SELECT CAST(0 AS BIGINT) AS rows" for n in ("fq4", "i3", "fraud_step")}
     out |= {f"m_output_size_{n}": f"SELECT count(*) AS support, CAST(sum(cnt) AS BIGINT) AS weight FROM ({plain['w_' + n]}) q" for n in ("fq3", "i6")}
     out["m_database_size_fq3"] = "SELECT (SELECT count(*) FROM customer) + (SELECT count(*) FROM supplier) + (SELECT count(*) FROM nation) AS database"
+    out |= {f"m_linear_size_{n}": _linear_sql(ALL[f"w_{n}"]) for n in ("fq1", "fqx", "i4")}
+    out |= {"m_footprint_fqx": _footprint_sql(ALL["w_fqx"]), "m_update_work_fq3": _work_sql(ALL["w_fq3"]), "m_dead_probes_h3": _dead_probes_sql(ALL["w_h3"])}
     out["push_fraud_sum"] = plain["w_fraud_step"]
     step = ALL["w_fraud_step"]
     out["push_tuple_seq"] = f"SELECT {', '.join(step.out)}, greatest(id1, id2, id3) AS seq, cnt FROM ({plain['w_fraud_step']}) q WHERE id1 % 2 = 1 OR id2 % 2 = 1 OR id3 % 2 = 1"
