@@ -24,6 +24,8 @@ from livejoin.plans.model import Ineq, Predicate, W
 
 BUCKETS = 64  # ranges that a sweep without keys is cut into
 KEY_BUCKETS = 16  # ranges that each key's sweep is cut into, so that a hot key is spread
+SPLIT_ROWS = 500_000  # points that one task may sort: with more, a sweep is cut into ranges
+PAIRS = 4_000_000  # pairs of equal keys that are tested one by one: with more, they are listed by ranks
 BLOCK = 64  # ranks that are joined at once: at most two blocks for each row hold ranks that it does not meet
 
 
@@ -126,12 +128,14 @@ def with_range(points: DataFrame, column: str, buckets: int) -> DataFrame:
 def running_totals(points: DataFrame, keys: list[str], own: list[str], ordering: list[Column], buckets: int | None = None) -> DataFrame:
     """`points` with the columns `own` summed up to each row within its key, in the order of `__at` and then `ordering`.
 
-    The rows are cut into ranges of `__at` whose totals are carried over, so neither a hot key nor the lack of one
-    gathers all rows in a task; 1 range means none.  The points are written first: they are read three times.
+    Where there are more than SPLIT_ROWS, they are cut into ranges of `__at` whose totals are carried over, so neither
+    a hot key nor the lack of one gathers all rows in a task; `buckets` asks for a number of ranges, 1 for none.  The
+    points are written first: they are counted, and read three times by the ranges.
     """
     points = materialise(points)
     order = [F.col("__at").asc_nulls_first(), *ordering]
-    buckets = (KEY_BUCKETS if keys else BUCKETS) if buckets is None else buckets
+    if buckets is None:
+        buckets = 1 if points.count() <= SPLIT_ROWS else KEY_BUCKETS if keys else BUCKETS
     if buckets <= 1:
         running = Window.partitionBy(*keys).orderBy(*order).rowsBetween(Window.unboundedPreceding, 0)
         return points.withColumns({c: F.sum(c).over(running) for c in own})
@@ -266,11 +270,25 @@ def theta_join(left: DataFrame, right: DataFrame, preds: list[Predicate]) -> Dat
     return join(left, right, condition)
 
 
-def expand(left: DataFrame, child: DataFrame, preds: list[Predicate], block: int = BLOCK, source: DataFrame | None = None) -> DataFrame:
+def _most(child: DataFrame, keys: list[str]) -> int:
+    """The tuples of the key that has most."""
+    counted = child.groupBy(*keys).agg(F.count(F.lit(1)).alias("n")) if keys else child.agg(F.count(F.lit(1)).alias("n"))
+    return counted.agg(F.coalesce(F.max("n"), F.lit(0))).first()[0]
+
+
+def pairs_of(left: DataFrame, child: DataFrame, keys: list[str]) -> int:
+    """How many pairs of equal keys there are, from the keys' counts."""
+    a, b = (df.groupBy(*keys).agg(F.count(F.lit(1)).cast("double").alias(n)) for df, n in ((left, "__a"), (child, "__b")))
+    both = a.join(b, keys) if keys else a.crossJoin(b)
+    return int(both.agg(F.coalesce(F.sum(F.col("__a") * F.col("__b")), F.lit(0.0))).first()[0])
+
+
+def expand(left: DataFrame, child: DataFrame, preds: list[Predicate], block: int = BLOCK, source: DataFrame | None = None, pairs: int = PAIRS) -> DataFrame:
     """The pairs of a left row and a child tuple that agree on shared variables and fit the predicates.
 
     Inequalities are listed by ranks: besides the pairs that fit, at most two blocks of tuples are looked at for
-    each left row.  Opaque conditions are tested on the way.  `source` is a smaller relation with the left rows'
+    each left row.  Where no key has more than four blocks of tuples, or where the keys' counts tell that there are at
+    most `pairs` pairs at all, these are tested one by one.  Opaque conditions are tested on the way.  `source` is a smaller relation with the left rows'
     keys and compared values, such as the node that they were listed from.
     """
     mine, theirs = set(variables(left)), set(variables(child))
@@ -286,6 +304,8 @@ def expand(left: DataFrame, child: DataFrame, preds: list[Predicate], block: int
     if not ordered:
         return theta_join(left, child, crossing)
     keys = [v for v in variables(child) if v in mine]
+    if pairs and (_most(child, keys) <= 4 * block or source is None and pairs_of(left, child, keys) <= pairs):
+        return theta_join(left, child, crossing)
     order = [*variables(left), *[v for v in variables(child) if v not in mine], W, *measure_columns(left), *measure_columns(child)]
     first, last = _ordered(ordered, mine, theirs)
     for depth, p in enumerate(first):

@@ -45,8 +45,8 @@ def result(root: Node, relations: dict[int, DataFrame], start: DataFrame | None
     if root.frontier:
         return own
     rows = support(own)
-    for child, edge in _by_size(root):
-        rows = descend(rows, child, relations, edge, own)
+    for k, (child, edge) in enumerate(_by_size(root)):
+        rows = descend(rows, child, relations, edge, own if k else None)  # at first the rows are the root's own
     return rows
 
 

@@ -187,7 +187,7 @@ def test_sweep_with_ties_and_nulls(spark, op, keyed):
     for buckets in (0, 3):
         got = {x.id: x[W] for x in ineq.counted_semijoin(guard, other, [Ineq("x", op, "z")], buckets).collect()}
         assert got == want
-    pairs = ineq.expand(guard, other, [Ineq("x", op, "z")], 3).groupBy("id").agg(F.sum(W).alias(W))
+    pairs = ineq.expand(guard, other, [Ineq("x", op, "z")], 3, pairs=0).groupBy("id").agg(F.sum(W).alias(W))
     assert {x.id: x[W] for x in pairs.collect()} == want
 
 

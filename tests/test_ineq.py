@@ -37,9 +37,11 @@ def by_bytes(v):
 
 
 @pytest.mark.parametrize(("pair", "keyed"), [(p, k % 2 == 0) for k, p in enumerate(PAIRS)] + [("int-double", False), ("decimals", False)])
-def test_types_that_differ(spark, pair, keyed):
+def test_types_that_differ(spark, monkeypatch, pair, keyed):
     kind, xs, other, zs = PAIRS[pair]
     r = random.Random(pair)
+    monkeypatch.setattr(ineq.expand, "__defaults__", (ineq.BLOCK, None, 0))  # small tables too are listed by ranks
+    monkeypatch.setattr(ineq, "SPLIT_ROWS", 3 if keyed else 500)
     left = [(k % 2, x, 1 + k % 3) for k, x in enumerate(xs)]
     right = [(k % 2, z, 1) for z in zs for k in (0, 1)]
     gone = [(*left[0][:2], -left[0][2])]
@@ -98,8 +100,8 @@ def test_several_pairs_of_columns(spark, case, keyed):
     got = {tuple(x)[:4]: x[W] for x in ineq.counted_semijoin(guard, other, preds).collect()}
     assert got == weights
     names = ["k", "a1", "a2", "a3"] + (["b1", "b2", "b3"] if keyed else ["j", "b1", "b2", "b3"])
-    for block in (1, 64):
-        listed = ineq.expand(guard, other, preds, block).collect()
+    for block, pairs in ((1, 0), (64, 0), (64, ineq.PAIRS)):
+        listed = ineq.expand(guard, other, preds, block, pairs=pairs).collect()
         assert len(listed) == len(want) and {tuple(x[n] for n in names): x[W] for x in listed} == want
     kept = {tuple(x)[:4] for x in ineq.reachable(guard, other, preds).collect()}
     assert kept >= weights.keys()
