@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from livejoin.llm.store import materialise
-from livejoin.llm.text import WordHasher, alnum_table, mix, row_slices, string_bytes
+from livejoin.llm.text import WordHasher, alnum_table, column_of, mix, row_slices, string_bytes, whole_rows
 
 BLOCK_BYTES = 32 << 20  # item text that one broadcast holds; more items are taken in further blocks
 _BITS = 20
@@ -53,14 +53,14 @@ def _index(items: list[tuple[str | None, bytes]], width: int) -> dict:
     return {"text": b" ".join(parts), "names": [name for name, _ in items], "sizes": out}
 
 
-def _scanner(shared):
+def _scanner(shared, place: int | None):
     """Per text: doc_id, n_words, the hit spans (bytes and words) and the items found."""
 
     def scan(batches):
         index, hasher = shared.value, WordHasher(alnum_table())
         whole, names = index["text"], index["names"]
         for batch in batches:
-            offs, raw = string_bytes(batch.column(1))
+            offs, raw = string_bytes(column_of(batch, place))
             for i, j in row_slices(offs):
                 starts, ends, words, first = hasher(offs[i : j + 1], raw)
                 clean = None
@@ -125,9 +125,11 @@ def _merge(parts):
     return F.aggregate(spans, F.slice(spans, 1, 0), step)
 
 
-def contamination(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 10, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+def contamination(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 10, block_bytes: int = BLOCK_BYTES, place: int | None = None) -> DataFrame:
     """One row for each row of `docs`: doc_id, n_words, spans and items.
 
+    With `place` the id is a struct and the text its field of that number.
+
     Words are runs of letters and digits of ASCII (A-Z lower-cased) and of all other non-ASCII characters.
     A window is `width` consecutive words of an item; an item of fewer words, but not none, is one window.
     spans are the merged places in the text that windows cover, in words and in bytes of UTF-8; items are
@@ -137,17 +139,17 @@ def contamination(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id",
     The items' windows are broadcast in blocks of bounded size; with several blocks each reads the texts
     once and the spans of a text are merged afterwards.
     """
-    source = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
+    source = docs.select(F.col(id_col).alias("doc_id"), *([F.col(text_col).alias("text")] if place is None else []))
     wanted = benchmark.select(F.col("item_id").cast("string").alias("item_id"), F.col("text").alias("text"))
     blocks, context = _blocks(wanted, block_bytes), docs.sparkSession.sparkContext
     found = None
     if len(blocks) > 1:
-        source = source.withColumn("doc_id", F.struct("doc_id", F.monotonically_increasing_id().alias("row")))
-        source = materialise(source)
+        text = F.col("text") if place is None else F.col(f"doc_id.c{place}")
+        source = materialise(source.select(F.struct("doc_id", F.monotonically_increasing_id().alias("row")).alias("doc_id"), text.alias("text")))
     for block in blocks:
         rows = [(r.item_id, (r.text or "").encode()) for r in block.toLocalIterator()]
         kind = source.schema["doc_id"].dataType.simpleString()
-        part = source.mapInArrow(_scanner(context.broadcast(_index(rows, width))), f"doc_id {kind}, {_SCHEMA}")
+        part = source.mapInArrow(_scanner(context.broadcast(_index(rows, width)), place if len(blocks) == 1 else None), f"doc_id {kind}, {_SCHEMA}")
         found = part if found is None else found.union(part)
     if len(blocks) == 1:
         return found
@@ -165,8 +167,7 @@ def digest(found: DataFrame) -> DataFrame:
 def _scanned(docs: DataFrame, benchmark: DataFrame, text_col: str, **options) -> DataFrame:
     """The columns doc_id (a struct of all of a row's columns, by number) and spans: rows keep their texts by them, so
     neither ids nor joins are needed."""
-    whole = F.struct(*[F.col(f"`{c}`").alias(f"c{k}") for k, c in enumerate(docs.columns)])
-    return contamination(docs.select(whole.alias("doc_id"), F.col(text_col).alias("text")), benchmark, **options)
+    return contamination(whole_rows(docs), benchmark, place=docs.columns.index(text_col), **options)
 
 
 def remove_spans(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", **options) -> DataFrame:

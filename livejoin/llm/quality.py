@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from livejoin.llm.sample import SAMPLE, labelled_sample
-from livejoin.llm.text import WordHasher, distinct, mix, row_slices, space_table, string_bytes
+from livejoin.llm.text import WordHasher, column_of, distinct, mix, row_slices, space_table, string_bytes, whole_rows
 
 BITS = 18
 _UPPER, _LOWER, _DIGIT, _MARK, _OTHER = range(5)
@@ -140,12 +140,12 @@ def fit(sample: list[tuple[str, int]], bits: int = BITS) -> dict:
     return {"gain": (w[:size] * ratio).astype(np.float32), "norm": (ratio * ratio).astype(np.float32), "bias": float(w[size]), "a": a, "b": b, "bits": bits}
 
 
-def _scorer(shared):
+def _scorer(shared, place: int | None = None):
     def score(batches):
         model = shared.value
         indicators = NgramIndicators(model["bits"])
         for batch in batches:
-            offs, raw = string_bytes(batch.column(1))
+            offs, raw = string_bytes(column_of(batch, place))
             for i, j in row_slices(offs):
                 features, bounds = indicators(offs[i : j + 1], raw)
                 gain, norm = (np.add.reduceat(model[k][features].astype(np.float64), bounds[:-1]) for k in ("gain", "norm"))
@@ -156,25 +156,24 @@ def _scorer(shared):
     return score
 
 
-def quality_scores(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label: str = "quality", parts: int = 4, rest: int = 2, sample: int = SAMPLE, key_col: str | None = None) -> DataFrame:
+def quality_scores(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label: str = "quality", parts: int = 4, rest: int = 2, sample: int = SAMPLE) -> DataFrame:
     """One row for each row of `docs`: doc_id and score, the probability of label 1.
 
-    doc_id is the id, or the column `key_col` where one is named.
-
     Fitted on at most `sample` labelled documents whose crc32(id) mod `parts` is not `rest`; only the text is
     an input.  Null and empty texts are scored by the feature that marks emptiness; equal texts score alike.
     With no labels of both classes every score is the share of class 1, or one half.
     """
-    model = fit(labelled_sample(docs, labels, label, parts, rest, sample, id_col, text_col))
-    shared = docs.sparkSession.sparkContext.broadcast(model)
-    source = docs.select(F.col(key_col or id_col).alias("doc_id"), F.col(text_col).alias("text"))
-    return source.mapInArrow(_scorer(shared), f"doc_id {source.schema['doc_id'].dataType.simpleString()}, score double")
-
-
-def good_documents(docs: DataFrame, labels: DataFrame, least: float, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
-    """The rows of `docs` whose probability of label 1 is at least `least`.  Rows are judged on their own texts; ids
-    serve the labels only."""
-    whole = F.struct(*[F.col(f"`{c}`").alias(f"c{k}") for k, c in enumerate(docs.columns)])
-    rows = docs.select(whole.alias("row"), F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
-    found = quality_scores(rows, labels, text_col="text", id_col="doc_id", key_col="row", **options).where(F.col("score") >= least)
-    return found.select("doc_id.*").toDF(*docs.columns)
+    shared = _fitted(docs, labels, id_col, text_col, label, parts, rest, sample)
+    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(_scorer(shared), "doc_id long, score double")
+
+
+def _fitted(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str, label: str, parts: int, rest: int, sample: int):
+    return docs.sparkSession.sparkContext.broadcast(fit(labelled_sample(docs, labels, label, parts, rest, sample, id_col, text_col)))
+
+
+def good_documents(docs: DataFrame, labels: DataFrame, least: float, id_col: str = "doc_id", text_col: str = "text", label: str = "quality", parts: int = 4, rest: int = 2, sample: int = SAMPLE) -> DataFrame:
+    """The rows of `docs` whose probability of label 1 is at least `least`.  Rows travel whole and are judged on their
+    own texts; ids serve the labels only."""
+    shared, rows = _fitted(docs, labels, id_col, text_col, label, parts, rest, sample), whole_rows(docs)
+    scored = rows.mapInArrow(_scorer(shared, docs.columns.index(text_col)), f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, score double")
+    return scored.where(F.col("score") >= least).select("doc_id.*").toDF(*docs.columns)

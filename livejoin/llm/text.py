@@ -63,6 +63,18 @@ def string_bytes(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return offs, raw
 
 
+def column_of(batch: pa.RecordBatch, place: int | None) -> pa.Array:
+    """A batch's second column, or field `place` of the first, which then holds whole rows."""
+    return batch.column(1) if place is None else batch.column(0).field(place)
+
+
+def whole_rows(docs):
+    """`docs` as one column doc_id, a struct of all of a row's columns by number."""
+    from pyspark.sql import functions as F
+
+    return docs.select(F.struct(*[F.col(f"`{c}`").alias(f"c{k}") for k, c in enumerate(docs.columns)]).alias("doc_id"))
+
+
 def row_slices(offs: np.ndarray, limit: int = SLICE_BYTES, rows: int = SLICE_ROWS):
     """Row ranges (i, j) of at most `limit` bytes and `rows` rows, or of one longer row."""
     i, n = 0, len(offs) - 1
