@@ -29,7 +29,7 @@ PUSHED = ["w_i1", "w_i4", "w_i3", "w_i6", "w_i5", "w_i8", "w_i7", "w_i2"]
 PARTS = 2  # micro-batches of a stream
 SLICE = 400  # order keys of the inequality streams: answers of some millions
 MAX_ROWS = int(os.environ.get("BENCH_MAX_ROWS", "5000000"))
-BUDGET = float(os.environ.get("BENCH_BUDGET_S", "420"))
+BUDGET = float(os.environ.get("BENCH_BUDGET_S", "240"))
 
 
 def shares(engine: metrics.Run, other: metrics.Run, **more) -> dict:
