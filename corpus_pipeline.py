@@ -18,11 +18,9 @@ REJECT_BELOW = 0.3  # a document goes when its probability of good quality is lo
 
 
 def keep_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the quality classifier does not reject; null ids stay."""
+    """Documents that the quality classifier does not reject; each row is judged where it is read."""
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
-    scores = quality.quality_scores(docs, labels)
-    low = scores.where(F.col("score") < REJECT_BELOW).select(F.col("doc_id").alias("__id"))
-    return docs.join(low, docs["doc_id"] == low["__id"], "left_anti").select(*COLUMNS)
+    return quality.good_documents(docs, labels, REJECT_BELOW).select(*COLUMNS)
 
 
 def drop_boilerplate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -41,8 +39,7 @@ def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 
 def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents in which no window of a benchmark item occurs."""
-    found = decontam.contamination(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
-    return decontam.drop_contaminated(docs, found).select(*COLUMNS)
+    return decontam.clean_documents(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet")).select(*COLUMNS)
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
