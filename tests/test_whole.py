@@ -69,3 +69,12 @@ def test_first_answers(spark, con, monkeypatch):  # noqa: F811
     first = registry._first_answers
     monkeypatch.setattr(registry, "_first_answers", lambda *a: first(*a).withColumn("ck", registry.F.col("ck") - 10**6))
     assert registry.queries()["w_fq4_first_rows"](spark, SF).count() == 0  # wrong answers are no longer counted
+
+
+@pytest.mark.parametrize("name", ["w_i3_whole_count", "w_i3_whole_update_count"])
+def test_a_count_beyond_a_long(spark, tmp_path, name):
+    """Three slices of few prices, rising: every three lines of them are a chain."""
+    n = 2_400_000
+    keys = [f"select 10 * range + 2 as l_orderkey, {k} as l_linenumber, range % 7 as l_partkey, range % 11 as l_suppkey, CAST(10 * {k} + range % 4 AS DOUBLE) as l_extendedprice, CAST(1 AS DOUBLE) as l_quantity from range({n})" for k in (1, 2, 3)]
+    duckdb.execute(f"copy ({' union all '.join(keys)}) to '{tmp_path}/lineitem.parquet' (format parquet)")
+    assert int(registry.queries()[name](spark, str(tmp_path)).first().total) == n**3 > 2**63
