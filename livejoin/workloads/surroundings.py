@@ -3,18 +3,19 @@
 from __future__ import annotations
 
 from collections.abc import Callable
-from functools import partial
+from functools import partial, reduce
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from livejoin.functions.columns import cosine, geometric_mean, within
-from livejoin.operators.state import scratch
+from livejoin.operators.state import materialise, scratch
 from livejoin.sources.tables import read, table, write
 from livejoin.streaming import windows
 
 Load = Callable[[str], DataFrame]
 R = partial(F.round, scale=4)
+PIECE = 1_000_000  # rows that are broadcast at once
 
 
 def _round_trip(fmt: str, name: str, columns: list[str], t: Load) -> DataFrame:
@@ -37,6 +38,20 @@ def _joined(how: str, hint: str | None, t: Load) -> DataFrame:
     return o.join(right, F.col("o_orderkey") == F.col("l_orderkey"), how)
 
 
+def _broadcast(t: Load) -> DataFrame:
+    """The smaller side is sent to all workers.  Where it has more than PIECE rows, it goes in pieces by key: each is
+    joined with the other side's rows of its keys and written down before the next is sent."""
+    o, line = t("orders").select("o_orderkey", "o_custkey"), t("lineitem").select("l_orderkey", "l_partkey", "l_quantity")
+    orders, lines = o.count(), line.count()
+    pieces = -(-min(orders, lines) // PIECE)
+
+    def joined(k: int) -> DataFrame:
+        a, b = (df if pieces <= 1 else df.where(F.pmod(F.xxhash64(key), F.lit(pieces)) == k) for df, key in ((o, "o_orderkey"), (line, "l_orderkey")))
+        return (F.broadcast(a).join(b, F.col("o_orderkey") == F.col("l_orderkey")) if orders <= lines else a.join(F.broadcast(b), F.col("o_orderkey") == F.col("l_orderkey"))).select(*o.columns, *line.columns)
+
+    return joined(0) if pieces <= 1 else reduce(DataFrame.unionByName, [materialise(joined(k)) for k in range(pieces)])
+
+
 def _outer(how: str, t: Load) -> DataFrame:
     c, o = t("customer").select("c_custkey"), t("orders").where("o_totalprice > 300000").select("o_orderkey", "o_custkey")
     return c.join(o, F.col("c_custkey") == F.col("o_custkey"), how)
@@ -153,7 +168,7 @@ OPS: dict[str, tuple[Callable[[Load], DataFrame], str | None]] = {
     "op_project_case": (lambda t: t("part").select("p_partkey", F.when(F.col("p_size") < 10, "small").when(F.col("p_size").between(10, 30), "middle").otherwise("large").alias("class")), "SELECT p_partkey, CASE WHEN p_size < 10 THEN 'small' WHEN p_size BETWEEN 10 AND 30 THEN 'middle' ELSE 'large' END AS class FROM part"),
     "op_filter_like": (lambda t: t("part").where(F.col("p_name").like("%red%") | F.col("p_brand").isin("Brand#1", "Brand#2")).select("p_partkey"), "SELECT p_partkey FROM part WHERE p_name LIKE '%red%' OR p_brand IN ('Brand#1', 'Brand#2')"),
     "op_filter_rlike": (lambda t: t("customer").where(F.col("c_name").rlike("7$")).select("c_custkey"), "SELECT c_custkey FROM customer WHERE regexp_matches(c_name, '7$')"),
-    "op_join_broadcast": (partial(_joined, "inner", "broadcast"), f"SELECT o_orderkey, o_custkey, l_orderkey, l_partkey, l_quantity {_O} JOIN lineitem ON o_orderkey = l_orderkey"),
+    "op_join_broadcast": (_broadcast, f"SELECT o_orderkey, o_custkey, l_orderkey, l_partkey, l_quantity {_O} JOIN lineitem ON o_orderkey = l_orderkey"),
     "op_join_hash": (partial(_joined, "inner", "shuffle_hash"), f"SELECT o_orderkey, o_custkey, l_orderkey, l_partkey, l_quantity {_O} JOIN lineitem ON o_orderkey = l_orderkey"),
     "op_join_merge": (partial(_joined, "inner", "merge"), f"SELECT o_orderkey, o_custkey, l_orderkey, l_partkey, l_quantity {_O} JOIN lineitem ON o_orderkey = l_orderkey"),
     "op_join_semi": (partial(_joined, "left_semi", None), f"SELECT o_orderkey, o_custkey {_O} WHERE EXISTS (SELECT 1 FROM lineitem WHERE o_orderkey = l_orderkey)"),

@@ -52,3 +52,16 @@ def test_entry(spark):
 
     assert e.entry(spark).count() == 136
     assert set(e.oracle_sql()) <= set(e.queries())
+
+
+@pytest.mark.parametrize("piece", [400, 10**6])
+def test_broadcasts_are_bounded(spark, con, monkeypatch, piece):
+    """The smaller side is sent, whole or in pieces, and never the larger one."""
+    sent, send = [], surroundings.F.broadcast
+    monkeypatch.setattr(surroundings, "PIECE", piece)
+    monkeypatch.setattr(surroundings.F, "broadcast", lambda df: sent.append((df.columns[0], df.count())) or send(df))
+    df = surroundings.queries()["op_join_broadcast"](spark, SF)
+    same(df, con, surroundings.oracle_sql()["op_join_broadcast"])
+    orders = con.execute("select count(*) from orders").fetchone()[0]
+    assert {c for c, _ in sent} == {"o_orderkey"} and sum(n for _, n in sent) == orders and (len(sent) == -(-orders // piece))
+    assert max(n for _, n in sent) < 1.3 * piece
