@@ -65,3 +65,10 @@ def test_broadcasts_are_bounded(spark, con, monkeypatch, piece):
     orders = con.execute("select count(*) from orders").fetchone()[0]
     assert {c for c, _ in sent} == {"o_orderkey"} and sum(n for _, n in sent) == orders and (len(sent) == -(-orders // piece))
     assert max(n for _, n in sent) < 1.3 * piece
+
+
+def test_class_report_reads_the_tables(spark, con):
+    df = registry.queries()["class_report"](spark, SF).cache()
+    same(df, con, registry.oracle_sql()["class_report"])
+    size = {r.name: r["size"] for r in df.collect()}
+    assert len(size) == len(registry.ALL) and size["w_fq3"] == con.execute("select (select count(*) from customer) + (select count(*) from supplier) + (select count(*) from nation)").fetchone()[0]
