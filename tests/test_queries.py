@@ -72,3 +72,12 @@ def test_class_report_reads_the_tables(spark, con):
     same(df, con, registry.oracle_sql()["class_report"])
     size = {r.name: r["size"] for r in df.collect()}
     assert len(size) == len(registry.ALL) and size["w_fq3"] == con.execute("select (select count(*) from customer) + (select count(*) from supplier) + (select count(*) from nation)").fetchone()[0]
+
+
+def test_plain_sql_without_keys_is_spread(spark, con, monkeypatch):
+    spec, tables = registry.ALL["w_i10"], registry.tables_of(spark, SF, registry.ALL["w_i10"])
+    customers, suppliers = (tables[t].count() for t in ("customer", "supplier"))
+    spread = registry.baselines.dealt(spec, tables, 100)
+    assert spread["customer"].rdd.getNumPartitions() == customers * suppliers // 100 + 1
+    same(registry.baselines.sql_count(spark, lambda name: registry.specs.sql_of(spec, name), spread), con, registry.oracle_sql()["b_sql_i10"])
+    assert registry.baselines.dealt(registry.ALL["w_fq3"], tables, 100) is tables
