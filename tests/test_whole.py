@@ -78,3 +78,12 @@ def test_a_count_beyond_a_long(spark, tmp_path, name):
     keys = [f"select 10 * range + 2 as l_orderkey, {k} as l_linenumber, range % 7 as l_partkey, range % 11 as l_suppkey, CAST(10 * {k} + range % 4 AS DOUBLE) as l_extendedprice, CAST(1 AS DOUBLE) as l_quantity from range({n})" for k in (1, 2, 3)]
     duckdb.execute(f"copy ({' union all '.join(keys)}) to '{tmp_path}/lineitem.parquet' (format parquet)")
     assert int(registry.queries()[name](spark, str(tmp_path)).first().total) == n**3 > 2**63
+
+
+@pytest.mark.parametrize("name", ["w_fq3_contains", "w_fq3_contains_whole"])
+def test_answers_are_looked_up_without_writing_them(spark, con, monkeypatch, name):  # noqa: F811
+    def refuse(df):
+        raise AssertionError("the answer was written down")
+
+    monkeypatch.setattr(registry, "materialise", refuse)
+    same(registry.queries()[name](spark, SF), con, registry.oracle_sql()[name])
