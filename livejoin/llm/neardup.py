@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from livejoin.llm.graph import components
-from livejoin.llm.store import materialise
+from livejoin.llm.store import materialise, tidy
 from livejoin.llm.text import WordHasher, distinct, mix, row_slices, space_table, string_bytes
 
 BROADCAST_IDS = 1_000_000  # ids, 16 MB as a hash relation; beyond it the same join shuffles
@@ -144,6 +144,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     keyed = first.select(F.explode("keys").alias("key"), F.col("doc_id").alias("id"), "size")
     shared = keyed.groupBy("key").agg(F.min("id").alias("lead"), F.max("id").alias("most")).where("lead < most").select("key", "lead")
     found = materialise(keyed.join(shared, "key"))
+    tidy(docs.sparkSession)
     labels = _classes(found, source, size, percent)
     members = sketches.join(groups.select("h1", "h2", "rep"), ["h1", "h2"], "left").select("doc_id", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("rep")).alias("rep"))
     labelled = members.join(labels.select(F.col("id").alias("rep"), "label"), "rep", "left")
@@ -219,6 +220,7 @@ def _classes(found: DataFrame, source: DataFrame, size: int, percent: int) -> Da
         if links is None or not new.isEmpty():
             links = new if links is None else links.unionByName(new)
             labels = components(links)
+        tidy(source.sparkSession)
 
     def labelled(rows: DataFrame, column: str, name: str) -> DataFrame:
         known = labels.select(F.col("id").alias(column), F.col("label").alias("__label"))
@@ -238,6 +240,7 @@ def _classes(found: DataFrame, source: DataFrame, size: int, percent: int) -> Da
     bound = materialise(left.join(alone, "id", "left").where(f"100 * (size - coalesce(own, 0)) >= {percent} * size").select("key", "id", "label", "lead"))
     group = materialise(labelled(mixed(bound).select("id", "lead").distinct(), "lead", "pivot").select("pivot", "id").distinct())
     apart = materialise(_differences(group, sets, percent))
+    tidy(source.sparkSession)
     central = labelled(apart.drop("diff"), "id", "label").join(_centres(apart), "pivot")
     central = labelled(central, "centre", "centre_label")
     sure = central.where("weight + least <= 0 AND id <> lightest").select("id", F.col("lightest").alias("other"))

@@ -12,6 +12,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from livejoin.llm.sample import SAMPLE, labelled_sample
+from livejoin.llm.store import tidy
 from livejoin.llm.text import WordHasher, column_of, distinct, mix, row_slices, space_table, string_bytes, whole_rows
 
 BITS = 18
@@ -168,7 +169,9 @@ def quality_scores(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", t
 
 
 def _fitted(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str, label: str, parts: int, rest: int, sample: int):
-    return docs.sparkSession.sparkContext.broadcast(fit(labelled_sample(docs, labels, label, parts, rest, sample, id_col, text_col)))
+    shared = docs.sparkSession.sparkContext.broadcast(fit(labelled_sample(docs, labels, label, parts, rest, sample, id_col, text_col)))
+    tidy(docs.sparkSession)
+    return shared
 
 
 def good_documents(docs: DataFrame, labels: DataFrame, least: float, id_col: str = "doc_id", text_col: str = "text", label: str = "quality", parts: int = 4, rest: int = 2, sample: int = SAMPLE) -> DataFrame:
