@@ -5,6 +5,7 @@ import random
 import duckdb
 import pytest
 
+from livejoin.operators import listing
 from livejoin.operators.rep import live, present
 from livejoin.workloads import registry, specs
 from tests.test_queries import SF, con, same  # noqa: F401
@@ -87,3 +88,11 @@ def test_answers_are_looked_up_without_writing_them(spark, con, monkeypatch, nam
 
     monkeypatch.setattr(registry, "materialise", refuse)
     same(registry.queries()[name](spark, SF), con, registry.oracle_sql()[name])
+
+
+def test_a_change_is_summed_up_only_where_both_terms_have_it(spark, con, monkeypatch):  # noqa: F811
+    summed, real = [], listing.project
+    monkeypatch.setattr(listing, "project", lambda rows, names: summed.append(rows.count()) or real(rows, names))
+    df = registry.queries()["w_fq3_delta"](spark, SF).cache()
+    same(df, con, registry.oracle_sql()["w_fq3_delta"])
+    assert 4 * sum(summed) < df.count()
