@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from livejoin.llm import decontam, linededup, neardup, packing, quality
 from livejoin.llm.registry import MIN_SITES, tokenizer_path
-from livejoin.llm.store import materialise
+from livejoin.llm.store import materialise, tidy
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 REJECT_BELOW = 0.3  # a document goes when its probability of good quality is lower
@@ -32,6 +32,7 @@ def drop_boilerplate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each near-duplicate group (five-word shingles), the one with the smallest id."""
+    tidy(spark)
     members = neardup.near_duplicates(docs, size=5, percent=80)
     gone = materialise(members.where(~F.col("kept")).select(F.col("doc_id").alias("__id")))
     return docs.join(gone, docs["doc_id"] == gone["__id"], "left_anti").select(*COLUMNS)
@@ -39,11 +40,13 @@ def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 
 def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents in which no window of a benchmark item occurs."""
+    tidy(spark)
     return decontam.clean_documents(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet")).select(*COLUMNS)
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The pieces of the packed sequences."""
+    tidy(spark)
     return packing.pack_documents(docs, tokenizer_path())
 
 

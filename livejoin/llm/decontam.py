@@ -7,7 +7,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from livejoin.llm.store import materialise
+from livejoin.llm.store import materialise, returning
 from livejoin.llm.text import WordHasher, alnum_table, column_of, mix, row_slices, string_bytes, whole_rows
 
 BLOCK_BYTES = 32 << 20  # item text that one broadcast holds; more items are taken in further blocks
@@ -56,6 +56,7 @@ def _index(items: list[tuple[str | None, bytes]], width: int) -> dict:
 def _scanner(shared, place: int | None):
     """Per text: doc_id, n_words, the hit spans (bytes and words) and the items found."""
 
+    @returning
     def scan(batches):
         index, hasher = shared.value, WordHasher(alnum_table())
         whole, names = index["text"], index["names"]

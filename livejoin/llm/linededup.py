@@ -15,7 +15,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StructField, StructType
 
-from livejoin.llm.store import materialise
+from livejoin.llm.store import materialise, returning
 from livejoin.llm.text import row_slices, string_bytes
 
 BROADCAST_LINES = 1_000_000  # hashes: 8 MB in each worker, and at most 24 MB as a hash relation
@@ -78,6 +78,7 @@ def _in_place(shared, at: int, width: int):
     """Cleans the texts in column `at` of the lines whose hashes are shared, and adds both counts after `width` columns."""
     white = WHITE.encode()
 
+    @returning
     def clean(batches):
         bad = shared.value
         for whole in batches:
@@ -107,6 +108,7 @@ def _in_place(shared, at: int, width: int):
 def _by_places(at: int, removed: int, places: int):
     """Cleans the texts in column `at` of the lines whose numbers stand in the last column, and adds to column `removed`."""
 
+    @returning
     def clean(batches):
         for batch in batches:
             gone = batch.column(places).to_pylist()

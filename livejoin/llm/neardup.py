@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from livejoin.llm.graph import components
-from livejoin.llm.store import materialise, tidy
+from livejoin.llm.store import materialise, returning, tidy
 from livejoin.llm.text import WordHasher, distinct, mix, row_slices, space_table, string_bytes
 
 BROADCAST_IDS = 1_000_000  # ids, 16 MB as a hash relation; beyond it the same join shuffles
@@ -59,6 +59,7 @@ def _sketcher(size: int, chunks: int, rows: int):
     salt = random.integers(0, 2**63, slots).astype(np.uint64)
     names = ["doc_id", "n_shingles", "h1", "h2", "keys"]
 
+    @returning
     def sketch(batches):
         hasher = WordHasher(space_table())
         for batch in batches:
@@ -90,6 +91,7 @@ def _sketcher(size: int, chunks: int, rows: int):
 
 
 def _set_maker(size: int):
+    @returning
     def make(batches):
         hasher = WordHasher(space_table())
         for batch in batches:
@@ -103,6 +105,7 @@ def _set_maker(size: int):
 
 
 def _confirmer(percent: int):
+    @returning
     def confirm(batches):
         for batch in batches:
             a, b, left, right = (batch.column(k) for k in range(4))

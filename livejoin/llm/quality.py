@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from livejoin.llm.sample import SAMPLE, labelled_sample
-from livejoin.llm.store import tidy
+from livejoin.llm.store import returning, tidy
 from livejoin.llm.text import WordHasher, column_of, distinct, mix, row_slices, space_table, string_bytes, whole_rows
 
 BITS = 18
@@ -142,6 +142,7 @@ def fit(sample: list[tuple[str, int]], bits: int = BITS) -> dict:
 
 
 def _scorer(shared, place: int | None = None):
+    @returning
     def score(batches):
         model = shared.value
         indicators = NgramIndicators(model["bits"])

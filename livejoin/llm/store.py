@@ -4,11 +4,13 @@ from __future__ import annotations
 
 import atexit
 import ctypes
+import functools
 import gc
 import shutil
 import tempfile
 import uuid
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
 
@@ -37,12 +39,33 @@ def materialise(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
-def tidy(spark: SparkSession) -> None:
-    """Gives back what the driver no longer uses, between steps of long jobs: dead plans, broadcasts and shuffles on the
-    JVM's side, whose heap would otherwise grow to its bound before it is looked through, and freed arrays on Python's."""
+def give_back() -> None:
+    """This process's freed memory goes back to the system: Python's, numpy's and Arrow's."""
     gc.collect()
+    pa.default_memory_pool().release_unused()
     try:
         ctypes.CDLL(None).malloc_trim(0)
     except AttributeError:  # only glibc has it
         pass
+
+
+def returning(work):
+    """Batch work for a worker that gives its memory back after each task: workers are kept, and those that wait would
+    otherwise hold what their largest task took."""
+
+    @functools.wraps(work)
+    def run(batches):
+        yield from work(batches)
+        give_back()
+
+    return run
+
+
+def tidy(spark: SparkSession) -> None:
+    """Gives back what is no longer used, between steps of long jobs: dead plans, broadcasts and shuffles, and freed arrays
+    of the driver's Python.  A JVM's heap would otherwise grow to its bound before it is looked through, and stay there
+    when the memory is wanted by the Python workers beside it; the executors' are asked to by a task for each core."""
+    give_back()
     spark.sparkContext._jvm.System.gc()
+    cores = spark.sparkContext.defaultParallelism
+    spark.range(0, cores, 1, cores).selectExpr("java_method('java.lang.System', 'gc') AS done").write.format("noop").mode("overwrite").save()

@@ -271,3 +271,27 @@ def test_pipeline_stages(spark):
             assert out.count() == clean.count()
         docs = out
     assert cp.STAGES[-1][1](spark, docs, sf).select("doc_id").distinct().count() == docs.count()
+
+
+def test_workers_give_memory_back_after_each_task(monkeypatch):
+    import pyarrow as pa
+
+    from livejoin.llm import decontam, linededup, neardup, packing, quality, store
+
+    calls = []
+    monkeypatch.setattr(store, "give_back", lambda: calls.append(1))
+    batch = pa.RecordBatch.from_arrays([pa.array([1, 2]), pa.array(["a b c", None])], ["doc_id", "text"])
+    assert sum(map(len, neardup._set_maker(2)(iter([batch])))) == sum(map(len, neardup._sketcher(2, 12, 6)(iter([batch])))) == 2
+    assert len(calls) == 2
+    for work in (neardup._confirmer(80), quality._scorer(None), decontam._scanner(None, None), packing._cutter("", 8, False), linededup._in_place(None, 0, 1), linededup._by_places(0, [], 1)):
+        assert hasattr(work, "__wrapped__")
+
+
+def test_executors_give_memory_back_between_steps(spark):
+    from livejoin.llm.store import tidy
+
+    runtime = spark.sparkContext._jvm.java.lang.management.ManagementFactory
+    collections = lambda: sum(b.getCollectionCount() for b in runtime.getGarbageCollectorMXBeans() if "Old" in b.getName() or "MarkSweep" in b.getName())
+    before = collections()
+    tidy(spark)
+    assert collections() >= before + 2  # the driver's own, and at least one of a task
