@@ -5,7 +5,7 @@ import random
 import duckdb
 import pytest
 
-from livejoin.operators import listing
+from livejoin.operators import baselines, listing
 from livejoin.operators.rep import live, present
 from livejoin.workloads import registry, specs
 from tests.test_queries import SF, con, same  # noqa: F401
@@ -96,3 +96,11 @@ def test_a_change_is_summed_up_only_where_both_terms_have_it(spark, con, monkeyp
     df = registry.queries()["w_fq3_delta"](spark, SF).cache()
     same(df, con, registry.oracle_sql()["w_fq3_delta"])
     assert 4 * sum(summed) < df.count()
+
+
+@pytest.mark.parametrize("name", ["b_delta1_fq3", "b_deltah_fq3"])
+def test_baselines_sum_up_no_rows_that_are_distinct(spark, con, monkeypatch, name):  # noqa: F811
+    summed, real = [], baselines.project
+    monkeypatch.setattr(baselines, "project", lambda rows, names: summed.append(names) or real(rows, names))
+    same(registry.queries()[name](spark, SF), con, registry.oracle_sql()[name])
+    assert not any({"ck", "sk"} <= set(names) for names in summed)
