@@ -131,6 +131,36 @@ def test_listing_looks_at_few_rows_more_than_it_gives(spark):
     assert all(m <= 10 * n for m in joined)
 
 
+def _joined(rows):
+    """The rows that each join of an executed plan made."""
+    out = []
+
+    def walk(node):
+        if "Join" in node.nodeName() and node.metrics().contains("numOutputRows"):
+            out.append(node.metrics().apply("numOutputRows").value())
+        inner = [node.children().apply(k) for k in range(node.children().size())] + ([node.plan()] if "QueryStage" in node.nodeName() else [])
+        for child in inner:
+            walk(child)
+
+    walk(rows._jdf.queryExecution().executedPlan().finalPhysicalPlan())
+    return out
+
+
+def test_joins_make_blocks_and_not_pairs(spark):
+    """Half of all pairs fit, some by ties: they are unrolled from blocks, and no join makes a tenth of them."""
+    n = 1200
+    left = spark.range(n).selectExpr("CAST(id AS INT) AS a", "CAST(id % 600 AS DECIMAL(18,2)) AS x", f"CAST(1 + id % 2 AS BIGINT) AS {W}")
+    right = spark.range(n).selectExpr("CAST(id AS INT) AS b", "CAST(id % 600 AS DECIMAL(18,2)) AS z", f"CAST(1 AS BIGINT) AS {W}")
+    rows = ineq.expand(left, right, [Ineq("x", "<", "z")], 100, shown=True)
+    assert dict(rows.dtypes)["x"] == dict(rows.dtypes)["z"] == "double"
+    got = rows.groupBy("x", "z").agg(F.count(F.lit(1)).alias("n"), F.size(F.collect_set(F.struct("a", "b"))).alias("d"), F.sum(W).alias("w"))
+    found = {(r.x, r.z): (r.n, r.d, r.w) for r in got.collect()}
+    assert len(found) == 600 * 599 // 2 and all(r[:2] == (4, 4) for r in found.values()) and all(x < z for x, z in found)
+    assert all(r[2] == 4 * (1 + x % 2) for (x, _), r in found.items())
+    joined = _joined(got)
+    assert joined and max(joined) * 10 < 4 * len(found)
+
+
 def test_opaque_conditions_and_offsets(spark):
     left = spark.createDataFrame([(1, 1), (5, 2)], f"x int, {W} long")
     right = spark.createDataFrame([(2, 3), (9, 1)], f"z int, {W} long")

@@ -5,7 +5,7 @@ import random
 import duckdb
 import pytest
 
-from livejoin.operators import baselines, listing
+from livejoin.operators import baselines, ineq, listing
 from livejoin.operators.rep import live, present
 from livejoin.workloads import registry, specs
 from tests.test_queries import SF, con, same  # noqa: F401
@@ -104,3 +104,14 @@ def test_baselines_sum_up_no_rows_that_are_distinct(spark, con, monkeypatch, nam
     monkeypatch.setattr(baselines, "project", lambda rows, names: summed.append(names) or real(rows, names))
     same(registry.queries()[name](spark, SF), con, registry.oracle_sql()[name])
     assert not any({"ck", "sk"} <= set(names) for names in summed)
+
+
+@pytest.mark.parametrize("name", ["w_i10", "w_i10_update"])
+def test_customers_are_listed_by_ranks_at_once(spark, con, monkeypatch, name):  # noqa: F811
+    """The customers themselves are ranked and dealt to tasks, not only their distinct balances."""
+    met, real = [], ineq._ranked_join
+    monkeypatch.setattr(ineq.expand, "__defaults__", (16, None, 0))
+    monkeypatch.setattr(ineq, "DEAL", 5000)
+    monkeypatch.setattr(ineq, "_ranked_join", lambda left, child, *rest: met.append(set(child.columns)) or real(left, child, *rest))
+    same(registry.queries()[name](spark, SF), con, registry.oracle_sql()[name])
+    assert len(met) == 1 and {"ck", "cb"} <= met[0]
