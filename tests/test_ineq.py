@@ -151,7 +151,7 @@ def test_joins_make_blocks_and_not_pairs(spark):
     n = 1200
     left = spark.range(n).selectExpr("CAST(id AS INT) AS a", "CAST(id % 600 AS DECIMAL(18,2)) AS x", f"CAST(1 + id % 2 AS BIGINT) AS {W}")
     right = spark.range(n).selectExpr("CAST(id AS INT) AS b", "CAST(id % 600 AS DECIMAL(18,2)) AS z", f"CAST(1 AS BIGINT) AS {W}")
-    rows = ineq.expand(left, right, [Ineq("x", "<", "z")], 100, shown=True)
+    rows = ineq.expand(left, right, [Ineq("x", "<", "z")], 100, pairs=0, shown=True)
     assert dict(rows.dtypes)["x"] == dict(rows.dtypes)["z"] == "double"
     got = rows.groupBy("x", "z").agg(F.count(F.lit(1)).alias("n"), F.size(F.collect_set(F.struct("a", "b"))).alias("d"), F.sum(W).alias("w"))
     found = {(r.x, r.z): (r.n, r.d, r.w) for r in got.collect()}
