@@ -161,6 +161,19 @@ def test_joins_make_blocks_and_not_pairs(spark):
     assert joined and max(joined) * 10 < 4 * len(found)
 
 
+def test_whole_blocks_are_unrolled_as_they_lie(spark):
+    """Bounds on either side, keys, and ends that fall between blocks or on them: only the ragged ends are sliced."""
+    left = spark.range(40).selectExpr("CAST(id AS INT) AS a", "CAST(id % 2 AS INT) AS k", "CAST(id % 20 AS INT) AS x", f"CAST(1 + id % 3 AS BIGINT) AS {W}")
+    right = spark.range(60).selectExpr("CAST(id AS INT) AS b", "CAST(id % 2 AS INT) AS k", "CAST(id % 25 AS INT) AS z", f"CAST(1 AS BIGINT) AS {W}")
+    mine, theirs = left.collect(), right.collect()
+    for preds in ([Ineq("x", ">=", "z")], [Ineq("x", "<", "z"), Ineq("z", "<=", "x", "9")]):
+        rows = ineq.expand(left, right, preds, 4, pairs=0)
+        fits = lambda r, s: r.x >= s.z if preds[0].op == ">=" else r.x < s.z <= r.x + 9
+        assert sorted((r.a, r.b, r[W]) for r in rows.collect()) == sorted((r.a, s.b, r[W]) for r in mine for s in theirs if r.k == s.k and fits(r, s))
+        text = rows._jdf.queryExecution().optimizedPlan().toString()
+        assert "Generate inline(__rows#" in text and "slice(__rows#" in text
+
+
 def test_opaque_conditions_and_offsets(spark):
     left = spark.createDataFrame([(1, 1), (5, 2)], f"x int, {W} long")
     right = spark.createDataFrame([(2, 3), (9, 1)], f"z int, {W} long")
