@@ -8,6 +8,7 @@ import pytest
 from livejoin.operators import baselines, ineq, listing
 from livejoin.operators.rep import live, present
 from livejoin.workloads import registry, specs
+from tests.test_engine import added, brute, content, frames, random_data, random_update, spec_of
 from tests.test_queries import SF, con, same  # noqa: F401
 
 NAMES = sorted(n for n in registry.queries() if n.endswith("_count") and "_whole_" in n or n in registry.WHOLE_GROUPS)
@@ -115,3 +116,37 @@ def test_customers_are_listed_by_ranks_at_once(spark, con, monkeypatch, name):
     monkeypatch.setattr(ineq, "_ranked_join", lambda left, child, *rest: met.append(set(child.columns)) or real(left, child, *rest))
     same(registry.queries()[name](spark, SF), con, registry.oracle_sql()[name])
     assert len(met) == 1 and {"ck", "cb"} <= met[0]
+
+
+@pytest.mark.parametrize("name", ["b_delta1_fq3"])
+def test_kept_joins_are_never_shuffled(spark, con, monkeypatch, name):  # noqa: F811
+    """Large joins and their changes are made, kept and summed up in the parts that one relation is dealt to."""
+    monkeypatch.setattr(baselines, "PAIRS", 10)
+    monkeypatch.setattr(baselines, "PART", 5)
+    df = registry.queries()[name](spark, SF)
+    same(df, con, registry.oracle_sql()[name])
+    plan = df._jdf.queryExecution().executedPlan().toString()
+    assert "HashAggregate" in plan and "Exchange" not in plan
+
+
+@pytest.mark.parametrize("case", ["r:xy s:yz", "r:xy s:yz t:zu", "r:xy s:yz t:yu", "r:xy r:yz"])
+@pytest.mark.parametrize("engine", [baselines.FirstOrder])
+def test_kept_parts_over_updates(spark, monkeypatch, engine, case):
+    """Updates that are told apart, hit the same tuples again and are written whole in between, with a null that joins nothing."""
+    monkeypatch.setattr(baselines, "PAIRS", 0)
+    monkeypatch.setattr(baselines, "PART", 3)
+    monkeypatch.setattr(baselines, "COMPACT", 2)
+    monkeypatch.setattr(baselines, "SENT", 25)
+    spec, r = spec_of(case, sorted(set(case) & set("xyzu"))), random.Random(case)
+    data = random_data(r, sorted({a.table for a in spec.atoms}), 9)
+    data["r"] += [(2, None, 2)] if "s" in data else []
+    kept = engine(spark, spec, frames(spark, data))
+    assert kept.dealing
+    for _ in range(3):
+        update, before = random_update(r, data), brute(spec, data)
+        returned = kept.update(frames(spark, update))
+        data = added(data, update)
+        after = brute(spec, data)
+        assert content(kept.result()) == after
+        if returned is not None:
+            assert content(returned) == {k: after.get(k, 0) - before.get(k, 0) for k in before.keys() | after.keys() if after.get(k, 0) != before.get(k, 0)}
