@@ -118,7 +118,7 @@ def test_customers_are_listed_by_ranks_at_once(spark, con, monkeypatch, name):
     assert len(met) == 1 and {"ck", "cb"} <= met[0]
 
 
-@pytest.mark.parametrize("name", ["b_delta1_fq3"])
+@pytest.mark.parametrize("name", ["b_delta1_fq3", "b_deltah_fq3"])
 def test_kept_joins_are_never_shuffled(spark, con, monkeypatch, name):  # noqa: F811
     """Large joins and their changes are made, kept and summed up in the parts that one relation is dealt to."""
     monkeypatch.setattr(baselines, "PAIRS", 10)
@@ -130,7 +130,7 @@ def test_kept_joins_are_never_shuffled(spark, con, monkeypatch, name):  # noqa:
 
 
 @pytest.mark.parametrize("case", ["r:xy s:yz", "r:xy s:yz t:zu", "r:xy s:yz t:yu", "r:xy r:yz"])
-@pytest.mark.parametrize("engine", [baselines.FirstOrder])
+@pytest.mark.parametrize("engine", [baselines.FirstOrder, baselines.HigherOrder])
 def test_kept_parts_over_updates(spark, monkeypatch, engine, case):
     """Updates that are told apart, hit the same tuples again and are written whole in between, with a null that joins nothing."""
     monkeypatch.setattr(baselines, "PAIRS", 0)
