@@ -150,3 +150,10 @@ def test_kept_parts_over_updates(spark, monkeypatch, engine, case):
         assert content(kept.result()) == after
         if returned is not None:
             assert content(returned) == {k: after.get(k, 0) - before.get(k, 0) for k in before.keys() | after.keys() if after.get(k, 0) != before.get(k, 0)}
+
+
+def test_tasks_of_plain_sql_stay_small(spark):
+    """The pairs that a task groups do not grow with the tables."""
+    tables = {"customer": spark.range(6000).withColumnRenamed("id", "c_custkey"), "supplier": spark.range(1000).withColumnRenamed("id", "s_suppkey")}
+    spread = baselines.dealt(registry.ALL["w_i10"], tables, 1000)
+    assert spread["customer"].rdd.getNumPartitions() == 6001
